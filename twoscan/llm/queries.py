@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twoscan.llm import simhash
+from twoscan.llm import langid, simhash, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,6 +17,22 @@ def op9_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-QUERIES = {"op9_gray_simhash": op9_gray_simhash}
+def op6_ftrl_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
+    fold = langid.fold_of("doc_id", 3)
+    model = toxicity.train(toxicity.labelled(docs, labels.where(fold != 1)))
+    out = toxicity.score(docs.select("doc_id", "text"), model)
+    return out.select("doc_id", F.coalesce(fold == 1, F.lit(False)).alias("held_out"), F.col("tox_score").alias("score"), (F.col("tox_score") >= 0.7).cast("int").alias("predicted"))
+
+
+def op10_bloom_languages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    fold = langid.fold_of("doc_id", 4)
+    model = langid.train(docs.where(fold != 2))
+    out = langid.predict(docs.select("doc_id", "text"), model)
+    return out.select("doc_id", F.coalesce(fold == 2, F.lit(False)).alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
+
+
+QUERIES = {"op6_ftrl_toxicity": op6_ftrl_toxicity, "op10_bloom_languages": op10_bloom_languages, "op9_gray_simhash": op9_gray_simhash}
 
 SQL: dict[str, str] = {}
