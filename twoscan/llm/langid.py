@@ -40,6 +40,28 @@ def fold_table() -> np.ndarray:
     return _folds[0]
 
 
+def pieces(texts: list[str | None], limit: int = 300_000) -> Iterator[tuple[np.ndarray, list[str]]]:
+    """Whole texts in groups of about ``limit`` characters, so that no group needs much memory; long texts are cut at blanks."""
+    at, held, size = [], [], 0
+    for i, t in enumerate(texts):
+        rest = t or ""
+        while True:
+            cut = len(rest)
+            if cut > limit:
+                cut = rest.rfind(" ", 1, limit) if rest.rfind(" ", 1, limit) > 0 else limit
+            if held and size + cut > limit:
+                yield np.array(at), held
+                at, held, size = [], [], 0
+            at.append(i)
+            held.append(rest[:cut])
+            size += cut
+            rest = rest[cut:]
+            if not rest:
+                break
+    if held:
+        yield np.array(at), held
+
+
 def grams(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Hashed n-grams of all orders with the position of their text, and whether each text has a letter."""
     table = fold_table()
@@ -108,18 +130,20 @@ class LanguageFilter:
         return self.slots[a] & self.slots[b]
 
     def decide(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
-        h, owner, lettered = grams(texts)
         n, k = len(texts), len(self.languages)
         if not k:
             return ["und"] * n, np.zeros(n)
-        masks = self.languages_of(h)
-        total = np.bincount(owner, minlength=n).astype(float)
-        share = np.zeros((n, k))
-        one = masks.dtype.type(1)
-        for i in range(k):
-            set_ = ((masks[:, i // 64] >> masks.dtype.type(i % 64)) & one).astype(bool)
-            hits = np.bincount(owner[set_], minlength=n)
-            share[:, i] = np.maximum(0, hits - total * self.chance[i]) / (1 - self.chance[i])
+        total, hits, lettered = np.zeros(n), np.zeros((n, k)), np.zeros(n, bool)
+        for at, part in pieces(texts):
+            h, owner, some = grams(part)
+            masks = self.languages_of(h)
+            np.add.at(total, at, np.bincount(owner, minlength=len(at)))
+            lettered[at[some]] = True
+            one = masks.dtype.type(1)
+            for i in range(k):
+                set_ = ((masks[:, i // 64] >> masks.dtype.type(i % 64)) & one).astype(bool)
+                np.add.at(hits[:, i], at, np.bincount(owner[set_], minlength=len(at)))
+        share = np.maximum(0, hits - total[:, None] * self.chance) / (1 - self.chance)
         best = share.argmax(axis=1)
         all_ = share.sum(axis=1)
         best[all_ == 0] = self.prior
@@ -145,8 +169,8 @@ def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", lang: str
     def count(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for p in parts:
             for name, group in p.groupby("lang"):
-                for at in range(0, len(group), 500):
-                    h, c = np.unique(grams(group["text"].iloc[at : at + 500].tolist())[0].view(np.int64), return_counts=True)
+                for _, part in pieces(group["text"].tolist(), 2_000_000):
+                    h, c = np.unique(grams(part)[0].view(np.int64), return_counts=True)
                     yield pd.DataFrame({"lang": name, "h": h, "c": c})
 
     counted = sample.mapInPandas(count, "lang string, h bigint, c bigint").groupBy("lang", "h").agg(F.sum("c").alias("c"))
@@ -161,7 +185,7 @@ def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", lang: str
     return LanguageFilter.build(members, min(sizes, key=lambda x: (-sizes[x], x)))
 
 
-def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: int = 256) -> DataFrame:
+def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: int = 1024) -> DataFrame:
     """All columns of ``docs`` with ``lang_pred`` and ``lang_score``; whole texts, in blocks of bounded size."""
     spark = docs.sparkSession
     ship(spark)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twoscan.llm import langid, simhash, toxicity
+from twoscan.llm import langid, mixing, preferences, simhash, toxicity, urls
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,6 +17,18 @@ def op9_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op2_reservoir_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(_table(spark, sf_dir, "documents"), mixing.quality_weights(_table(spark, sf_dir, "labels")))
+
+
+def op4_preference_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return preferences.format_pairs(preferences.branch_pairs(_table(spark, sf_dir, "conversations")))
+
+
+def op7_wildcard_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.judge(_table(spark, sf_dir, "pages"))
+
+
 def op6_ftrl_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
     fold = langid.fold_of("doc_id", 3)
@@ -33,6 +45,13 @@ def op10_bloom_languages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.coalesce(fold == 2, F.lit(False)).alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
 
 
-QUERIES = {"op6_ftrl_toxicity": op6_ftrl_toxicity, "op10_bloom_languages": op10_bloom_languages, "op9_gray_simhash": op9_gray_simhash}
+QUERIES = {
+    "op2_reservoir_mix": op2_reservoir_mix,
+    "op4_preference_pairs": op4_preference_pairs,
+    "op6_ftrl_toxicity": op6_ftrl_toxicity,
+    "op7_wildcard_urls": op7_wildcard_urls,
+    "op9_gray_simhash": op9_gray_simhash,
+    "op10_bloom_languages": op10_bloom_languages,
+}
 
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {"op2_reservoir_mix": mixing.OP2_SQL, "op4_preference_pairs": preferences.OP4_SQL, "op7_wildcard_urls": urls.OP7_SQL}
