@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twoscan.llm import langid, mixing, preferences, simhash, toxicity, urls
+from twoscan.llm import gif, langid, mixing, pieces, preferences, simhash, smallworld, toxicity, urls
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,6 +17,26 @@ def op9_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def tokenizer_path(name: str = "piece_bpe_32k.model") -> str:
+    """Place of a public vocabulary file; any other path can be given to the operator."""
+    from twoscan import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_small_world(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return smallworld.near_duplicates(_table(spark, sf_dir, "embeddings"))
+
+
+def op3_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return gif.round_trip(_table(spark, sf_dir, "documents"))
+
+
+def op5_prefix_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    model = pieces.read_model(spark, tokenizer_path())
+    return pieces.encode_documents(_table(spark, sf_dir, "documents"), model, with_ids=False)
+
+
 def op2_reservoir_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(_table(spark, sf_dir, "documents"), mixing.quality_weights(_table(spark, sf_dir, "labels")))
 
@@ -46,6 +66,9 @@ def op10_bloom_languages(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_small_world": op1_small_world,
+    "op3_gif_media": op3_gif_media,
+    "op5_prefix_table": op5_prefix_table,
     "op2_reservoir_mix": op2_reservoir_mix,
     "op4_preference_pairs": op4_preference_pairs,
     "op6_ftrl_toxicity": op6_ftrl_toxicity,
@@ -54,4 +77,4 @@ QUERIES = {
     "op10_bloom_languages": op10_bloom_languages,
 }
 
-SQL: dict[str, str] = {"op2_reservoir_mix": mixing.OP2_SQL, "op4_preference_pairs": preferences.OP4_SQL, "op7_wildcard_urls": urls.OP7_SQL}
+SQL: dict[str, str] = {"op1_small_world": smallworld.OP1_SQL, "op2_reservoir_mix": mixing.OP2_SQL, "op4_preference_pairs": preferences.OP4_SQL, "op7_wildcard_urls": urls.OP7_SQL}
