@@ -185,25 +185,22 @@ def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", lang: str
     return LanguageFilter.build(members, min(sizes, key=lambda x: (-sizes[x], x)))
 
 
-def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: int = 1024) -> DataFrame:
-    """All columns of ``docs`` with ``lang_pred`` and ``lang_score``; whole texts, in blocks of bounded size."""
+def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: int = 1024, names: tuple[str, str] = ("lang_pred", "lang_score")) -> DataFrame:
+    """All columns of ``docs`` and two new ones, which replace columns of the same names; whole texts, in bounded blocks."""
+    docs = docs.drop(*(set(names) - {text}))
     spark = docs.sparkSession
     ship(spark)
     sent = spark.sparkContext.broadcast(model)
-    names = docs.columns
-    place = names.index(text)
+    place = docs.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for at in range(0, b.num_rows, block):
                 part = b.slice(at, block)
                 said, score = sent.value.decide(part.column(place).to_pylist())
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(said, pa.string()), pa.array(score)], [*part.schema.names, "lang_pred", "lang_score"])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(said, pa.string()), pa.array(score)], [*part.schema.names, *names])
 
-    clash = {"lang_pred", "lang_score"} & set(names)
-    if clash:
-        raise ValueError(f"columns {sorted(clash)} exist already")
-    shape = docs.select("*", F.lit("").alias("lang_pred"), F.lit(0.0).alias("lang_score")).schema
+    shape = docs.select("*", F.lit("").alias(names[0]), F.lit(0.0).alias(names[1])).schema
     return docs.mapInArrow(run, shape)
 
 

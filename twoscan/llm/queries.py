@@ -5,13 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twoscan.llm import gif, langid, mixing, pieces, preferences, simhash, smallworld, toxicity, urls
+from twoscan.llm import backoff, gif, langid, mixing, pieces, preferences, simhash, smallworld, toxicity, urls
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op8_stupid_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return backoff.score(_table(spark, sf_dir, "documents"))
+
+
 def op9_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(_table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -73,8 +77,9 @@ QUERIES = {
     "op4_preference_pairs": op4_preference_pairs,
     "op6_ftrl_toxicity": op6_ftrl_toxicity,
     "op7_wildcard_urls": op7_wildcard_urls,
+    "op8_stupid_backoff": op8_stupid_backoff,
     "op9_gray_simhash": op9_gray_simhash,
     "op10_bloom_languages": op10_bloom_languages,
 }
 
-SQL: dict[str, str] = {"op1_small_world": smallworld.OP1_SQL, "op2_reservoir_mix": mixing.OP2_SQL, "op4_preference_pairs": preferences.OP4_SQL, "op7_wildcard_urls": urls.OP7_SQL}
+SQL: dict[str, str] = {"op1_small_world": smallworld.OP1_SQL, "op2_reservoir_mix": mixing.OP2_SQL, "op4_preference_pairs": preferences.OP4_SQL, "op7_wildcard_urls": urls.OP7_SQL, "op8_stupid_backoff": backoff.OP8_SQL}

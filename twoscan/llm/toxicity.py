@@ -153,14 +153,13 @@ def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", label: st
     return SparseWeights(got["bucket"].to_numpy()[1:], got["value"].to_numpy()[1:], float(got["value"].iloc[0]))
 
 
-def score(docs: DataFrame, model: SparseWeights, text: str = "text") -> DataFrame:
-    """All columns of ``docs`` with ``tox_score`` from 0 to 1."""
+def score(docs: DataFrame, model: SparseWeights, text: str = "text", name: str = "tox_score") -> DataFrame:
+    """All columns of ``docs`` and a score from 0 to 1, which replaces a column of the same name."""
+    docs = docs.drop(name) if name != text else docs
     spark = docs.sparkSession
     ship(spark)
     sent = spark.sparkContext.broadcast(model)
     place = docs.columns.index(text)
-    if "tox_score" in docs.columns:
-        raise ValueError("column tox_score exists already")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w, bias, words = sent.value.dense(), sent.value.bias, Words()
@@ -172,7 +171,7 @@ def score(docs: DataFrame, model: SparseWeights, text: str = "text") -> DataFram
                 hit = np.flatnonzero(v)
                 total = bias + (float(w[np.unique(f[hit])].sum()) if len(hit) else 0.0)
                 out[i] = 1 / (1 + math.exp(-max(-700.0, min(700.0, total))))
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out)], [*b.schema.names, "tox_score"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out)], [*b.schema.names, name])
 
-    shape = docs.select("*", F.lit(0.0).alias("tox_score")).schema
+    shape = docs.select("*", F.lit(0.0).alias(name)).schema
     return docs.mapInArrow(run, shape)
