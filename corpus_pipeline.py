@@ -1,29 +1,78 @@
-"""Corpus preparation: each stage's rows are written as Parquet and read again as the next one's documents."""
+"""Corpus preparation: each stage's rows are written as Parquet and read again as the next one's documents.
+
+Rows with a null ``doc_id`` cannot be named by a stage that works on ids: near-dedup and mixing pass them on once.
+Columns beyond those that a stage needs are carried through, whatever their names.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from twoscan.llm import simhash
+from twoscan.llm import langid, mixing, pieces, simhash, toxicity
+from twoscan.llm.queries import tokenizer_path
 from twoscan.session import stage
 
-COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+#: A text of letters whose n-grams no language claims more than this is in none of the learned ones.
+LEAST_LANGUAGE = 0.28
+MOST_TOXIC = 0.7
+#: Names of helper columns that no table uses.
+A, B = "_pipeline_a", "_pipeline_b"
+
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Language ID: texts without letters, and those that no learned language claims, go."""
+    model = langid.train(docs)
+    found = langid.predict(docs, model, names=(A, B))
+    return found.where((F.col(A) != "und") & (F.col(B) >= LEAST_LANGUAGE)).select(*docs.columns)
+
+
+def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Toxicity: documents that score ``MOST_TOXIC`` or more go; the labels of the input folder train the model."""
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    model = toxicity.train(toxicity.labelled(docs, labels))
+    return toxicity.score(docs, model, name=A).where(F.col(A) < MOST_TOXIC).select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """SimHash near-dedup: the document with the smallest id of each group stays, once."""
-    keep = simhash.near_duplicates(docs).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(keep, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*COLUMNS)
+    kept = stage(simhash.near_duplicates(docs).where("doc_id = component_id").groupBy("doc_id").count(), "kept-ids")
+    out = docs.join(kept.select("doc_id"), "doc_id", "left_semi")
+    if kept.where("count > 1").limit(1).count():
+        out = out.dropDuplicates(["doc_id"])
+    return out.select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
+
+
+def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Mixing: a document stands as often as its source's epochs say, once more if the drawn rest takes half of it."""
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    named = docs.where("doc_id IS NOT NULL")
+    mixed = mixing.mix(named, mixing.quality_weights(labels))
+    more = ((F.col("taken") - F.col("epochs") * F.col("size")) * 2 >= F.col("size")) & (F.col("taken") > 0)
+    times = mixed.select("doc_id", (F.col("epochs") + more.cast("int")).cast("int").alias(A)).where(F.col(A) > 0)
+    out = named.join(times, "doc_id").withColumn(B, F.explode(F.sequence(F.lit(1), A)))
+    return out.select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
+
+
+def sentencepiece_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """SentencePiece encoding and decoding: token ids of each row, with digests of the ids and of what they decode to."""
+    return pieces.encode_documents(docs, pieces.read_model(spark, tokenizer_path()))
+
 
+STAGES = [
+    ("language ID", language_id),
+    ("toxicity", toxicity_filter),
+    ("SimHash near-dedup", near_duplicates),
+    ("mixing sources", source_mix),
+    ("SentencePiece", sentencepiece_ids),
+]
 
-STAGES = [("simhash near-dedup", near_duplicates)]
+#: Classifiers, fingerprints and token ids have no SQL form; the tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for name, step in STAGES:
+    for name, step in STAGES[:-1]:
         docs = stage(step(spark, docs, sf_dir), name.replace(" ", "-"))
-    return docs
+    return STAGES[-1][1](spark, docs, sf_dir)
