@@ -6,6 +6,8 @@ corpus, each step back to a shorter one costing a factor. Texts are lower-cased
 Documents work in blocks. A block sends each of its distinct n-grams once, whatever their number of uses, to the
 partition of the n-gram's hash; that partition adds up the counts and returns them to the blocks that asked, in the
 order asked. So no common n-gram is hot, and what moves is the packed hashes and their counts, not one row per use.
+An n-gram of three words or more is only asked for if both n-grams of one word less inside it reach ``min_count``, as
+else it cannot reach it either. Blocks are kept in a table bucketed by block, so answers come to them and they stay.
 
 Null, empty and blank texts have no words and score 0; null ids and repeated rows are scored like any other and count
 in the corpus; an empty table gives an empty result; very long texts are counted whole; other columns are ignored.
@@ -14,6 +16,7 @@ in the corpus; an empty table gives an empty result; very long texts are counted
 from __future__ import annotations
 
 import math
+import uuid
 import zlib
 from collections.abc import Iterator
 
@@ -25,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import ship, slots, stage
+from twoscan.session import shared_folder, ship, slots, stage
 
 ORDER = 3
 FACTOR = 0.4
@@ -109,26 +112,75 @@ def _open(hashes: bytes, words: bytes, sizes: np.ndarray, order: int) -> tuple[n
     return begins, ngram_hashes(np.frombuffer(hashes, np.uint64)[at], begins, order)
 
 
+def _bucketed(blocks: DataFrame, buckets: int) -> DataFrame:
+    """Blocks as a table in the shared folder, bucketed by block: later steps bring small rows to them without moving them."""
+    spark = blocks.sparkSession
+    name = f"twoscan_lm_{uuid.uuid4().hex}"
+    blocks.write.bucketBy(buckets, "block").option("path", f"{shared_folder(spark)}/{name}").saveAsTable(name)
+    return spark.table(name)
+
+
+class _Block:
+    """A block's n-grams and, as answers come in, their corpus counts."""
+
+    def __init__(self, row, min_count: int, order: int) -> None:
+        self.sizes = np.asarray(row["sizes"], np.int64)
+        self.begins, self.grams = _open(row["hashes"], row["words"], self.sizes, order)
+        self.place = np.arange(len(self.begins)) - self.begins
+        self.min_count = min_count
+        self.counts: list[np.ndarray] = []
+
+    def wanted(self) -> tuple[np.ndarray, np.ndarray]:
+        """Where the next longer n-grams are asked for, and their hashes there."""
+        n = len(self.counts) + 1
+        use = self.place >= n - 1
+        if n > 2:
+            often = self.counts[-1] >= self.min_count
+            use &= often
+            use[1:] &= often[:-1]
+        at = np.flatnonzero(use)
+        return at, self.grams[n - 1][at]
+
+    def learn(self, answers: pd.DataFrame) -> None:
+        n = len(self.counts) + 1
+        at, h = self.wanted()
+        got = np.zeros(len(self.place), np.int64)
+        blobs = answers.loc[answers["n"] == n].sort_values("part")["totals"]
+        if len(blobs):
+            totals = np.concatenate([np.frombuffer(zlib.decompress(t), np.int64) for t in blobs])
+            got[at] = totals[np.unique(h, return_inverse=True)[1]]
+        self.counts.append(got)
+
+
 def score(docs: DataFrame, text: str = "text", id: str = "doc_id", order: int = ORDER, factor: float = FACTOR, min_count: int = 2, block_words: int = BLOCK_WORDS, parts: int | None = None) -> DataFrame:
     """``doc_id, n_words, score``: the sum over words in millionths; ``parts`` n-gram partitions (from the size if None)."""
     spark = docs.sparkSession
     ship(spark)
-    blocks = stage(_token_blocks(docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text")), block_words), "lm-blocks")
-    count, total = blocks.select(F.count("*"), F.coalesce(F.sum(F.aggregate("sizes", F.lit(0).cast("bigint"), lambda a, x: a + x)), F.lit(0))).first()
-    # A partition holds at most about 4 million of the n-grams sent; there are never more than total * order.
-    parts = parts or max(3 * slots(spark) if total > 10_000 else 4, math.ceil(total * order / 4_000_000))
+    rows = docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text"))
+    blocks = _bucketed(_token_blocks(rows, block_words), int(spark.conf.get("spark.sql.shuffle.partitions")))
+    total = blocks.select(F.coalesce(F.sum(F.aggregate("sizes", F.lit(0).cast("bigint"), lambda a, x: a + x)), F.lit(0))).first()[0]
+    # A partition holds at most about 4 million of the n-grams sent; there are never more than one per word and length.
+    parts = parts or max(2 * slots(spark) if total > 1_000_000 else 2, math.ceil(total / 4_000_000))
     step = np.uint64((1 << 64) // parts + 1)
 
-    def ask(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def packed(b: _Block, block: int, n: int, h: np.ndarray) -> pd.DataFrame:
+        u, c = np.unique(h, return_counts=True)
+        cut = np.searchsorted(u // step, np.arange(parts + 1))
+        rows = [(n, k, block, e - s, _squeeze(u[s:e]), zlib.compress(c[s:e].astype(np.uint32).tobytes(), 1)) for k, (s, e) in enumerate(zip(cut[:-1], cut[1:])) if e > s]
+        return pd.DataFrame(rows, columns=["n", "part", "block", "size", "keys", "counts"])
+
+    def ask_short(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for p in frames:
-            for block, sizes, hashes, words in zip(p["block"], p["sizes"], p["hashes"], p["words"]):
-                for n, h in enumerate(_open(hashes, words, np.asarray(sizes), order)[1], 1):
-                    u, c = np.unique(h, return_counts=True)
-                    if len(u) and u[0] == 0:
-                        u, c = u[1:], c[1:]
-                    cut = np.searchsorted(u // step, np.arange(parts + 1))
-                    rows = [(n, k, block, e - s, _squeeze(u[s:e]), zlib.compress(c[s:e].astype(np.uint32).tobytes(), 1)) for k, (s, e) in enumerate(zip(cut[:-1], cut[1:])) if e > s]
-                    yield pd.DataFrame(rows, columns=["n", "part", "block", "size", "keys", "counts"])
+            for row in p.to_dict("records"):
+                b = _Block(row, min_count, min(order, 2))
+                for n, h in enumerate(b.grams, 1):
+                    yield packed(b, row["block"], n, h[b.place >= n - 1])
+
+    def ask_longer(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        b = _Block(left.iloc[0], min_count, int(left["upto"].iloc[0]))
+        while len(b.counts) + 1 < len(b.grams):
+            b.learn(right)
+        return packed(b, key[0], len(b.grams), b.wanted()[1])
 
     def add(p: pd.DataFrame) -> pd.DataFrame:
         p = p.sort_values("block")
@@ -146,44 +198,34 @@ def score(docs: DataFrame, text: str = "text", id: str = "doc_id", order: int =
 
     def answer(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         row = left.iloc[0]
-        sizes = np.asarray(row["sizes"])
-        begins, grams = _open(row["hashes"], row["words"], sizes, order)
-        right = right.sort_values(["n", "part"])
-        value = np.full(len(begins), -np.inf)
-        done = np.zeros(len(begins), bool)
-        counts = []
-        for n, h in enumerate(grams, 1):
-            got = np.zeros(len(h), np.int64)
-            blobs = right.loc[right["n"] == n, "totals"]
-            if len(blobs):
-                all_ = np.concatenate([np.frombuffer(zlib.decompress(t), np.int64) for t in blobs])
-                u, where = np.unique(h, return_inverse=True)
-                if u[0] == 0:
-                    all_ = np.concatenate(([0], all_))
-                got = all_[where]
-            counts.append(got)
+        b = _Block(row, min_count, order)
+        while len(b.counts) < order:
+            b.learn(right)
+        value, done = np.zeros(len(b.place)), np.zeros(len(b.place), bool)
         for n in range(order, 0, -1):
-            above = counts[n - 2] if n > 1 else None
-            use = ~done & (counts[n - 1] >= min_count) if n > 1 else ~done
             if n > 1:
-                base = np.zeros(len(begins), np.int64)
-                base[1:] = above[:-1]
-                value[use] = np.log(counts[n - 1][use] / base[use])
+                use = ~done & (b.counts[n - 1] >= min_count)
+                before = np.flatnonzero(use) - 1
+                value[use] = np.log(b.counts[n - 1][use] / b.counts[n - 2][before])
             else:
-                value[use] = np.log(counts[0][use] / float(total))
-            place = np.arange(len(begins)) - begins
-            steps = np.minimum(order, place + 1) - n  # an n-gram that would begin before the text is no step back
+                use = ~done
+                value[use] = np.log(b.counts[0][use] / float(total))
+            steps = np.minimum(order, b.place + 1) - n  # an n-gram that would begin before the text is no step back
             value[use] += steps[use] * math.log(factor)
             done |= use
-        micro = np.rint(value * SCALE).astype(np.int64)
-        owner = np.repeat(np.arange(len(sizes)), sizes)
-        sums = np.zeros(len(sizes), np.int64)
-        np.add.at(sums, owner, micro)
-        return pd.DataFrame({"doc_id": list(row["ids"]), "n_words": sizes, "score": sums})
+        sums = np.zeros(len(b.sizes), np.int64)
+        np.add.at(sums, np.repeat(np.arange(len(b.sizes)), b.sizes), np.rint(value * SCALE).astype(np.int64))
+        return pd.DataFrame({"doc_id": list(row["ids"]), "n_words": b.sizes, "score": sums})
 
     kind = docs.schema[id].dataType.simpleString()
-    sent = blocks.select("block", "sizes", "hashes", "words").repartition(max(1, min(count, 64 * slots(spark)))).mapInPandas(ask, "n int, part int, block bigint, size bigint, keys binary, counts binary")
-    told = sent.groupBy("n", "part").applyInPandas(add, "n int, part int, block bigint, totals binary")
+    asked = "n int, part int, block bigint, size bigint, keys binary, counts binary"
+    told_as = "n int, part int, block bigint, totals binary"
+    tokens = blocks.select("block", "sizes", "hashes", "words")
+    told = stage(tokens.mapInPandas(ask_short, asked).groupBy("n", "part").applyInPandas(add, told_as), "lm-counts")
+    for n in range(3, order + 1):
+        upto = tokens.withColumn("upto", F.lit(n))
+        sent = upto.groupBy("block").cogroup(told.groupBy("block")).applyInPandas(ask_longer, asked)
+        told = told.unionByName(stage(sent.groupBy("n", "part").applyInPandas(add, told_as), "lm-counts"))
     return blocks.groupBy("block").cogroup(told.groupBy("block")).applyInPandas(answer, f"doc_id {kind}, n_words bigint, score bigint")
 
 
