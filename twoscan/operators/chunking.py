@@ -28,11 +28,7 @@ def dense_positions(df: DataFrame, *order: str, name: str = "pos") -> DataFrame:
     return numbered.withColumn(name, (F.col("_offset") + F.col("_row")).cast("bigint")).drop("_range", "_row", "_offset")
 
 
-def _prime_from(n: int) -> int:
-    n = max(2, n)
-    while any(n % d == 0 for d in range(2, int(n**0.5) + 1)):
-        n += 1
-    return n
+PRIME = (1 << 31) - 1  # a factor below it permutes all extent numbers below it
 
 
 @dataclass(frozen=True)
@@ -74,10 +70,9 @@ class ChunkPlan:
         """Each task's input is a chunk: nothing moves. What a large table wants."""
         return cls("by_split")
 
-    def multiplier(self, extents: int) -> tuple[int, int, int]:
-        """Prime, factor and shift of the arithmetic permutation of extents."""
-        p = _prime_from(extents)
-        return p, 1 + self.seed * 7919 % max(1, p - 1), self.seed * 104729 % p
+    def multiplier(self) -> tuple[int, int]:
+        """Factor and shift of the arithmetic permutation of extents."""
+        return 1 + (1_103_515_245 + 12_345 * self.seed) % (PRIME - 1), self.seed * 2_654_435_761 % PRIME
 
     def chunk_of(self, pos: Column, total: int) -> Column:
         """Chunk number of a position among ``total``."""
@@ -89,9 +84,9 @@ class ChunkPlan:
         if self.mode == "round_robin":
             return (pos % n).cast("int")
         rows = self.extent_rows if self.mode == "random_extents" else 1
-        p, a, b = self.multiplier(-(-total // rows))
+        a, b = self.multiplier()
         extent = F.floor(pos / F.lit(rows)).cast("bigint")
-        return ((extent * F.lit(a).cast("bigint") + F.lit(b).cast("bigint")) % F.lit(p).cast("bigint") % n).cast("int")
+        return ((extent * F.lit(a).cast("bigint") + F.lit(b).cast("bigint")) % F.lit(PRIME).cast("bigint") % n).cast("int")
 
     def assign(self, baskets: DataFrame) -> DataFrame:
         """``baskets`` with ``pos`` (dense, in storage order) and ``chunk_id``; staged, as two scans read it."""
@@ -103,17 +98,18 @@ class ChunkPlan:
         total = placed.count()
         return placed.withColumn("chunk_id", self.chunk_of(F.col("pos"), total))
 
-    def chunk_sql(self, total: str, pos: str = "pos") -> str:
-        """The same arithmetic as SQL over positions; for the random modes ``total`` must be a number."""
+    def chunk_sql(self, total: str, pos: str = "pos", n: str | None = None) -> str:
+        """The same arithmetic as SQL over positions; ``n`` may be an expression."""
+        n = n or str(self.n)
         if self.mode == "single":
             return "0"
         if self.mode == "sequential":
-            return f"((({pos} + 1) * {self.n} - 1) // {total})"
+            return f"((({pos} + 1) * {n} - 1) // {total})"
         if self.mode == "round_robin":
-            return f"({pos} % {self.n})"
+            return f"({pos} % {n})"
         rows = self.extent_rows if self.mode == "random_extents" else 1
-        p, a, b = self.multiplier(-(-int(total) // rows))
-        return f"(((({pos} // {rows}) * {a} + {b}) % {p}) % {self.n})"
+        a, b = self.multiplier()
+        return f"(((({pos} // {rows}) * {a} + {b}) % {PRIME}) % {n})"
 
     def with_n(self, n: int) -> ChunkPlan:
         return replace(self, n=n)
