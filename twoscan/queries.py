@@ -555,7 +555,7 @@ def json_item_baskets(spark: SparkSession, d: str) -> DataFrame:
 @query(
     "asof_order_event",
     """WITH e AS (SELECT user_id, ts, event_id, event_type FROM events), o AS (SELECT o_orderkey, o_custkey, o_orderdate FROM orders)
-SELECT o_orderkey, e.event_id, e.event_type FROM o LEFT JOIN LATERAL (
+SELECT o_orderkey, coalesce(e.event_id, -1) AS event_id, coalesce(e.event_type, '') AS event_type FROM o LEFT JOIN LATERAL (
   SELECT event_id, event_type FROM e WHERE e.user_id = o.o_custkey AND e.ts >= TIMESTAMP '2024-01-01' AND e.ts <= TIMESTAMP '2024-01-01' + INTERVAL (o.o_orderkey % 30) DAY
   ORDER BY e.ts DESC, event_id DESC LIMIT 1) e ON true""",
 )
@@ -567,7 +567,7 @@ def asof_order_event(spark: SparkSession, d: str) -> DataFrame:
     events = table(spark, d, "events").where(F.col("ts") >= start).select(F.col("user_id").alias("u"), F.col("ts").alias("t"), F.lit(None).cast("bigint").alias("o_orderkey"), "event_id", "event_type", F.lit(0).alias("side"))
     w = Window.partitionBy("u").orderBy("t", "side", "event_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     last = lambda c: F.last(c, ignorenulls=True).over(w).alias(c)
-    return orders.unionByName(events).select("o_orderkey", "side", last("event_id"), last("event_type")).where("side = 1").drop("side")
+    return orders.unionByName(events).select("o_orderkey", "side", last("event_id"), last("event_type")).where("side = 1").drop("side").fillna({"event_id": -1, "event_type": ""})
 
 
 @query(
