@@ -7,12 +7,14 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import arrow_udf, udtf
 
 MOST_ITEMS = 16
+ITEMS = T.ArrayType(T.StringType())
 
 
-@arrow_udf("array<array<string>>")
+@arrow_udf(T.ArrayType(ITEMS))
 def itemset_subsets(sets: pa.Array) -> pa.Array:
     """All proper, non-empty subsets of each itemset of up to 16 items, in order of their bit masks; null for longer ones."""
     out = []
@@ -24,7 +26,7 @@ def itemset_subsets(sets: pa.Array) -> pa.Array:
     return pa.array(out, pa.list_(pa.list_(pa.string())))
 
 
-@udtf(returnType="antecedent array<string>, consequent array<string>")
+@udtf(returnType=T.StructType([T.StructField("antecedent", ITEMS), T.StructField("consequent", ITEMS)]))
 class RuleSplits:
     """``SELECT * FROM rule_splits(array('a', 'b', 'c'))``: every way to cut an itemset into two sides of a rule."""
 

@@ -28,7 +28,8 @@ def dense_positions(df: DataFrame, *order: str, name: str = "pos") -> DataFrame:
     return numbered.withColumn(name, (F.col("_offset") + F.col("_row")).cast("bigint")).drop("_range", "_row", "_offset")
 
 
-PRIME = (1 << 31) - 1  # a factor below it permutes all extent numbers below it
+PRIME = (1 << 31) - 1
+GOLDEN = 1_327_217_885  # near PRIME times the golden section: multiples of it spread evenly modulo PRIME
 
 
 @dataclass(frozen=True)
@@ -71,8 +72,8 @@ class ChunkPlan:
         return cls("by_split")
 
     def multiplier(self) -> tuple[int, int]:
-        """Factor and shift of the arithmetic permutation of extents."""
-        return 1 + (1_103_515_245 + 12_345 * self.seed) % (PRIME - 1), self.seed * 2_654_435_761 % PRIME
+        """Factor and shift of the arithmetic permutation of extents; equal shares of it go to the chunks."""
+        return GOLDEN + 2 * (self.seed % 997), self.seed * 2_654_435_761 % PRIME
 
     def chunk_of(self, pos: Column, total: int) -> Column:
         """Chunk number of a position among ``total``."""
@@ -86,7 +87,8 @@ class ChunkPlan:
         rows = self.extent_rows if self.mode == "random_extents" else 1
         a, b = self.multiplier()
         extent = F.floor(pos / F.lit(rows)).cast("bigint")
-        return ((extent * F.lit(a).cast("bigint") + F.lit(b).cast("bigint")) % F.lit(PRIME).cast("bigint") % n).cast("int")
+        spread = (extent % PRIME * F.lit(a).cast("bigint") + F.lit(b).cast("bigint")) % F.lit(PRIME).cast("bigint")
+        return F.shiftright(spread * n, 31).cast("int")
 
     def assign(self, baskets: DataFrame) -> DataFrame:
         """``baskets`` with ``pos`` (dense, in storage order) and ``chunk_id``; staged, as two scans read it."""
@@ -109,7 +111,7 @@ class ChunkPlan:
             return f"({pos} % {n})"
         rows = self.extent_rows if self.mode == "random_extents" else 1
         a, b = self.multiplier()
-        return f"(((({pos} // {rows}) * {a} + {b}) % {PRIME}) % {n})"
+        return f"((((({pos} // {rows}) % {PRIME} * {a} + {b}) % {PRIME}) * {n}) >> 31)"
 
     def with_n(self, n: int) -> ChunkPlan:
         return replace(self, n=n)

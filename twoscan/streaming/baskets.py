@@ -7,13 +7,15 @@ from __future__ import annotations
 
 from fractions import Fraction
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twoscan.functions.exact import least_count
 from twoscan.operators import merge, phase1, recount
 
-_ITEMS = F.array_sort(F.collect_set("event_type")).alias("items")
+
+def _items() -> Column:
+    return F.array_sort(F.collect_set("event_type")).alias("items")
 
 
 def timed(events: DataFrame, late: str = "1 day") -> DataFrame:
@@ -24,13 +26,13 @@ def timed(events: DataFrame, late: str = "1 day") -> DataFrame:
 def tumbling(events: DataFrame, late: str = "1 day", length: str = "1 day", slide: str | None = None) -> DataFrame:
     """A basket of event types per user and window; windows overlap if ``slide`` is shorter than ``length``."""
     w = F.window("at", length, slide) if slide else F.window("at", length)
-    return timed(events, late).groupBy("user_id", w.alias("w")).agg(_ITEMS).select("user_id", F.col("w.start").alias("started"), "items")
+    return timed(events, late).groupBy("user_id", w.alias("w")).agg(_items()).select("user_id", F.col("w.start").alias("started"), "items")
 
 
 def sessions(events: DataFrame, late: str = "1 day", gap: str = "6 hours") -> DataFrame:
     """A basket per user and run of events without a longer pause than ``gap``."""
     grouped = timed(events, late).groupBy("user_id", F.session_window("at", gap).alias("w"))
-    return grouped.agg(_ITEMS, F.count("*").alias("events")).select("user_id", F.col("w.start").alias("started"), "items", "events")
+    return grouped.agg(_items(), F.count("*").alias("events")).select("user_id", F.col("w.start").alias("started"), "items", "events")
 
 
 class ChunkStore:
