@@ -6,7 +6,8 @@ every shard of their label. A beam widens while its worst member still passes th
 for all queries whose audit finds fewer links than there are. Cosines are taken in double precision.
 
 Vectors that are null, zero, or hold null or non-finite components, and vectors with a null id or label link with
-nothing. Repeated rows count as further vectors; an empty table gives an empty result; other columns are ignored.
+nothing. Repeated rows and repeated ids count as further vectors; an empty table gives an empty result; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -200,16 +201,16 @@ def near_duplicates(vectors: DataFrame, id: str = "vec_id", vector: str = "embed
     ship(spark)
     rows = vectors.select(F.col(id).alias("vec_id"), F.col(label).alias("label"), F.col(vector).alias("v"))
     nodes = rows.where(_valid(F.col("label"), F.col("v"), F.col("vec_id"))).groupBy("label", "v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies"))
-    nodes = stage(nodes.withColumn("dim", F.size("v")), "vectors")
+    nodes = stage(nodes.withColumn("dim", F.size("v")).withColumn("node", F.monotonically_increasing_id()), "vectors")
     sizes = nodes.groupBy("label", "dim").agg(F.ceil(F.count("*") / F.lit(float(shard))).cast("int").alias("shards"))
-    dealt = nodes.join(sizes, ["label", "dim"]).withColumn("shard", F.pmod(F.xxhash64("rep"), F.col("shards")).cast("int"))
+    dealt = nodes.join(sizes, ["label", "dim"]).withColumn("shard", F.pmod(F.xxhash64("node"), F.col("shards")).cast("int"))
 
     def build(p: pd.DataFrame) -> pd.DataFrame:
-        p = p.sort_values("rep")
+        p = p.sort_values("node")
         raw = np.array(p["v"].tolist(), np.float64)
         norms = np.sqrt(np.einsum("ij,ij->i", raw, raw))
         world = SmallWorld(raw / norms[:, None])
-        graph = {"layers": world.layers, "entry": world.entry, "rep": p["rep"].to_numpy(), "copies": p["copies"].to_numpy(), "raw": np.array(p["v"].tolist(), np.float32) if p["v"].iloc[0].dtype == np.float32 else raw}
+        graph = {"layers": world.layers, "entry": world.entry, "node": p["node"].to_numpy(), "copies": p["copies"].to_numpy(), "raw": np.array(p["v"].tolist(), np.float32) if p["v"].iloc[0].dtype == np.float32 else raw}
         return pd.DataFrame({"label": p["label"].iloc[:1], "dim": p["dim"].iloc[:1], "shard": p["shard"].iloc[:1], "graph": [pickle.dumps(graph)]})
 
     kind = dict(vectors.dtypes)[label]
@@ -228,7 +229,7 @@ def near_duplicates(vectors: DataFrame, id: str = "vec_id", vector: str = "embed
                 world = SmallWorld.__new__(SmallWorld)
                 world.unit, world.layers, world.entry = raw / norms[:, None], a["layers"], a["entry"]
                 n, shift = len(raw), 0 if i == j else len(raw)
-                all_ = a["rep"] if i == j else np.concatenate((a["rep"], b["rep"]))
+                all_ = a["node"] if i == j else np.concatenate((a["node"], b["node"]))
                 root, links = np.arange(len(all_)), np.zeros(len(queries), np.int64)
                 for q, node in linked(world, raw, norms, queries, qnorms, least, audit=audit):
                     if i == j:
@@ -238,14 +239,17 @@ def near_duplicates(vectors: DataFrame, id: str = "vec_id", vector: str = "embed
                     np.add.at(links, q, a["copies"][node])
                     root = roots_of(np.concatenate((np.arange(len(root)), q + shift)), np.concatenate((root, node)), len(root))
                 moved = np.flatnonzero(root != np.arange(len(root)))
-                yield pd.DataFrame({"u": b["rep"], "v": b["rep"], "links": links})
+                yield pd.DataFrame({"u": b["node"], "v": b["node"], "links": links})
                 yield pd.DataFrame({"u": all_[moved], "v": all_[root[moved]], "links": 0})
 
     m = max(1, pairs.count())
     found = stage(held.repartition(min(m, 64 * slots(spark))).mapInPandas(search, "u bigint, v bigint, links bigint"), "vector-links")
-    links = found.groupBy(F.col("u").alias("rep")).agg(F.sum("links").alias("links"))
-    parts = connected_components(found.where("u <> v").select("u", "v")).withColumnRenamed("node", "rep")
-    about = nodes.join(links, "rep", "left").join(parts, "rep", "left").select("label", "v", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
+    links = found.groupBy(F.col("u").alias("node")).agg(F.sum("links").alias("links"))
+    parts = connected_components(found.where("u <> v").select("u", "v"))
+    named = parts.join(nodes.select("node", "rep"), "node")
+    least_of = stage(named.groupBy("component").agg(F.min("rep").alias("component_id")), "vector-least")
+    moved = named.join(least_of, "component").select("node", "component_id")
+    about = nodes.join(links, "node", "left").join(moved, "node", "left").select("label", "v", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component_id", "rep").alias("component_id"))
     about = stage(about, "vector-facts")
     out = rows.join(about, ["label", "v"], "left")
     whole = F.coalesce("component_id", "vec_id")

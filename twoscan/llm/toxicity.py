@@ -3,7 +3,7 @@
 Each feature has its own learning rate, and L1 keeps all but telling features at exactly zero, so the fitted weights are
 a short sparse list that is broadcast. Features are presences, so a long text dilutes nothing. Null and empty texts
 score the bias alone; repeated rows and null ids score like any other row; other columns are ignored. Without labels
-of both kinds every text scores the share of label 1 (0 without any label).
+of both kinds every text scores next to the share of label 1 (next to 0 without any label).
 """
 
 from __future__ import annotations
