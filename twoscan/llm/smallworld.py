@@ -252,8 +252,9 @@ def near_duplicates(vectors: DataFrame, id: str = "vec_id", vector: str = "embed
     about = nodes.join(links, "node", "left").join(moved, "node", "left").select("label", "v", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component_id", "rep").alias("component_id"))
     about = stage(about, "vector-facts")
     out = rows.join(about, ["label", "v"], "left")
-    whole = F.coalesce("component_id", "vec_id")
-    return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("bigint").alias("n_links"), whole.alias("component_id"), (F.col("vec_id") == whole).alias("kept"))
+    named = F.col("vec_id").isNotNull()
+    whole = F.when(named, F.coalesce("component_id", "vec_id"))
+    return out.select("vec_id", F.when(named, F.coalesce("n_links", F.lit(0))).otherwise(0).cast("bigint").alias("n_links"), whole.alias("component_id"), (F.col("vec_id") == whole).alias("kept"))
 
 
 OP1_SQL = """
