@@ -133,12 +133,19 @@ class SmallWorld:
         seen = np.zeros((m, len(unit)), bool)
         seen[row, entry] = True
         live = row
+        step = max(1, beam // 32)  # wide beams follow several of their best open nodes at once
         while len(live):
-            pick = np.where(open_[live], sims[live], -3.0).argmax(axis=1)
-            open_[live, pick] = False
-            new = layer[ids[live, pick]].astype(np.int64)
+            rank = np.where(open_[live], sims[live], -3.0)
+            pick = rank.argmax(axis=1)[:, None] if step == 1 else np.argpartition(-rank, step - 1, axis=1)[:, :step]
+            follow = np.take_along_axis(open_[live], pick, axis=1)
+            open_[live[:, None], pick] = False
+            new = np.where(follow[:, :, None], layer[np.maximum(0, ids[live[:, None], pick])], -1).astype(np.int64).reshape(len(live), -1)
             fresh = (new >= 0) & ~seen[live[:, None], new]
-            # one node may stand twice in no list, so marking all at once is enough
+            if step > 1:  # two nodes followed at once may lead to the same one
+                at, col = np.nonzero(fresh)
+                _, first = np.unique(at * len(unit) + new[at, col], return_index=True)
+                fresh[:] = False
+                fresh[at[first], col[first]] = True
             at, col = np.nonzero(fresh)
             seen[live[at], new[at, col]] = True
             s = np.full(new.shape, -2.0)
@@ -187,7 +194,9 @@ def linked(world: SmallWorld, raw: np.ndarray, norms: np.ndarray, queries: np.nd
                     short[:] = True
             keep = ~short[i]
             yield at + todo[i[keep]], node[keep]
-            todo, width = todo[short], 2 * width
+            todo = todo[short]
+            # the audit says how many links there are at most, so that dense groups need no trial of every width between
+            width = max(2 * width, min(1 << int(exact[todo[checked[todo]]].max(initial=0)).bit_length(), 16 * width) if len(todo) else 0)
 
 
 def _valid(label: Column, vector: Column, id: Column) -> Column:
