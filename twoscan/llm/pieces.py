@@ -28,7 +28,7 @@ _loaded: dict[tuple[str, int], PrefixEncoder] = {}
 class PrefixEncoder:
     """Vocabulary of a serialized SentencePiece BPE model with byte fallback."""
 
-    def __init__(self, model: bytes, most_words: int = 250_000) -> None:
+    def __init__(self, model: bytes, most_words: int = 150_000, most_pairs: int = 600_000) -> None:
         import sentencepiece
 
         lib = sentencepiece.SentencePieceProcessor(model_proto=model)
@@ -62,7 +62,8 @@ class PrefixEncoder:
             if len(p) == 1 or self._merge(p) == [p]:
                 self.automaton.add_word(p, (len(p), i))
         self.automaton.make_automaton()
-        self.follows: dict[int, bool] = {}
+        self.follows: list[dict[int, bool]] = [{} for _ in self.bytes_of]  # by left token, so that keys are shared numbers
+        self.pairs, self.most_pairs = 0, most_pairs
         self.words: dict[str, tuple[int, ...]] = {}
         self.most_words = most_words
 
@@ -82,14 +83,16 @@ class PrefixEncoder:
         return parts
 
     def _may_follow(self, a: int, b: int) -> bool:
-        key = (a << 20) | b
-        known = self.follows.get(key)
+        known = self.follows[a].get(b)
         if known is None:
-            if len(self.follows) > 2_000_000:
-                self.follows.clear()
+            if self.pairs >= self.most_pairs:
+                self.pairs = 0
+                for f in self.follows:
+                    f.clear()
             left, right = self.piece[a], self.piece[b]
             known = left[-1] + right[0] not in self.joined or self._merge(left + right) == [left, right]
-            self.follows[key] = known
+            self.follows[a][b] = known
+            self.pairs += 1
         return known
 
     def _table(self, part: str) -> list[int]:
@@ -108,7 +111,7 @@ class PrefixEncoder:
             if before == -1:
                 ok = True
             else:
-                ok = follows.get((before << 20) | token)
+                ok = follows[before].get(token)
                 if ok is None:
                     ok = self._may_follow(before, token)
             if ok:
