@@ -177,12 +177,12 @@ b AS (SELECT n, count(DISTINCT itemset) AS pool FROM local GROUP BY n)
 
 def _sweep_row(local: DataFrame, n: int) -> DataFrame:
     sizes = measures.local_set_sizes(local).crossJoin(measures.pool_size(local))
-    return sizes.select(F.lit(n).cast("bigint").alias("n"), "largest", "mean", F.col("total").alias("local_sum"), "pool")
+    return sizes.select(F.lit(n).cast("bigint").alias("n"), "largest", "mean", F.col("total").alias("local_sum"), "pool", (F.col("total") / F.col("pool")).alias("overlap"))
 
 
 @query(
     "chunk_sweep",
-    f"WITH RECURSIVE {sqltext.chunked_cte(WORKLOADS['order_brands'].sql, _pct('0.75'), ChunkPlan.sequential(1), SWEEP)}{_SWEEP_SQL} SELECT a.n::BIGINT AS n, largest::BIGINT AS largest, mean, total::BIGINT AS local_sum, pool::BIGINT AS pool FROM a JOIN b ON a.n = b.n",
+    f"WITH RECURSIVE {sqltext.chunked_cte(WORKLOADS['order_brands'].sql, _pct('0.75'), ChunkPlan.sequential(1), SWEEP)}{_SWEEP_SQL} SELECT a.n::BIGINT AS n, largest::BIGINT AS largest, mean, total::BIGINT AS local_sum, pool::BIGINT AS pool, total / pool AS overlap FROM a JOIN b ON a.n = b.n",
 )
 def chunk_sweep(spark: SparkSession, d: str) -> DataFrame:
     """Pool and local sets against the number of chunks."""

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import os
 import tempfile
 import uuid
@@ -11,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 _shipped: dict[str, bool] = {}
 _folders: dict[str, str] = {}
+_staged: dict[str, object] = {}  # paths of this application's staged tables, with their session
 
 
 def ship(spark: SparkSession) -> None:
@@ -51,17 +54,32 @@ def stage(df: DataFrame, tag: str) -> DataFrame:
     df.write.parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._staged_at = path
+    if not _staged:
+        atexit.register(_sweep)
+    _staged[path] = spark
     return back
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    sc = spark.sparkContext
+    where = sc._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(sc._jsc.hadoopConfiguration()).delete(where, True)
+    _staged.pop(path, None)
+
+
+def _sweep() -> None:
+    """Remove what is left when the application ends in order; results may read staged tables until then."""
+    for path, spark in list(_staged.items()):
+        with contextlib.suppress(Exception):  # the session may be gone already
+            _delete(spark, path)
+
+
 def unstage(*tables: DataFrame | None) -> None:
     """Delete staged tables that nothing reads any more."""
     for df in tables:
         path = getattr(df, "_staged_at", None)
         if path:
-            sc = df.sparkSession.sparkContext
-            where = sc._jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(sc._jsc.hadoopConfiguration()).delete(where, True)
+            _delete(df.sparkSession, path)
 
 
 def slots(spark: SparkSession) -> int:
