@@ -37,9 +37,15 @@ def mined(db, least, **options):
 
 
 @settings(max_examples=150, deadline=None)
-@given(databases, st.integers(1, 4), st.sampled_from(["array", "bits", "auto"]), st.booleans())
-def test_chunk_mining_is_exact(db, least, kind, prune):
-    assert mined(db, least, kind=kind, prune=prune) == brute(db, least)
+@given(databases, st.integers(1, 4), st.sampled_from(["array", "bits", "auto"]), st.booleans(), st.sampled_from([None, True, False]))
+def test_chunk_mining_is_exact(db, least, kind, prune, inside):
+    assert mined(db, least, kind=kind, prune=prune, count_pairs=inside) == brute(db, least)
+
+
+def test_both_ways_to_length_two_report_the_same_work():
+    rows, codes, names, n = occurrences(pa.array([["a", "b", "c"], ["a", "b"], ["b", "c"], ["a"]]))
+    a, b = (local_kernel.mine(rows, codes, len(names), n, 1, count_pairs=x).profile for x in (True, False))
+    assert a == b
 
 
 @settings(max_examples=60, deadline=None)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -17,7 +18,7 @@ from twoscan.operators.phase1 import occurrences
 from twoscan.session import ship, stage
 
 MOST_CANDIDATES = 2_000_000
-FAN, LEAF = 16, 32
+LEAF = 32
 
 
 class HashTree:
@@ -25,6 +26,7 @@ class HashTree:
 
     def __init__(self, sets: np.ndarray) -> None:
         self.k = sets.shape[1]
+        self.fan = max(16, math.ceil((len(sets) / LEAF) ** (1 / self.k)))
         self.rows = [tuple(s) for s in sets.tolist()]
         self.masks = [sum(1 << c for c in s) for s in self.rows]
         self.root = self._grow(list(range(len(self.rows))), 0)
@@ -34,7 +36,7 @@ class HashTree:
             return ids
         below: dict[int, list[int]] = {}
         for i in ids:
-            below.setdefault(self.rows[i][depth] % FAN, []).append(i)
+            below.setdefault(self.rows[i][depth] % self.fan, []).append(i)
         return {h: self._grow(v, depth + 1) for h, v in below.items()}
 
     def test(self, basket: list[int], counts: list[int]) -> int:
@@ -55,7 +57,7 @@ class HashTree:
             leaves[id(node)] = node
             return
         for j in range(at, len(basket) - (self.k - depth) + 1):
-            below = node.get(basket[j] % FAN)
+            below = node.get(basket[j] % self.fan)
             if below is not None:
                 self._walk(below, basket, j + 1, depth + 1, leaves)
 

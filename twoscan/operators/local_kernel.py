@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -57,19 +58,63 @@ def find(levels: list[Level], n_items: int, rows: np.ndarray) -> np.ndarray:
     return at
 
 
-def extend_by_one(level: Level) -> tuple[np.ndarray, np.ndarray]:
-    """All pairs (a, b), a before b, of itemsets that differ in the last item only."""
+def _partners(level: Level) -> np.ndarray:
+    """For each itemset how many later ones differ from it in the last item only."""
     sets = level.sets
     m = len(sets)
-    if m < 2:
-        return np.empty(0, np.int64), np.empty(0, np.int64)
     new = np.ones(m, bool)
     new[1:] = (sets[1:, :-1] != sets[:-1, :-1]).any(axis=1) if sets.shape[1] > 1 else False
-    ends = np.append(np.flatnonzero(new)[1:], m)
-    partners = np.repeat(ends, np.diff(np.append(np.flatnonzero(new), m))) - np.arange(m) - 1
-    a = np.repeat(np.arange(m), partners)
-    first = np.cumsum(partners) - partners
-    return a, a + 1 + np.arange(len(a)) - np.repeat(first, partners)
+    begins = np.flatnonzero(new)
+    return np.repeat(np.append(begins[1:], m), np.diff(np.append(begins, m))) - np.arange(m) - 1
+
+
+def pair_blocks(level: Level, size: int = PAIRS) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs (a, b), a before b, of itemsets that differ in the last item only, a block at a time."""
+    if len(level.sets) < 2:
+        return
+    partners = _partners(level)
+    upto = np.cumsum(partners)
+    for at in range(0, int(upto[-1]), size):
+        i = np.arange(at, min(at + size, int(upto[-1])))
+        a = np.searchsorted(upto, i, side="right")
+        yield a, a + 1 + i - (upto[a] - partners[a])
+
+
+def extend_by_one(level: Level) -> tuple[np.ndarray, np.ndarray]:
+    blocks = list(pair_blocks(level))
+    if not blocks:
+        return np.empty(0, np.int64), np.empty(0, np.int64)
+    return np.concatenate([x for x, _ in blocks]), np.concatenate([y for _, y in blocks])
+
+
+def counted_pairs(rows: np.ndarray, codes: np.ndarray, n_items: int, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Frequent pairs of codes with their counts, from the pairs inside baskets; rows are ascending, codes too within a row.
+
+    What sparse chunks want: it costs the pairs that occur and not all pairs of items.
+    """
+    keys, counts, held, size = np.empty(0, np.int64), np.empty(0, np.int64), [], 0
+
+    def fold() -> tuple[np.ndarray, np.ndarray]:
+        u, c = np.unique(np.concatenate(held), return_counts=True)
+        both = np.concatenate((keys, u))
+        k, where = np.unique(both, return_inverse=True)
+        return k, np.bincount(where, np.concatenate((counts, c)), len(k)).astype(np.int64)
+
+    lag = 1
+    while lag < len(rows):
+        same = np.flatnonzero(rows[lag:] == rows[:-lag])
+        if not len(same):
+            break
+        held.append(codes[same] * n_items + codes[same + lag])
+        size += len(same)
+        if size > 1 << 23:
+            keys, counts = fold()
+            held, size = [], 0
+        lag += 1
+    if held:
+        keys, counts = fold()
+    ok = counts >= least
+    return keys[ok] // n_items, keys[ok] % n_items, counts[ok]
 
 
 def prune_by_subsets(levels: list[Level], n_items: int, rows: np.ndarray) -> np.ndarray:
@@ -84,8 +129,11 @@ def prune_by_subsets(levels: list[Level], n_items: int, rows: np.ndarray) -> np.
     return good
 
 
-def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int, kind: str = "auto", max_len: int | None = None, most_sets: int | None = None, prune: bool = True, width: int = 4096, level_bytes: int = LEVEL_BYTES) -> ChunkAnswer:
-    """``(rows[i], codes[i])``: distinct occurrences of items in the ``n`` baskets of the chunk."""
+def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int, kind: str = "auto", max_len: int | None = None, most_sets: int | None = None, prune: bool = True, width: int = 4096, level_bytes: int = LEVEL_BYTES, count_pairs: bool | None = None) -> ChunkAnswer:
+    """``(rows[i], codes[i])``: distinct occurrences of items in the ``n`` baskets of the chunk, in order.
+
+    ``count_pairs``: whether length 2 is counted inside baskets before lists meet; by cost if None.
+    """
     out = ChunkAnswer()
     if not n or not len(rows):
         return out
@@ -100,22 +148,30 @@ def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int,
     k, total = 2, len(kept)
     while max_len is None or k <= max_len:
         before = out.levels[-1]
-        a, b = extend_by_one(before)
-        grown = len(a)
+        grown = int(_partners(before).sum()) if len(before.sets) > 1 else 0
         if not grown:
             break
-        keep_a, keep_b, keep_counts, parts, compares, pruned = [], [], [], [], 0, 0
-        held = 0
-        for at in range(0, grown, PAIRS):
-            pa, pb = a[at : at + PAIRS], b[at : at + PAIRS]
+        known = None
+        if k == 2 and kind != "hashbits" and count_pairs is not False:
+            alive = np.zeros(n_items, bool)
+            alive[kept] = True
+            alive = alive[codes]
+            if count_pairs or _cheaper_inside(rows[alive], grown, n):
+                first, second, known = counted_pairs(rows[alive], codes[alive], n_items, least)
+                blocks = iter([(np.searchsorted(kept, first), np.searchsorted(kept, second))] if len(first) else [])
+        if known is None:
+            blocks = pair_blocks(before)
+        keep_a, keep_b, keep_counts, parts, pruned, held = [], [], [], [], 0, 0
+        compares = 0 if known is None else int(before.counts.sum()) * (len(before.sets) - 1)  # what meeting all lists would walk
+        for pa, pb in blocks:
             if prune and k > 2:
-                cand = np.hstack((before.sets[pa], before.sets[pb, -1:]))
-                good = prune_by_subsets(out.levels, n_items, cand)
+                good = prune_by_subsets(out.levels, n_items, np.hstack((before.sets[pa], before.sets[pb, -1:])))
                 pruned += int((~good).sum())
                 pa, pb = pa[good], pb[good]
             if not len(pa):
                 continue
-            compares += int(before.counts[pa].sum() + before.counts[pb].sum())
+            if known is None:
+                compares += int(before.counts[pa].sum() + before.counts[pb].sum())
             step = max(1, (32 << 20) // (8 * singles.words.shape[1])) if isinstance(singles, tids.BitLists) else len(pa)
             for s in range(0, len(pa), step):
                 qa, qb = pa[s : s + step], pb[s : s + step]
@@ -148,3 +204,10 @@ def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int,
         lists = type(singles).joined(parts) if parts else None
         k += 1
     return out
+
+
+def _cheaper_inside(rows: np.ndarray, grown: int, n: int) -> bool:
+    """Sorting the pairs that occur, at some 64 word operations each, against one AND per word of all pairs of items."""
+    lengths = np.bincount(rows) if len(rows) else np.zeros(1, np.int64)
+    inside = int((lengths * (lengths - 1) // 2).sum())
+    return inside * 64 < grown * -(-n // 64)
