@@ -21,7 +21,6 @@ from pyspark.sql import functions as F
 from twoscan.session import ship
 
 MARK = "▁"
-_WORD = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
 _loaded: dict[tuple[str, int], PrefixEncoder] = {}
 
 
@@ -55,6 +54,9 @@ class PrefixEncoder:
         self.text_of = [str(i) for i in range(len(self.bytes_of))]
         self.joined = {p[k : k + 2] for p in self.rank for k in range(len(p) - 1)}
         self.split_words = not any(a != MARK and b == MARK for a, b in self.joined)
+        used = {c for p in self.rank for c in p}
+        alone = "".join(c for c in "\n\t\r" if c not in used)  # frequent characters that fall back to bytes
+        self.cut = re.compile(f"{MARK}*[^{MARK}{alone}]+|{MARK}+" + f"|[{alone}]" * bool(alone)).findall
         # Tokens that merging their own text cannot reach never end an encoding.
         self.piece = {i: p for p, (_, i) in self.rank.items()}
         self.automaton = ahocorasick.Automaton()
@@ -95,28 +97,31 @@ class PrefixEncoder:
             self.pairs += 1
         return known
 
-    def _table(self, part: str) -> list[int]:
-        """Ids of a run of characters that are all in the vocabulary and may all be joined."""
+    def _table(self, part: str) -> list[int] | None:
+        """Ids of a text, or None if some character in it is no token."""
         n = len(part)
         last, back = [0] * (n + 1), [0] * (n + 1)
         last[0] = -1
         follows = self.follows
-        ready = 0  # prefixes up to here have their token
+        ready = 0  # prefixes up to here have their token, or none
         for end, (size, token) in self.automaton.iter(part):
             end += 1
             if end == ready:
                 continue
             start = end - size
             before = last[start]
-            if before == -1:
-                ok = True
-            else:
+            if before > 0:
                 ok = follows[before].get(token)
                 if ok is None:
                     ok = self._may_follow(before, token)
-            if ok:
-                last[end], back[end] = token, start
-                ready = end
+                if not ok:
+                    continue
+            elif not before:
+                continue
+            last[end], back[end] = token, start
+            ready = end
+        if not last[n]:
+            return None
         ids = []
         while n:
             ids.append(last[n])
@@ -125,32 +130,39 @@ class PrefixEncoder:
         return ids
 
     def _word(self, word: str) -> tuple[int, ...]:
-        """One word: runs between characters that no token joins; characters without a token fall back to bytes."""
+        """One word. If it holds characters without a token: its runs between characters that no token joins."""
+        whole = self._table(word)
+        if whole is not None:
+            return tuple(whole)
         out: list[int] = []
-        begin, n, rank, joined = 0, len(word), self.rank, self.joined
+        begin, n, joined = 0, len(word), self.joined
         for k in range(1, n + 1):
             if k < n and word[k - 1 : k + 1] in joined:
                 continue
             part = word[begin:k]
             begin = k
-            if len(part) > 1:
-                known = self.words.get(part)
-                out.extend(known if known is not None else self._table(part))
-            else:
-                found = rank.get(part)
-                if found is not None:
-                    out.append(found[1])
-                elif self.byte_id:
-                    out.extend(self.byte_id[b] for b in part.encode())
-                else:
-                    out.append(self.unk)
+            got = self.words.get(part)
+            if got is None:
+                got = self._table(part)
+            out.extend(got if got is not None else self._spelt(part))
         return tuple(out)
 
+    def _spelt(self, part: str) -> Iterator[int]:
+        """Merged symbols of a run, those without a token as their bytes."""
+        for symbol in self._merge(part):
+            found = self.rank.get(symbol)
+            if found is not None:
+                yield found[1]
+            elif self.byte_id:
+                yield from (self.byte_id[b] for b in symbol.encode())
+            else:
+                yield self.unk
+
     def encode(self, text: str, end: bool = True) -> list[int]:
         ids: list[int] = []
         if text:
             marked = MARK + text.replace(" ", MARK)
-            words = _WORD.findall(marked) if self.split_words else [marked]
+            words = self.cut(marked) if self.split_words else [marked]
             known = self.words
             found = list(map(known.get, words))
             if None in found:
