@@ -56,8 +56,7 @@ def main() -> None:
         timed(f"{key}_two_scan_by_split", lambda b=baskets, p=pct: two_scan_mine(b, percent(p)))
         timed(f"{key}_two_scan_10", lambda b=baskets, p=pct: two_scan_mine(b, percent(p), ChunkPlan.random_extents(10, 50)))
         timed(f"{key}_level_wise", lambda b=baskets, p=pct: levelwise.mine(b, percent(p), "hashtree"))
-    # The published configurations: synthetic baskets, lowest supports; the level-wise baseline at 0.75 % only, where
-    # its candidates are few enough for a short run.
+    # The published configurations at 100,000 baskets; the level-wise baseline where it ends within seconds.
     rows = int(os.environ.get("BENCH_SYNTH_ROWS", "100000"))
     for t, i in ((10, 4), (20, 6)):
         began = time.time()
@@ -68,6 +67,9 @@ def main() -> None:
             got = timed(f"{name}_two_scan_by_split", lambda b=baskets, p=pct: two_scan_mine(b, percent(p)))
             facts[f"{name}_two_scan_by_split"]["compares"] = measures.first_scan_compares(got.local)
             timed(f"{name}_two_scan_10", lambda b=baskets, p=pct: two_scan_mine(b, percent(p), ChunkPlan.sequential(10)))
+            if t == 10:
+                base = timed(f"{name}_level_wise", lambda b=baskets, p=pct: levelwise.mine(b, percent(p), "hashtree"))
+                facts[f"{name}_level_wise"]["compares"] = base.word_compares
     headline = sum(v for k, v in times.items() if "two_scan" in k)
     print(json.dumps({"metric": "two_scan_seconds", "value": round(headline, 3), "unit": "sec", "queries": times, "sf": D.rstrip("/").rsplit("sf", 1)[-1], "facts": facts}))
     spark.stop()
