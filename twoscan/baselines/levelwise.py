@@ -95,9 +95,12 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
     ship(spark)
     share = resolve_share(baskets, min_support, min_count, None)
     ledger = ScanLedger()
-    singles = baskets.select(F.explode(F.array_distinct("items")).alias("item")).where("item IS NOT NULL").groupBy("item").agg(F.count("*").alias("cnt"))
-    first = stage(singles, "level")
-    total = baskets.count()  # from the same pass in spirit: the first scan counts baskets and items
+    # One pass counts items and baskets: each basket adds a null item of its own.
+    own = F.array_distinct(F.filter("items", lambda x: x.isNotNull()))
+    singles = baskets.select(F.explode(F.concat(F.coalesce(own, F.array().cast(baskets.schema["items"].dataType)), F.array(F.lit(None)))).alias("item"))
+    counted = stage(singles.groupBy("item").agg(F.count("*").alias("cnt")), "level")
+    first = counted.where("item IS NOT NULL")
+    total = int((counted.where("item IS NULL").first() or (None, 0))[1])
     ledger.read("level 1")
     need = max(1, least_count(share, total))
     found = sorted((r for r in first.where(F.col("cnt") >= need).collect()), key=lambda r: r[0])
