@@ -13,8 +13,8 @@ from twoscan.llm import langid, mixing, pieces, simhash, toxicity
 from twoscan.llm.queries import tokenizer_path
 from twoscan.session import stage
 
-#: A text of letters whose n-grams no language claims more than this is in none of the learned ones.
-LEAST_LANGUAGE = 0.28
+#: A text of letters whose n-grams no language claims much more than an even share is in none of the learned ones.
+OVER_EVEN, LEAST_LANGUAGE = 1.12, 0.28
 MOST_TOXIC = 0.7
 #: Names of helper columns that no table uses.
 A, B = "_pipeline_a", "_pipeline_b"
@@ -23,8 +23,9 @@ A, B = "_pipeline_a", "_pipeline_b"
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Language ID: texts without letters, and those that no learned language claims, go."""
     model = langid.train(docs)
+    least = min(LEAST_LANGUAGE, OVER_EVEN / max(1, len(model.languages)))
     found = langid.predict(docs, model, names=(A, B))
-    return found.where((F.col(A) != "und") & (F.col(B) >= LEAST_LANGUAGE)).select(*docs.columns)
+    return found.where((F.col(A) != "und") & (F.col(B) >= least)).select(*docs.columns)
 
 
 def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
