@@ -230,7 +230,11 @@ def pool_accuracy(spark: SparkSession, d: str) -> DataFrame:
     return measures.pool_accuracy(got.pool, got.itemsets)
 
 
-@query("pool_bound")
+@query(
+    "pool_bound",
+    f"""WITH RECURSIVE {_B75}, per AS (SELECT chunk, count(*) AS m FROM local GROUP BY chunk), p AS (SELECT count(DISTINCT itemset) AS pool FROM local)
+SELECT pool, (SELECT max(m) FROM per) * (SELECT count(*) FROM sizes) AS most, pool <= (SELECT max(m) FROM per) * (SELECT count(*) FROM sizes) AS holds FROM p""",
+)
 def pool_bound(spark: SparkSession, d: str) -> DataFrame:
     from twoscan.operators.checks import pool_bound as bound
 
@@ -374,7 +378,12 @@ def parallel_owner(spark: SparkSession, d: str) -> DataFrame:
     return parallel.mine_parallel(WORKLOADS["order_brands"].baskets(spark, d), _pct("0.5"), 4, 2).displayed()
 
 
-@query("exchange_volume")
+@query(
+    "exchange_volume",
+    f"""WITH RECURSIVE {sqltext.chunked_cte(WORKLOADS["order_brands"].sql, _pct("0.75"), ChunkPlan.round_robin(1), (1, 2, 4, 8))}, {sqltext.pool_cte(_pct("0.75"))},
+s AS (SELECT n, count(*) AS sets FROM local GROUP BY n), o AS (SELECT n, count(*) AS pool, count(*) FILTER (status = 'open') AS open FROM pool GROUP BY n)
+SELECT o.n::BIGINT AS nodes, pool, (sets * (o.n - 1))::BIGINT AS set_rows, (open * o.n * (o.n - 1))::BIGINT AS count_rows_all, (open * (o.n - 1))::BIGINT AS count_rows_owner FROM o JOIN s ON s.n = o.n""",
+)
 def exchange_volume(spark: SparkSession, d: str) -> DataFrame:
     baskets = WORKLOADS["order_brands"].baskets(spark, d)
     return reduce(DataFrame.unionByName, [parallel.exchange_volume(parallel.mine_parallel(baskets, _pct("0.75"), n), n) for n in (1, 2, 4, 8)])
