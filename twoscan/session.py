@@ -54,10 +54,15 @@ def stage(df: DataFrame, tag: str) -> DataFrame:
     df.write.parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._staged_at = path
+    track(spark, path)
+    return back
+
+
+def track(spark: SparkSession, path: str) -> None:
+    """Have a path of the shared folder removed when the application ends in order."""
     if not _staged:
         atexit.register(_sweep)
     _staged[path] = spark
-    return back
 
 
 def _delete(spark: SparkSession, path: str) -> None:
