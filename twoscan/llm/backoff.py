@@ -28,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import shared_folder, ship, slots, stage
+from twoscan.session import shared_folder, ship, slots, stage, track
 
 ORDER = 3
 FACTOR = 0.4
@@ -116,7 +116,9 @@ def _bucketed(blocks: DataFrame, buckets: int) -> DataFrame:
     """Blocks as a table in the shared folder, bucketed by block: later steps bring small rows to them without moving them."""
     spark = blocks.sparkSession
     name = f"twoscan_lm_{uuid.uuid4().hex}"
-    blocks.write.bucketBy(buckets, "block").option("path", f"{shared_folder(spark)}/{name}").saveAsTable(name)
+    path = f"{shared_folder(spark)}/{name}"
+    blocks.write.bucketBy(buckets, "block").option("path", path).saveAsTable(name)
+    track(spark, path)
     return spark.table(name)
 
 
