@@ -49,7 +49,7 @@ def main() -> None:
 
     warm = WORKLOADS["order_types"].baskets(spark, D)
     two_scan_mine(warm, percent("5"), ChunkPlan.sequential(2)).itemsets.count()
-    for key, pct in (("order_brands", "0.25"), ("cust_brands", "50"), ("docs_head", "5"), ("docs_full", "40"), ("order_parts", "0.25")):
+    for key, pct in (("order_brands", "0.25"), ("cust_brands", "50"), ("docs_full", "40"), ("order_parts", "0.25")):
         began = time.time()
         baskets = WORKLOADS[key].baskets(spark, D)
         times[f"{key}_prep"] = round(time.time() - began, 3)

@@ -13,6 +13,7 @@ from twoscan.operators import checks, measures, merge, parallel, phase1, postpro
 from twoscan.operators.chunking import ChunkPlan
 from twoscan.operators.miner import approximate_mine, two_scan_mine
 from twoscan.plans import planner
+from twoscan.queries import QUERIES
 from twoscan.workloads import WORKLOADS, tiny_baskets
 
 HALF = Fraction(1, 2)
@@ -195,3 +196,20 @@ def test_bounds_of_local_rows(spark, brands):
     t = merge.chunk_totals(local)
     assert t.chunks == 4 and t.baskets == brands.count()
     assert local.where("itemset IS NOT NULL").agg(F.min(F.col("local_count") - F.col("chunk_min"))).first()[0] >= 0
+
+
+def test_document_queries_read_whole_texts(spark, tmp_path):
+    letters = lambda n: f"{n:04d}".translate(str.maketrans("0123456789", "abcdefghij"))
+    texts = [(i, " ".join(letters(45 * i + j) for j in range(45)) + " late later" * (i % 5 > 0), "en") for i in range(100)]
+    spark.createDataFrame(texts, "doc_id bigint, text string, lang string").coalesce(1).write.parquet(str(tmp_path / "documents.parquet"))
+    seen = 0
+    for name in QUERIES:
+        if name.startswith(("frequent_docs", "levelwise_docs")):
+            assert {r["itemset"]: r["cnt"] for r in QUERIES[name](spark, str(tmp_path)).collect()} == {"late": 80, "later": 80, "late|later": 80}, name
+        elif name.startswith("rules_docs"):
+            assert {(r["antecedent"], r["consequent"]) for r in QUERIES[name](spark, str(tmp_path)).collect()} == {("late", "later"), ("later", "late")}
+        else:
+            continue
+        seen += 1
+    assert seen == 4
+    assert {(r["n"], r["pool"]) for r in QUERIES["skew_sweep"](spark, str(tmp_path)).collect()} >= {(5, 3), (10, 3)}

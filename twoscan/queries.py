@@ -54,7 +54,7 @@ FREQUENT = {
     "frequent_order_parts": ("order_parts", "0.25", ChunkPlan.by_split()),
     "frequent_cust_brands": ("cust_brands", "50", ChunkPlan.by_split()),
     "frequent_user_day": ("user_day", "2", ChunkPlan.round_robin(4)),
-    "frequent_docs_head": ("docs_head", "10", ChunkPlan.random_extents(4, 10)),
+    "frequent_docs_extents": ("docs_full", "40", ChunkPlan.random_extents(4, 10)),
     "frequent_docs_full": ("docs_full", "40", ChunkPlan.random_rows(2)),
     "frequent_emb_features": ("emb_features", "1", ChunkPlan.by_split()),
     "frequent_single_chunk": ("order_brands", "0.5", ChunkPlan.single()),
@@ -194,13 +194,14 @@ def chunk_sweep(spark: SparkSession, d: str) -> DataFrame:
 
 
 SKEW = (5, 10)
+SKEW_SHARE = "60"
 _SKEW_PLANS = {"sequential": ChunkPlan.sequential(1), "random": ChunkPlan.random_extents(1, 1)}
 
 
-def skew_rows(spark: SparkSession, d: str, counts: tuple[int, ...] = SKEW, pct: str = "10") -> DataFrame:
+def skew_rows(spark: SparkSession, d: str, counts: tuple[int, ...] = SKEW, pct: str = SKEW_SHARE) -> DataFrame:
     """Documents in order of language, dealt sequentially and by permuted extents."""
     lang = table(spark, d, "documents").select(F.col("doc_id").alias("tid"), "lang")
-    baskets = stage(WORKLOADS["docs_head"].baskets(spark, d, staged=False).join(lang, "tid"), "baskets-lang")
+    baskets = stage(WORKLOADS["docs_full"].baskets(spark, d, staged=False).join(lang, "tid"), "baskets-lang")
     placed = stage(ChunkPlan.sequential(1, ("lang", "tid")).assign(baskets), "placed").drop("chunk_id")
     total, rows = placed.count(), []
     for how, plan in _SKEW_PLANS.items():
@@ -211,7 +212,7 @@ def skew_rows(spark: SparkSession, d: str, counts: tuple[int, ...] = SKEW, pct:
 
 
 def _skew_sql(how: str) -> str:
-    cte = sqltext.chunked_cte(WORKLOADS["docs_head"].sql, _pct("10"), _SKEW_PLANS[how], SKEW, "lang, tids.tid", "JOIN documents ON doc_id = tids.tid")
+    cte = sqltext.chunked_cte(WORKLOADS["docs_full"].sql, _pct(SKEW_SHARE), _SKEW_PLANS[how], SKEW, "lang, tids.tid", "JOIN documents ON doc_id = tids.tid")
     return f"(WITH RECURSIVE {cte}{_SWEEP_SQL} SELECT '{how}' AS dealt, a.n::BIGINT AS n, total::BIGINT AS local_sum, pool::BIGINT AS pool FROM a JOIN b ON a.n = b.n)"
 
 
@@ -278,7 +279,7 @@ for _name, _key, _share, _subset in (
     ("levelwise_order_types", "order_types", "5", "hashtree"),
     ("levelwise_order_brands", "order_brands", "0.5", "hashtree"),
     ("levelwise_bitfield_order_brands", "order_brands", "0.5", "bitfield"),
-    ("levelwise_docs_head", "docs_head", "10", "bitfield"),
+    ("levelwise_docs_full", "docs_full", "40", "bitfield"),
 ):
     query(_name, _sql(_key, _share))(
         lambda spark, d, key=_key, share=_share, subset=_subset: levelwise.mine(WORKLOADS[key].baskets(spark, d), _pct(share), subset).displayed()
@@ -324,7 +325,7 @@ def _run_rows(spark: SparkSession, d: str, cases: dict[str, tuple[str, str]], ch
 
 
 _RUN = "workload string, support string, method string, scans bigint, reads bigint, compares bigint"
-_SCAN_CASES = {"order_types": ("order_types", "5"), "order_brands": ("order_brands", "0.5"), "order_parts": ("order_parts", "0.25"), "docs_head": ("docs_head", "20")}
+_SCAN_CASES = {"order_types": ("order_types", "5"), "order_brands": ("order_brands", "0.5"), "order_parts": ("order_parts", "0.25"), "docs_full": ("docs_full", "40")}
 
 
 @query("scan_counts")
@@ -408,7 +409,7 @@ for _name, _key, _share, _conf, _how in (
     ("rules_exhaustive", "order_types", "5", "50", rules.rules_exhaustive),
     ("rules_growing", "order_types", "5", "50", rules.rules_growing),
     ("rules_cust_brands", "cust_brands", "50", "80", rules.rules_exhaustive),
-    ("rules_docs_head", "docs_head", "10", "80", rules.rules_growing),
+    ("rules_docs_full", "docs_full", "40", "80", rules.rules_growing),
     ("rules_none", "order_brands", "0.5", "30", rules.rules_growing),
 ):
     query(_name, f"{_rules_sql(_key, _share, _conf)} SELECT antecedent, consequent, cnt, support, confidence FROM r")(
@@ -471,7 +472,7 @@ def top_itemsets(spark: SparkSession, d: str) -> DataFrame:
 def closure_check(spark: SparkSession, d: str) -> DataFrame:
     from twoscan.operators.checks import open_subsets
 
-    got = mined("docs_head", "10", ChunkPlan.by_split())(spark, d)
+    got = mined("docs_full", "40", ChunkPlan.by_split())(spark, d)
     return open_subsets(stage(got.itemsets, "frequent")).agg(F.count("*").alias("violations"))
 
 

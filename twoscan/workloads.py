@@ -56,21 +56,9 @@ def _user_day(spark: SparkSession, d: str) -> DataFrame:
 WORD = "([\\p{L}]+)"
 
 
-def _docs(head: int | None) -> Callable[[SparkSession, str], DataFrame]:
-    def pairs(spark: SparkSession, d: str) -> DataFrame:
-        words = F.regexp_extract_all(F.lower("text"), F.lit(WORD), F.lit(1))
-        if head is not None:
-            words = F.slice(words, 1, head)
-        return table(spark, d, "documents").select(F.col("doc_id").alias("tid"), F.explode(words).alias("item"))
-
-    return pairs
-
-
-def _docs_sql(head: int | None) -> str:
-    words = "regexp_extract_all(lower(text), '([\\p{L}]+)', 1)"
-    if head is not None:
-        words += f"[1:{head}]"
-    return f"SELECT doc_id AS tid, unnest({words}) AS item FROM documents"
+def _docs(spark: SparkSession, d: str) -> DataFrame:
+    words = F.regexp_extract_all(F.lower("text"), F.lit(WORD), F.lit(1))
+    return table(spark, d, "documents").select(F.col("doc_id").alias("tid"), F.explode(words).alias("item"))
 
 
 def _conv_words(spark: SparkSession, d: str) -> DataFrame:
@@ -103,8 +91,7 @@ WORKLOADS = {
             "SELECT o_custkey AS tid, p_brand AS item FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN part ON l_partkey = p_partkey",
         ),
         Workload("user_day", _user_day, "SELECT user_id * 1000 + dayofyear(ts) AS tid, event_type AS item FROM events"),
-        Workload("docs_head", _docs(40), _docs_sql(40)),
-        Workload("docs_full", _docs(None), _docs_sql(None)),
+        Workload("docs_full", _docs, "SELECT doc_id AS tid, unnest(regexp_extract_all(lower(text), '([\\p{L}]+)', 1)) AS item FROM documents"),
         Workload("conv_words", _conv_words, "SELECT conv_id AS tid, unnest(regexp_extract_all(lower(text), '([\\p{L}]+)', 1)) AS item FROM conversations"),
         Workload(
             "emb_features",
