@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twoscan.llm import langid, mixing, pieces, simhash, toxicity
+from twoscan.llm import langid, mixing, pieces, similar, toxicity
 from twoscan.llm.queries import tokenizer_path
 from twoscan.session import stage
 
@@ -36,11 +36,14 @@ def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """SimHash near-dedup: the document with the smallest id of each group stays, once."""
-    kept = stage(simhash.near_duplicates(docs).where("doc_id = component_id").groupBy("doc_id").count(), "kept-ids")
-    out = docs.join(kept.select("doc_id"), "doc_id", "left_semi")
-    if kept.where("count > 1").limit(1).count():
-        out = out.dropDuplicates(["doc_id"])
+    """SimHash near-dedup: of texts that share 0.8 or more of their 5-word shingles the one with the smallest id stays, once."""
+    named = docs.where("doc_id IS NOT NULL")
+    least = F.min(F.struct(F.col("least"), F.col("digest"))).alias("kept")
+    kept = similar.groups(named).groupBy("component").agg(least)
+    kept = stage(kept.select(F.col("kept.least").alias("doc_id"), F.col("kept.digest").alias(A)), "kept-rows")
+    out = stage(named.withColumn(A, similar.digest("text")).join(kept, ["doc_id", A], "left_semi"), "kept")
+    if out.groupBy("doc_id", A).count().where("count > 1").limit(1).count():
+        out = out.dropDuplicates(["doc_id", A])
     return out.select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
 
 

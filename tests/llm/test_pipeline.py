@@ -41,3 +41,15 @@ def test_empty_input(spark, tmp_path):
     for t in ("documents", "labels"):
         spark.read.parquet(f"{DATA}/sf0.001/{t}.parquet").limit(0).write.parquet(str(tmp_path / f"{t}.parquet"))
     assert c.run(spark, str(tmp_path)).count() == 0
+
+
+def test_near_duplicates_are_verified_by_similarity(spark):
+    words = lambda k, n: [f"w{(k * 7919 + i * 104729) % 9973}" for i in range(n)]
+    rows = []
+    for k in range(12):
+        w = words(k, 80)
+        # One word changed: 71 of 81 shingles are shared. Every tenth changed: fewer than half.
+        rows += [(3 * k, w), (3 * k + 1, w[:40] + ["changed"] + w[41:]), (3 * k + 2, [x if i % 10 else "far" for i, x in enumerate(w)])]
+    docs = spark.createDataFrame([(i, " ".join(w), "en", "s", 0) for i, w in rows], "doc_id bigint, text string, lang string, source string, n_chars int")
+    kept = {r["doc_id"] for r in c.near_duplicates(spark, docs, "").collect()}
+    assert kept == {i for i in range(36) if i % 3 != 1}

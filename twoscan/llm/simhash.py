@@ -26,19 +26,22 @@ FAN = 8
 MOST_BLOCKS = 1 << 16
 
 
-def fingerprint(text: bytes, width: int = 3) -> int:
-    """Majority bits over the XXH64 values of all word shingles of a whole text, repeats included."""
+def shingles(text: bytes, width: int = 3) -> list[int]:
+    """XXH64 values of all word shingles of a whole text, repeats included; a shorter text is one shingle."""
     words = text.lower().split()
-    if not words:
-        return 0
     if len(words) <= width:
-        hashes = [xxhash.xxh64_intdigest(b" ".join(words), SEED)]
-    else:
-        line = b" ".join(words)
-        ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
-        starts = np.concatenate(([0], ends[:-width] + 1)).tolist()
-        digest = xxhash.xxh64_intdigest
-        hashes = [digest(line[s:e], SEED) for s, e in zip(starts, ends[width - 1 :].tolist())]
+        return [xxhash.xxh64_intdigest(b" ".join(words), SEED)] if words else []
+    line = b" ".join(words)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-width] + 1)).tolist()
+    digest = xxhash.xxh64_intdigest
+    return [digest(line[s:e], SEED) for s, e in zip(starts, ends[width - 1 :].tolist())]
+
+
+def majority(hashes: list[int]) -> int:
+    """Majority bits over 64-bit values; 0 if there are none."""
+    if not hashes:
+        return 0
     counts = np.zeros(64, np.int64)
     for at in range(0, len(hashes), 1 << 16):
         part = np.array(hashes[at : at + (1 << 16)], dtype=">u8")
@@ -46,6 +49,11 @@ def fingerprint(text: bytes, width: int = 3) -> int:
     return int.from_bytes(np.packbits(2 * counts > len(hashes)).tobytes(), "big")
 
 
+def fingerprint(text: bytes, width: int = 3) -> int:
+    """Majority bits over the XXH64 values of all word shingles of a whole text, repeats included."""
+    return majority(shingles(text, width))
+
+
 def fingerprints(docs: DataFrame, text: str = "text", id: str = "doc_id", width: int = 3) -> DataFrame:
     """``(doc_id, fp)`` of whole texts; ``fp`` is the unsigned fingerprint in a signed BIGINT."""
     ship(docs.sparkSession)
