@@ -53,3 +53,13 @@ def test_near_duplicates_are_verified_by_similarity(spark):
     docs = spark.createDataFrame([(i, " ".join(w), "en", "s", 0) for i, w in rows], "doc_id bigint, text string, lang string, source string, n_chars int")
     kept = {r["doc_id"] for r in c.near_duplicates(spark, docs, "").collect()}
     assert kept == {i for i in range(36) if i % 3 != 1}
+
+
+def _rows(spark, rows):
+    return spark.createDataFrame([(i, t, "en", s, 0) for i, t, s in rows], "doc_id bigint, text string, lang string, source string, n_chars int")
+
+
+def test_repeated_ids_keep_each_text(spark):
+    a, b = (" ".join(f"{x}{i}" for i in range(40)) for x in "ab")
+    docs = _rows(spark, [(5, a, "s"), (5, b, "s"), (3, b, "s"), (9, a, "s"), (5, a, "s")])
+    assert sorted((r["doc_id"], r["text"]) for r in c.near_duplicates(spark, docs, "").collect()) == [(3, b), (5, a)]
