@@ -1,6 +1,6 @@
 """Corpus preparation: each stage's rows are written as Parquet and read again as the next one's documents.
 
-Rows with a null ``doc_id`` cannot be named by a stage that works on ids: near-dedup and mixing pass them on once.
+Near-dedup and mixing name rows by id and text, so that null and repeated ids are treated like any other.
 Columns beyond those that a stage needs are carried through, whatever their names.
 """
 
@@ -37,25 +37,27 @@ def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """SimHash near-dedup: of texts that share 0.8 or more of their 5-word shingles the one with the smallest id stays, once."""
-    named = docs.where("doc_id IS NOT NULL")
-    least = F.min(F.struct(F.col("least"), F.col("digest"))).alias("kept")
-    kept = similar.groups(named).groupBy("component").agg(least)
-    kept = stage(kept.select(F.col("kept.least").alias("doc_id"), F.col("kept.digest").alias(A)), "kept-rows")
-    out = stage(named.withColumn(A, similar.digest("text")).join(kept, ["doc_id", A], "left_semi"), "kept")
+    least = F.min(F.struct(F.col("least").isNull().alias("unnamed"), "least", "digest")).alias("kept")
+    kept = similar.groups(docs).groupBy("component").agg(least)
+    kept = stage(kept.select(F.col("kept.least").alias(B), F.col("kept.digest").alias(A)), "kept-rows")
+    keyed = docs.withColumn(A, similar.digest("text"))
+    out = stage(keyed.join(kept, keyed["doc_id"].eqNullSafe(kept[B]) & (keyed[A] == kept[A]), "left_semi"), "kept")
     if out.groupBy("doc_id", A).count().where("count > 1").limit(1).count():
         out = out.dropDuplicates(["doc_id", A])
-    return out.select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
+    return out.select(*docs.columns)
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Mixing: a document stands as often as its source's epochs say, once more if the drawn rest takes half of it."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    named = docs.where("doc_id IS NOT NULL")
-    mixed = mixing.mix(named, mixing.quality_weights(labels))
+    # Ids may be null or stand on several texts, so rows are named by id and text; near-dedup left each such pair once.
+    keyed = docs.withColumn(A, F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), similar.digest("text")))
+    weights = mixing.quality_weights(labels).groupBy("doc_id").agg(F.max("weight").alias("weight"))
+    mixed = mixing.mix(keyed, keyed.select("doc_id", A).join(weights, "doc_id").select(A, "weight"), id=A)
     more = ((F.col("taken") - F.col("epochs") * F.col("size")) * 2 >= F.col("size")) & (F.col("taken") > 0)
-    times = mixed.select("doc_id", (F.col("epochs") + more.cast("int")).cast("int").alias(A)).where(F.col(A) > 0)
-    out = named.join(times, "doc_id").withColumn(B, F.explode(F.sequence(F.lit(1), A)))
-    return out.select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
+    times = mixed.select(F.col("doc_id").alias(A), (F.col("epochs") + more.cast("int")).cast("int").alias(B)).where(F.col(B) > 0)
+    out = keyed.join(times, A).withColumn(B, F.explode(F.sequence(F.lit(1), B)))
+    return out.select(*docs.columns)
 
 
 def sentencepiece_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -63,3 +63,14 @@ def test_repeated_ids_keep_each_text(spark):
     a, b = (" ".join(f"{x}{i}" for i in range(40)) for x in "ab")
     docs = _rows(spark, [(5, a, "s"), (5, b, "s"), (3, b, "s"), (9, a, "s"), (5, a, "s")])
     assert sorted((r["doc_id"], r["text"]) for r in c.near_duplicates(spark, docs, "").collect()) == [(3, b), (5, a)]
+
+
+def test_null_ids_are_deduplicated_and_mixed(spark, tmp_path):
+    texts = [" ".join(f"{x}{i}" for i in range(40)) for x in "abcdefgh"]
+    docs = _rows(spark, [(None, t, "s") for t in texts[:4] * 2] + [(None, texts[4], "s"), (7, texts[4], "s")])
+    out = c.near_duplicates(spark, docs, "").collect()
+    assert sorted(r["text"] for r in out) == texts[:5] and [r["doc_id"] for r in out if r["text"] == texts[4]] == [7]
+    spark.createDataFrame([], "doc_id bigint, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    mixed = c.source_mix(spark, _rows(spark, [(None, t, "p") for t in texts[:4]] + [(i, t, "q") for i, t in enumerate(texts[4:])]), str(tmp_path)).collect()
+    # Weights 5 and 2 over 320 words: 228 and 91 words of 160 each, so no source passes once and whole.
+    assert sum(r["source"] == "p" for r in mixed) > 4 > sum(r["source"] == "q" for r in mixed)
