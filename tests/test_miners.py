@@ -13,7 +13,7 @@ from twoscan.operators import checks, measures, merge, parallel, phase1, postpro
 from twoscan.operators.chunking import ChunkPlan
 from twoscan.operators.miner import approximate_mine, two_scan_mine
 from twoscan.plans import planner
-from twoscan.queries import QUERIES
+from twoscan.queries import QUERIES, SKEW
 from twoscan.workloads import WORKLOADS, tiny_baskets
 
 HALF = Fraction(1, 2)
@@ -212,4 +212,8 @@ def test_document_queries_read_whole_texts(spark, tmp_path):
             continue
         seen += 1
     assert seen == 4
-    assert {(r["n"], r["pool"]) for r in QUERIES["skew_sweep"](spark, str(tmp_path)).collect()} >= {(5, 3), (10, 3)}
+    assert {(r["n"], r["pool"]) for r in QUERIES["skew_sweep"](spark, str(tmp_path)).where("n <= 10").collect()} >= {(5, 3), (10, 3)}
+
+
+def test_skew_sweep_has_all_chunk_counts():
+    assert SKEW == (5, 10, 15, 20, 25, 30)

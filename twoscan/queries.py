@@ -193,7 +193,7 @@ def chunk_sweep(spark: SparkSession, d: str) -> DataFrame:
     return reduce(DataFrame.unionByName, rows)
 
 
-SKEW = (5, 10)
+SKEW = (5, 10, 15, 20, 25, 30)
 SKEW_SHARE = "60"
 _SKEW_PLANS = {"sequential": ChunkPlan.sequential(1), "random": ChunkPlan.random_extents(1, 1)}
 
