@@ -94,3 +94,13 @@ def test_contract(spark):
     queries, sql = e.queries(), e.oracle_sql()
     assert set(sql) <= set(queries) and len(queries) > 60
     assert e.entry(spark).count() == 55
+
+
+def test_rule_splits_of_long_itemsets():
+    from itertools import islice
+
+    from twoscan.functions import sqlsurface
+
+    cls = getattr(sqlsurface.RuleSplits, "func", sqlsurface.RuleSplits)
+    first = list(islice(cls().eval([str(i) for i in range(20)]), 70_000))
+    assert len(first) == 70_000 and first[0] == (["0"], [str(i) for i in range(1, 20)])

@@ -28,10 +28,10 @@ def itemset_subsets(sets: pa.Array) -> pa.Array:
 
 @udtf(returnType=T.StructType([T.StructField("antecedent", ITEMS), T.StructField("consequent", ITEMS)]))
 class RuleSplits:
-    """``SELECT * FROM rule_splits(array('a', 'b', 'c'))``: every way to cut an itemset into two sides of a rule."""
+    """``SELECT * FROM rule_splits(array('a', 'b', 'c'))``: every way to cut an itemset into two sides of a rule, lazily."""
 
     def eval(self, itemset: list) -> Iterator[tuple]:
-        if itemset and len(itemset) <= MOST_ITEMS:
+        if itemset:
             for m in range(1, (1 << len(itemset)) - 1):
                 yield [x for i, x in enumerate(itemset) if m >> i & 1], [x for i, x in enumerate(itemset) if not m >> i & 1]
 
