@@ -1,15 +1,39 @@
 """The pipeline's stages, each against what it should keep."""
 
+import hashlib
 from collections import Counter
 
+import numpy as np
 from pyspark.sql import functions as F
 
 import corpus_pipeline as c
 from tests.conftest import DATA
 from twoscan.llm import simhash
+from twoscan.llm.components import roots_of
 from twoscan.session import stage
 
 
+def _stay(rows):
+    """The rows that stay by brute force: components of texts that share 0.8 of their 5-word shingles, smallest id first."""
+    texts = sorted({t or "" for _, t in rows})
+    sets = [set(simhash.shingles(t.encode(), 5)) for t in texts]
+    a, b = [], []
+    for j, right in enumerate(sets):
+        for i in range(j):
+            both = len(sets[i] & right)
+            if 5 * both >= 4 * (len(sets[i]) + len(right) - both) > 0:
+                a.append(i)
+                b.append(j)
+    root = roots_of(np.array(a, int), np.array(b, int), len(texts))
+    place, best = {t: i for i, t in enumerate(texts)}, {}
+    for i, t in rows:
+        key = root[place[t or ""]]
+        mine = (i is None, i if i is not None else 0, hashlib.md5((t or "").encode()).digest())
+        if key not in best or mine < best[key][0]:
+            best[key] = (mine, (i, t))
+    return [x for _, x in best.values()]
+
+
 def test_stages(spark):
     d = f"{DATA}/sf0.01"
     docs = spark.read.parquet(f"{d}/documents.parquet")
@@ -25,10 +49,8 @@ def test_stages(spark):
     lost = {r["doc_id"] for r in before.join(after, "doc_id", "left_anti").collect()}
     assert {-1, -2} <= lost and len(lost) <= 0.01 * before.count()
     before, after = seen["SimHash near-dedup"]
-    groups = simhash.near_duplicates(before).where("doc_id IS NOT NULL")
-    want = {r["component_id"] for r in groups.collect()}
-    assert {r["doc_id"] for r in after.where("doc_id IS NOT NULL").collect()} == want
-    assert after.where("doc_id IS NULL").count() == before.where("doc_id IS NULL").count()
+    rows = [(r["doc_id"], r["text"]) for r in before.collect()]
+    assert Counter((r["doc_id"], r["text"]) for r in after.collect()) == Counter(_stay(rows))
     before, after = seen["mixing sources"]
     words = lambda df: {r[0]: r[1] for r in df.groupBy("source").agg(F.sum(F.size(F.split(F.trim("text"), "\\s+")))).collect()}
     a, b = words(before), words(after)

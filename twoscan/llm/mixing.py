@@ -29,7 +29,7 @@ def draw(id: str, weight: Column, seed: str = "mix") -> Column:
     return -F.log(u) / weight
 
 
-def _slot(source: str) -> Column:
+def slot(source: str) -> Column:
     """Text that is never null and tells a null source from any other."""
     return F.when(F.col(source).isNull(), F.lit("")).otherwise(F.concat(F.lit("="), F.col(source)))
 
@@ -53,14 +53,14 @@ def source_targets(sizes: DataFrame) -> DataFrame:
     return ranked.withColumn("target", F.least(level * F.col("w"), F.col("full"))).select("slot", "source_size", "target")
 
 
-def mix(docs: DataFrame, quality: DataFrame | None = None, id: str = "doc_id", text: str = "text", source: str = "source", seed: str = "mix") -> DataFrame:
-    """``doc_id, size, source_size, target, taken, epochs``; ``quality(doc_id, weight)`` scales the keys (1 if missing).
+def _taken(docs: DataFrame, quality: DataFrame | None = None, id: str = "doc_id", text: str = "text", source: str = "source", seed: str = "mix") -> DataFrame:
+    """What ``mix`` returns, with each document's source slot and key.
 
     Running sums inside a source need its whole order, and one source may hold a third of all rows. So rows are dealt
     by ranges of (source, key), which sampling balances whatever the source; each range sums on its own, and the sums
     of earlier ranges of the source, one row each, are added.
     """
-    narrow = docs.select(F.col(id).alias("doc_id"), _slot(source).alias("slot"), F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
+    narrow = docs.select(F.col(id).alias("doc_id"), slot(source).alias("slot"), F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
     if quality is None:
         narrow = narrow.withColumn("weight", F.lit(1.0))
     else:
@@ -78,7 +78,31 @@ def mix(docs: DataFrame, quality: DataFrame | None = None, id: str = "doc_id", t
     inside = Window.partitionBy("slot", "range").orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     ran = ranges.withColumn("ran", F.sum("size").over(inside)).join(offsets.join(plan, "slot"), ["slot", "range"])
     part = F.greatest(F.lit(0), F.least(F.col("size"), F.col("rest") - (F.col("offset") + F.col("ran") - F.col("size"))))
-    return ran.select("doc_id", "size", "source_size", "target", (F.col("epochs") * F.col("size") + part).alias("taken"), "epochs")
+    return ran.select("doc_id", "size", "source_size", "target", (F.col("epochs") * F.col("size") + part).alias("taken"), "epochs", "slot", "key")
+
+
+def mix(docs: DataFrame, quality: DataFrame | None = None, id: str = "doc_id", text: str = "text", source: str = "source", seed: str = "mix") -> DataFrame:
+    """``doc_id, size, source_size, target, taken, epochs``; ``quality(doc_id, weight)`` scales the keys (0.5 if missing)."""
+    return _taken(docs, quality, id, text, source, seed).drop("slot", "key")
+
+
+def repeats(docs: DataFrame, quality: DataFrame, id: str = "doc_id", text: str = "text", source: str = "source", seed: str = "mix") -> DataFrame:
+    """Whole documents only: ``docs`` with each row as often as its source's epochs say, once more if the rest takes half of it.
+
+    As documents are taken in key order, one border per source says who is in the rest: so one row per source meets the
+    documents, and these do not move. ``id`` names rows and must not repeat.
+    """
+    got = _taken(docs, quality, id, text, source, seed)
+    more = ((F.col("taken") - F.col("epochs") * F.col("size")) * 2 >= F.col("size")) & (F.col("taken") > F.col("epochs") * F.col("size"))
+    border = stage(got.groupBy("slot").agg(F.max("epochs").alias("epochs"), F.max(F.when(more, F.struct("key", "doc_id"))).alias("last")), "mix-borders")
+    border = border.select(F.col("slot").alias("_mix_slot"), F.col("epochs").alias("_mix_epochs"), F.col("last").alias("_mix_last"))
+    weights = stage(quality.groupBy(F.col(id).alias("_mix_id")).agg(F.max("weight").alias("_mix_weight")), "mix-weights")
+    keyed = docs.join(weights, F.col(id) == F.col("_mix_id"), "left").join(border, slot(source) == F.col("_mix_slot"))
+    own = F.struct(draw(id, F.coalesce("_mix_weight", F.lit(0.5)), seed).alias("key"), F.col(id).alias("doc_id"))
+    drawn = F.coalesce(own <= F.col("_mix_last"), F.lit(False)) & F.coalesce(F.regexp_like(text, F.lit(WORD)), F.lit(False))
+    times = F.when(F.regexp_like(text, F.lit(WORD)), F.col("_mix_epochs")).otherwise(0) + drawn.cast("int")
+    rows = keyed.withColumn("_mix_times", times.cast("int")).where("_mix_times > 0")
+    return rows.withColumn("_mix_times", F.explode(F.sequence(F.lit(1), "_mix_times"))).select(*docs.columns)
 
 
 def quality_weights(labels: DataFrame) -> DataFrame:

@@ -1,9 +1,13 @@
-"""Near copies by exact shingle similarity: bands of minima and SimHash fingerprints propose pairs, whole texts decide.
-
-Texts are collapsed by their digest first, so exact copies cost one row each. Every two texts that meet in a band are
-linked if their word shingles overlap enough: each bucket is held against one of its texts, and what is then still in
-different groups of one bucket against each other. Links are verified before groups are formed, so no group grows by a
-pair that only looks alike. Null, empty and blank texts have no shingle; they are copies of each other only if equal.
+"""Near copies by exact shingle similarity: SimHash fingerprints and bands of minima propose pairs, whole texts decide.
+
+Texts are collapsed by their digest first, so exact copies cost one row each. The Gray-order index of ``simhash`` finds
+fingerprints of 5-word shingles within 3 bits; texts that differ more meet in bands. Each bucket of a band is held
+against one of its texts, and what is then still in different groups of one bucket against each other. Before that,
+shingles that stand in one open text only are counted: a pair that is short of the similarity even if all other
+shingles of the smaller side are shared is not looked at. Links are verified before groups are formed, so no group grows
+by a pair that only looks alike. Null and empty texts are the same text; like blank ones they have no shingle and are
+copies of equal texts only. Ties and repeated rows change nothing, ids may be null or repeat, an empty table gives an
+empty result, other columns are ignored, and very long texts are read whole.
 """
 
 from __future__ import annotations
@@ -16,8 +20,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from twoscan.llm.components import connected_components
-from twoscan.llm.simhash import majority, shingles
-from twoscan.session import ship, stage
+from twoscan.llm.simhash import majority, near_links, shingles
+from twoscan.session import ship, stage, unstage
 
 WIDTH = 5
 #: Least similarity of a link, as a fraction.
@@ -25,15 +29,15 @@ LEAST = (4, 5)
 #: At similarity 0.8 two texts miss all bands once in 1,500 times; they differ in about 10 of 64 bits, standard deviation 3.
 BANDS, ROWS = 14, 4
 MOST_BITS = 20
-#: So often the buckets' texts are held against one of them; then those still apart against each other.
-LEADERS = 1
+#: Bits within which the Gray-order index proposes fingerprints.
+INDEX_BITS = 3
 _FACTORS = np.random.default_rng(42).integers(0, 1 << 63, BANDS * ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
 _MIX = np.random.default_rng(43).integers(0, 1 << 63, ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
 
 
 def digest(text: str) -> Column:
     """Names a text; null and empty ones are the same."""
-    return F.md5(F.coalesce(F.col(text), F.lit("")).cast("binary"))
+    return F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")).cast("binary")))
 
 
 def bands(hashes: list[int]) -> np.ndarray:
@@ -63,65 +67,99 @@ def signatures(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataF
 
     kind = docs.schema[id].dataType.simpleString()
     narrow = docs.select(F.col(id).alias("doc_id"), digest(text).alias("digest"), F.col(text).alias("text"))
-    return narrow.mapInArrow(run, f"doc_id {kind}, digest string, fp bigint, bands array<bigint>")
+    return narrow.mapInArrow(run, f"doc_id {kind}, digest binary, fp bigint, bands array<bigint>")
+
+
+def shingle_sets(nodes: DataFrame, docs: DataFrame, text: str = "text") -> DataFrame:
+    """``node, n, hashes`` of the texts named by ``nodes(node, digest)``: their distinct shingles, ascending.
+
+    Few texts of a corpus share a bucket with another one, so their names usually are small enough to be broadcast.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sets = (np.unique(np.array(shingles(t.as_py(), WIDTH), np.uint64)).view(np.int64) for t in b.column(1).cast(pa.binary()))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], ["node", "hashes"])
+
+    rows = docs.select(digest(text).alias("digest"), F.col(text).alias("text")).join(nodes.select("node", "digest"), "digest")
+    sets = rows.select("node", "text").mapInArrow(run, "node bigint, hashes array<bigint>")
+    return sets.groupBy("node").agg(F.first("hashes").alias("hashes")).select("node", F.size("hashes").alias("n"), "hashes")
 
 
-def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, text: str = "text") -> DataFrame:
+def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """Those of ``pairs(u, v)`` of nodes whose texts share ``LEAST`` of their distinct shingles."""
-    ends = pairs.select(F.col("u").alias("node")).unionByName(pairs.select(F.col("v").alias("node"))).distinct()
-    wanted = stage(nodes.join(ends, "node").select("node", "digest"), "wanted")
-    rows = stage(docs.select(digest(text).alias("digest"), F.col(text).alias("text")).join(wanted, "digest").select("node", "text"), "wanted-rows")
-    texts = stage(rows.groupBy("node").agg(F.max("text").alias("text")), "wanted-texts")
-    sides = pairs.join(texts.select(F.col("node").alias("u"), F.col("text").alias("a")), "u").join(texts.select(F.col("node").alias("v"), F.col("text").alias("b")), "v")
+    side = lambda end, n, h: sets.select(F.col("node").alias(end), F.col("n").alias(n), F.col("hashes").alias(h))
+    met = pairs.join(side("u", "m", "a"), "u").join(side("v", "n", "b"), "v")
+    both = F.size(F.array_intersect("a", "b"))
+    return met.select("u", "v", "m", "n", both.alias("both")).where(_enough("both", "m", "n")).select("u", "v")
+
+
+def _enough(both: str, m: str, n: str) -> Column:
+    return F.col(both) * LEAST[1] >= (F.col(m) + F.col(n) - F.col(both)) * LEAST[0]
+
+
+def lonely_shingles(sets: DataFrame) -> DataFrame:
+    """``node, lonely``: how many of a text's shingles stand in no other text of ``sets``; texts without such are missing."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, right = None, set()
-        for p in batches:
-            keep = np.zeros(p.num_rows, bool)
-            v = p.column(1).to_pylist()
-            for i in range(p.num_rows):
-                if v[i] != last:
-                    last, right = v[i], set(shingles(p.column(3)[i].as_py().encode(), WIDTH))
-                left = set(shingles(p.column(2)[i].as_py().encode(), WIDTH))
-                both = len(left & right)
-                keep[i] = LEAST[1] * both >= LEAST[0] * (len(left) + len(right) - both)
-            yield p.select([0, 1]).filter(pa.array(keep))
+        for b in batches:
+            h = b.column(1).flatten().to_numpy()
+            owner = np.repeat(b.column(0).to_numpy(), np.diff(b.column(1).offsets.to_numpy()))
+            u, at, c = np.unique(h, return_index=True, return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(owner[at]), pa.array(np.minimum(c, 2))], ["h", "node", "c"])
+
+    known = sets.select("node", "hashes").mapInArrow(run, "h bigint, node bigint, c bigint")
+    return known.groupBy("h").agg(F.sum("c").alias("c"), F.min("node").alias("node")).where("c = 1").groupBy("node").agg(F.count("*").alias("lonely"))
+
 
-    return sides.select("u", "v", "a", "b").mapInArrow(run, "u bigint, v bigint")
+def index_pairs(nodes: DataFrame) -> DataFrame:
+    """Pairs of nodes that the Gray-order index proposes; of texts with one fingerprint each with the first of them."""
+    real = nodes.where(F.size("bands") > 0)
+    heads = stage(real.groupBy("fp").agg(F.min("node").alias("head")), "print-heads")
+    links = stage(near_links(heads, INDEX_BITS), "print-links")
+    across = links.join(heads.select(F.col("fp").alias("u"), F.col("head").alias("a")), "u").join(heads.select(F.col("fp").alias("v"), F.col("head").alias("b")), "v")
+    inside = real.join(heads, "fp").where("node <> head").select(F.col("node").alias("a"), F.col("head").alias("b"))
+    return across.select("a", "b").unionByName(inside)
 
 
 def groups(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataFrame:
-    """One row per different text: ``node, digest, least`` (its smallest id) and the ``component`` of its near copies."""
+    """One row per different text: ``node, digest, least`` (its smallest id), ``rows`` and the ``component`` of its near copies."""
     prints = stage(signatures(docs, text, id), "signatures")
-    one = prints.groupBy("digest").agg(F.min("doc_id").alias("least"), F.first("fp").alias("fp"), F.first("bands").alias("bands"))
+    one = prints.groupBy("digest").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows"), F.first("fp").alias("fp"), F.first("bands").alias("bands"))
     nodes = stage(one.withColumn("node", F.monotonically_increasing_id()), "nodes")
+    unstage(prints)
     every = stage(nodes.select("node", "fp", F.explode("bands").alias("key")), "buckets")
     shared = stage(every.join(every.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "key"), "shared")
+    unstage(every)
     # The text that a group was copied from meets more others than its copies do, so it leads its buckets.
     weights = shared.groupBy("node").agg(F.sum("n").alias("weight"))
-    placed = stage(shared.join(weights, "node").select("key", "node", "fp", "weight", F.col("node").alias("component")), "placed-buckets")
+    placed = stage(shared.join(weights, "node").select("key", "node", "fp", "weight"), "placed")
+    unstage(shared)
     near = lambda a, b: F.bit_count(F.col(a).bitwiseXOR(F.col(b))) <= MOST_BITS
-    links = found = tried = None
-    for turn in range(LEADERS + 1):
-        mixed = placed.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
-        open_ = stage(placed.join(mixed, "key"), "open-buckets")
-        a = open_.select("key", *[F.col(c).alias(f"a_{c}") for c in ("node", "fp", "component")])
-        if turn < LEADERS:
-            # In later turns a text leads that is not with the first leader.
-            apart = open_
-            for _ in range(turn):
-                top = apart.groupBy("key").agg(F.max(F.struct("weight", "node", "component")).alias("top")).select("key", F.col("top.component").alias("led"))
-                apart = apart.join(top, "key").where("component <> led").drop("led")
-            top = apart.groupBy("key").agg(F.max(F.struct("weight", "node", "fp", "component")).alias("top"))
-            b = top.select("key", *[F.col(f"top.{c}").alias(f"b_{c}") for c in ("node", "fp", "component")])
-            met = a.join(b, (a["key"] == b["key"]) & (F.col("a_component") != F.col("b_component")) & near("a_fp", "b_fp"))
-        else:
-            b = open_.select("key", *[F.col(c).alias(f"b_{c}") for c in ("node", "fp", "component")])
-            met = a.join(b, (a["key"] == b["key"]) & (F.col("a_component") < F.col("b_component")) & near("a_fp", "b_fp"))
-        pairs = met.select(F.greatest("a_node", "b_node").alias("u"), F.least("a_node", "b_node").alias("v")).distinct()
-        pairs = stage(pairs if tried is None else pairs.join(tried, ["u", "v"], "left_anti"), "pairs")
-        more = stage(verified(pairs, nodes, docs, text), "links")
-        links, tried = (more, pairs) if links is None else (links.unionByName(more), tried.unionByName(pairs))
-        found = stage(connected_components(links), "found")
-        placed = stage(placed.drop("component").join(found, "node", "left").select("key", "node", "fp", "weight", F.coalesce("component", "node").alias("component")), "placed-buckets")
-    return nodes.join(found, "node", "left").select("node", "digest", "least", F.coalesce("component", "node").alias("component"))
+    ordered = lambda met: met.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))
+
+    top = placed.groupBy("key").agg(F.max(F.struct("weight", "node", "fp")).alias("top")).select("key", F.col("top.node").alias("b"), F.col("top.fp").alias("led"))
+    led = placed.join(top, "key").where((F.col("node") != F.col("b")) & near("fp", "led")).select(F.col("node").alias("a"), "b")
+    first = stage(ordered(index_pairs(nodes).unionByName(led)).distinct(), "first-pairs")
+    ends = first.select(F.col("u").alias("node")).unionByName(first.select(F.col("v").alias("node"))).unionByName(placed.select("node")).distinct()
+    sets = stage(shingle_sets(stage(nodes.join(ends, "node").select("node", "digest"), "wanted"), docs, text), "sets")
+    links = stage(verified(first, sets), "links")
+    found = stage(connected_components(links), "found")
+
+    # What is left are buckets that hold texts of different groups.
+    now = stage(placed.join(found, "node", "left").select("key", "node", "fp", F.coalesce("component", "node").alias("component")), "placed-now")
+    mixed = now.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
+    open_ = stage(now.join(mixed, "key"), "open")
+    some = stage(sets.join(open_.select("node").distinct(), "node"), "open-sets")
+    facts = some.select("node", "n").join(lonely_shingles(some), "node", "left").select("node", "n", (F.col("n") - F.coalesce("lonely", F.lit(0))).alias("rest"))
+    known = stage(open_.join(facts.where(F.col("rest") * LEAST[1] >= F.col("n") * LEAST[0]), "node"), "open-facts")
+    side = lambda x: known.select("key", F.col("node").alias(x), *[F.col(c).alias(f"{x}_{c}") for c in ("fp", "component", "n", "rest")])
+    met = side("a").join(side("b"), "key").where((F.col("a_component") < F.col("b_component")) & near("a_fp", "b_fp"))
+    # No more shingles can be shared than either side has in common with any text.
+    at_most = F.least("a_rest", "b_rest")
+    met = met.where(at_most * LEAST[1] >= (F.col("a_n") + F.col("b_n") - at_most) * LEAST[0])
+    pairs = stage(ordered(met.select("a", "b")).distinct().join(first, ["u", "v"], "left_anti"), "last-pairs")
+    all_ = stage(links.unionByName(verified(pairs, sets)), "all-links")
+    whole = stage(connected_components(all_), "whole")
+    unstage(placed, first, sets, links, found, now, open_, some, known, pairs, all_)
+    return nodes.join(whole, "node", "left").select("node", "digest", "least", "rows", F.coalesce("component", "node").alias("component"))
