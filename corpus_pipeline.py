@@ -17,7 +17,7 @@ from twoscan.session import stage
 OVER_EVEN, LEAST_LANGUAGE = 1.12, 0.28
 MOST_TOXIC = 0.7
 #: Names of helper columns that no table uses.
-A, B = "_pipeline_a", "_pipeline_b"
+A, B, C = "_pipeline_a", "_pipeline_b", "_pipeline_c"
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -36,28 +36,33 @@ def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """SimHash near-dedup: of texts that share 0.8 or more of their 5-word shingles the one with the smallest id stays, once."""
-    least = F.min(F.struct(F.col("least").isNull().alias("unnamed"), "least", "digest")).alias("kept")
-    kept = similar.groups(docs).groupBy("component").agg(least)
-    kept = stage(kept.select(F.col("kept.least").alias(B), F.col("kept.digest").alias(A)), "kept-rows")
+    """SimHash near-dedup: of texts that share 0.8 or more of their 5-word shingles the one with the smallest id stays, once.
+
+    Most texts are alone, so only the others' digests meet the documents. A text whose ids are all null goes after
+    named ones; among equal ids the digest decides. Of rows that agree in id and text any one stays.
+    """
+    found = stage(similar.groups(docs), "groups")
+    first = F.min(F.struct(F.col("least").isNull().alias("unnamed"), "least", "digest")).alias("first")
+    one = found.groupBy("component").agg(first).select("component", F.col("first.digest").alias("stays"))
+    judged = found.join(one, "component").withColumn("stays", F.col("digest") == F.col("stays")).where("NOT stays OR rows > 1")
+    judged = stage(judged.select(F.col("digest").alias(A), F.col("stays").alias(B), F.col("least").alias(C)), "judged")
     keyed = docs.withColumn(A, similar.digest("text"))
-    out = stage(keyed.join(kept, keyed["doc_id"].eqNullSafe(kept[B]) & (keyed[A] == kept[A]), "left_semi"), "kept")
-    if out.groupBy("doc_id", A).count().where("count > 1").limit(1).count():
-        out = out.dropDuplicates(["doc_id", A])
-    return out.select(*docs.columns)
+    alone = keyed.join(judged, A, "left_anti")
+    again = keyed.join(judged.where(B), A).where(F.col("doc_id").eqNullSafe(F.col(C))).dropDuplicates([A])
+    return alone.select(*docs.columns).unionByName(again.select(*docs.columns))
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Mixing: a document stands as often as its source's epochs say, once more if the drawn rest takes half of it."""
+    """Mixing: a document stands as often as its source's epochs say, once more if the drawn rest takes half of it.
+
+    Texts without words take nothing of a budget and go; ties in key fall to the row's name.
+    """
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     # Ids may be null or stand on several texts, so rows are named by id and text; near-dedup left each such pair once.
-    keyed = docs.withColumn(A, F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), similar.digest("text")))
+    keyed = docs.withColumn(A, F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.hex(similar.digest("text"))))
     weights = mixing.quality_weights(labels).groupBy("doc_id").agg(F.max("weight").alias("weight"))
-    mixed = mixing.mix(keyed, keyed.select("doc_id", A).join(weights, "doc_id").select(A, "weight"), id=A)
-    more = ((F.col("taken") - F.col("epochs") * F.col("size")) * 2 >= F.col("size")) & (F.col("taken") > 0)
-    times = mixed.select(F.col("doc_id").alias(A), (F.col("epochs") + more.cast("int")).cast("int").alias(B)).where(F.col(B) > 0)
-    out = keyed.join(times, A).withColumn(B, F.explode(F.sequence(F.lit(1), B)))
-    return out.select(*docs.columns)
+    named = stage(keyed.select("doc_id", A).join(weights, "doc_id").select(A, "weight"), "named-weights")
+    return mixing.repeats(keyed, named, id=A).select(*docs.columns)
 
 
 def sentencepiece_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
