@@ -140,3 +140,47 @@ def test_merge_bounds(db, n, share):
             if set(s) < set(t):
                 assert high[t] <= high[s]
     assert len(pool) <= len(chunks) * max((len(x) for x in local), default=0) or not pool
+
+
+@settings(max_examples=60, deadline=None)
+@given(databases, st.integers(1, 3))
+def test_merges_advance_as_a_plain_merge_does(db, least):
+    """Steps of all merges at length 2 against two pointers that stop when one list ends."""
+    rows, codes, names, n = occurrences(pa.array([list(map(str, t)) for t in db], pa.list_(pa.string())))
+    got = local_kernel.mine(rows, codes, len(names), n, least, kind="array", count_pairs=False, max_len=2)
+    lists = [rows[codes == c].tolist() for c in range(len(names)) if (codes == c).sum() >= least]
+    want = 0
+    for a, b in combinations(lists, 2):
+        i = j = 0
+        while i < len(a) and j < len(b):
+            want += 1
+            i, j = i + (a[i] <= b[j]), j + (b[j] <= a[i])
+    assert sum(p.compares for p in got.profile if p.k == 2) == want
+
+
+@settings(max_examples=60, deadline=None)
+@given(databases, st.lists(st.lists(st.integers(0, 7), min_size=1, max_size=4, unique=True), min_size=1, max_size=12))
+def test_pool_counts_by_arrays_and_bits(db, sets):
+    sets = [list(map(str, s)) for s in {tuple(sorted(s)) for s in sets}]
+    tree = PoolTree([sorted(s) for s in sets])
+    code = {x: i for i, x in enumerate(tree.names)}
+    pairs = sorted({(i, code[str(x)]) for i, t in enumerate(db) for x in t if str(x) in code})
+    rows, codes = (np.array([p[k] for p in pairs], np.int64) for k in (0, 1))
+    for flat in (False, True):
+        for kind in (tids.BitLists, tids.ArrayLists):
+            counts, _ = tree.count(kind.build(rows, codes, len(code), len(db)), flat)
+            for i, c in enumerate(counts):
+                assert c == sum(set(tree.itemset(i)) <= set(map(str, t)) for t in db)
+
+
+def test_chunk_of_many_rare_items_needs_little_memory():
+    """20,000 baskets and 200,000 items, of which nearly none is frequent: memory follows the occurrences."""
+    import tracemalloc
+
+    r = np.random.default_rng(1)
+    both = np.unique(np.concatenate((np.repeat(np.arange(20_000), 10) * 200_000 + r.integers(10, 200_000, 200_000), np.arange(20_000) * 200_000 + r.integers(0, 3, 20_000))))
+    tracemalloc.start()
+    got = local_kernel.mine(both // 200_000, both % 200_000, 200_000, 20_000, 2000)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert [len(v.sets) for v in got.levels] == [3] and peak < 150 << 20

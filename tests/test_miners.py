@@ -9,11 +9,13 @@ from tests.conftest import DATA
 from twoscan.baselines import levelwise, others
 from twoscan.functions.basketize import clean_baskets, filter_baskets, to_baskets, validate_pairs
 from twoscan.functions.exact import percent
-from twoscan.operators import checks, measures, merge, parallel, phase1, postprocess, rules
+from twoscan.experiments import runs
+from twoscan.operators import checks, measures, merge, parallel, phase1, postprocess, recount, rules
 from twoscan.operators.chunking import ChunkPlan
-from twoscan.operators.miner import approximate_mine, two_scan_mine
+from twoscan.operators.miner import approximate_mine, first_scan_plan, two_scan_mine
 from twoscan.plans import planner
 from twoscan.queries import QUERIES, SKEW
+from twoscan.sources import files
 from twoscan.workloads import WORKLOADS, tiny_baskets
 
 HALF = Fraction(1, 2)
@@ -162,7 +164,8 @@ def test_pool_grows_with_chunks_and_random_order_tames_skew(spark):
     rows = pool_by_chunks(WORKLOADS["order_brands"].baskets(spark, f"{DATA}/sf0.01"), "0.75", (2, 10, 30))
     assert [r["pool"] for r in rows] == [325, 469, 2331] and [r["largest"] for r in rows] == [325, 355, 626]
     by = {(r["dealt"], r["n"]): r["pool"] for r in skew_rows(spark, f"{DATA}/sf0.01", (5, 10)).collect()}
-    assert by["sequential", 5] == 915 and by["random", 5] < by["sequential", 5] / 2 and by["random", 10] < by["sequential", 10] / 2
+    # Whole texts at 60 %; the SQL of skew_sweep gives the same.
+    assert by["sequential", 5] == 2959 and by["random", 5] < by["sequential", 5] / 2 and by["random", 10] < by["sequential", 10] / 2
 
 
 def test_comparisons_fall_below_level_wise_and_scans_too(spark):
@@ -170,9 +173,11 @@ def test_comparisons_fall_below_level_wise_and_scans_too(spark):
 
     baskets = synth(spark, SHAPES["T10.I4"], 2000)
     base = levelwise.mine(baskets, percent("1"), "hashtree")
-    ours = two_scan_mine(baskets, percent("1"), ChunkPlan.single())
+    ours = two_scan_mine(baskets, percent("1"), ChunkPlan.single(), count_steps=True)
     assert answer(ours) == answer(base)
-    assert measures.first_scan_compares(ours.local) < base.word_compares and ours.scans < base.scans
+    assert ours.scans < base.scans
+    late = sum(p.compares for p in base.levels if p.k >= 3)
+    assert 0 < measures.first_scan_compares(ours.local, 3) < late < base.subset_tests < base.word_compares
     kept = {r["k"]: r["kept"] for r in measures.level_profile(ours.local).collect() if r["kept"]}
     assert kept == {p.k: p.kept for p in base.levels if p.kept}
 
@@ -181,7 +186,8 @@ def test_planner():
     assert planner.choose_tids(1000, 10, 1000) == "bits" and planner.choose_tids(1000, 1000, 10**6) == "array"
     plan = planner.memory_plan(2 << 30, 20, 1000, 10**9)
     assert plan.chunk_rows == (1 << 30) // 80 and plan.chunks == -(-(10**9) // plan.chunk_rows)
-    assert planner.choose_recount(10) == "kernel" and planner.choose_recount(10**7) == "join_count"
+    assert planner.recount_rounds(10) == 1 and planner.recount_rounds(10**7) == 5
+    assert planner.task_budget(1 << 20) == ((1 << 19) // 4, 1 << 18)
 
 
 def test_exchange_sends_sets_and_counts_only(spark, brands):
@@ -217,3 +223,94 @@ def test_document_queries_read_whole_texts(spark, tmp_path):
 
 def test_skew_sweep_has_all_chunk_counts():
     assert SKEW == (5, 10, 15, 20, 25, 30)
+
+
+def test_batched_baseline_equals_the_tree(spark, brands, truth):
+    assert answer(levelwise.mine(brands, percent("0.75"), "batched")) == truth
+    names = WORKLOADS["docs_full"].baskets(spark, f"{DATA}/sf0.001")
+    for pct in ("60", "45"):
+        assert answer(levelwise.mine(names, percent(pct), "batched")) == answer(two_scan_mine(names, percent(pct), ChunkPlan.single()))
+
+
+def test_repeated_identifiers_are_baskets_of_their_own(spark):
+    # Three baskets share one identifier; {a, b} is in two of them.
+    df = spark.createDataFrame([(0, ["a", "b"]), (0, ["a", "b"]), (0, ["a"])], "tid bigint, items array<string>").coalesce(1)
+    pool = spark.createDataFrame([(["a"], 1), (["a", "b"], 2)], "itemset array<string>, k int")
+    want = {("a",): 3, ("a", "b"): 2}
+    for how in ("kernel", "kernel_flat", "kernel_arrays", "join_count"):
+        assert {tuple(r["itemset"]): r["cnt"] for r in recount.count_candidates(df, pool, how).collect()} == want, how
+    rounds = recount.count_candidates(df, pool, most_pool=1)
+    assert {tuple(r["itemset"]): r["cnt"] for r in rounds.collect()} == want
+    assert recount.rounds_for(pool, 1) == 2
+
+
+def test_splits_are_cut_by_the_memory_they_may_take(brands, truth):
+    whole = two_scan_mine(brands.coalesce(1), percent("0.75"))
+    cut = two_scan_mine(brands.coalesce(1), percent("0.75"), task_memory=16_000)  # 2,000 occurrences a chunk
+    assert answer(whole) == answer(cut) == truth
+    sizes = [r["chunk_size"] for r in cut.local.where("itemset IS NULL").collect()]
+    assert whole.local.where("itemset IS NULL").count() == 1 and len(sizes) > 2 and sum(sizes) == cut.n_baskets
+    assert len({r["chunk_id"] for r in cut.local.where("itemset IS NULL").collect()}) == len(sizes)
+    plan = planner.fitting(ChunkPlan.sequential(1), brands, 16_000)
+    assert plan.n >= len(sizes) - 1 and answer(two_scan_mine(brands, percent("0.75"), plan)) == truth
+
+
+def test_chunks_of_files_have_no_shuffle(spark, brands, truth, tmp_path):
+    path = str(tmp_path / "extents")
+    files.write_extents(brands.coalesce(2), path, 100)
+    baskets, chunks = spark.read.parquet(path), files.extent_chunks(spark, path, 4, seed=5)
+    assert sum(c.count() for c in chunks) == brands.count() and len(chunks) == 4
+    plan = first_scan_plan(baskets, percent("0.75"), ChunkPlan.by_split(), extents=chunks)
+    assert "Exchange" not in plan._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("simple"))
+    got = two_scan_mine(baskets, percent("0.75"), extents=chunks)
+    assert answer(got) == truth and got.local.where("itemset IS NULL").count() == 4
+    few = files.extent_chunks(spark, path, 1000)
+    assert 4 < len(few) < 1000
+    assert files.extent_rows(spark, path).agg(F.max("rows")).first()[0] <= 100
+
+
+def test_hashed_fields_are_an_approximate_form(brands, truth):
+    got = two_scan_mine(brands, percent("0.75"), ChunkPlan.sequential(2), tids="hashbits", width=1 << 16)
+    assert got.approximate and answer(got) == truth  # wide fields: no two positions of a chunk meet
+    narrow = two_scan_mine(brands, percent("0.75"), ChunkPlan.sequential(2), tids="hashbits", width=600)
+    assert narrow.approximate and set(answer(narrow).items()) <= set(truth.items())  # sets may be missing, counts are exact
+    estimates = approximate_mine(brands, percent("0.75"), ChunkPlan.sequential(2), tids="hashbits", width=1 << 16)
+    assert estimates.approximate and estimates.itemsets.where("exact").count() == 0
+    assert not two_scan_mine(brands, percent("0.75")).approximate
+
+
+def test_explosive_baskets_fail_loudly(spark):
+    words = WORKLOADS["conv_words"].baskets(spark, f"{DATA}/sf0.01")
+    with pytest.raises(Exception, match="more than 5000 locally frequent itemsets"):
+        two_scan_mine(words, percent("30"), ChunkPlan.single(), max_local_sets=5000)
+
+
+def test_scans_read_each_basket_so_often(spark, brands):
+    for plan, want in ((ChunkPlan.by_split(), 2), (ChunkPlan.sequential(1), 1)):
+        placed = brands if plan.mode == "by_split" else plan.assign(brands)
+        before = measures.input_read(spark)[1]
+        got = two_scan_mine(placed.repartition(3) if plan.mode == "by_split" else placed, percent("0.75"), plan)
+        n = got.itemsets.count()
+        assert n and got.scans <= want
+        assert measures.input_read(spark)[1] - before >= got.scans * got.n_baskets
+
+
+def test_experiments_keep_the_published_shape(spark):
+    sweep = runs.support_sweep(runs.synth(spark, runs.SHAPES["T10.I4"], 2000), ("2", "1"), 4)
+    assert [r["sets"] for r in sweep] == sorted(r["sets"] for r in sweep) and all(r["one_scans"] == 1 and r["many_scans"] <= 2 for r in sweep)
+    reads = runs.reads(runs.synth(spark, runs.SHAPES["T20.I6"], 1000), "T20.I6", ("2", "90"), 4)
+    assert reads[0]["gain"] > 0 and reads[1]["scans"] == reads[1]["level_scans"] == 1  # nothing frequent: both read once
+    scale = runs.scale_up(spark, runs.SHAPES["T5.I2"], (500, 1000), "2", 500)
+    assert set(scale["two_scan"]) == {500, 1000} and scale["two_scan"][500] == 1
+    rows = runs.length_up(spark, 5000, (5, 10), (100, 50), 2)
+    assert len(rows) == 4 and all(r["scans"] <= 2 for r in rows)
+    pools = runs.pool_by_chunks(runs.synth(spark, runs.SHAPES["T10.I4"], 2000), "1", (1, 4))
+    assert pools[0]["pool"] < pools[1]["pool"] and pools[0]["pool_2"] < pools[0]["pool"]
+
+
+def test_comparisons_are_counted_as_they_happen(spark):
+    from twoscan.queries import compare_rows
+
+    rows = compare_rows(runs.synth(spark, runs.SHAPES["T10.I4"], 1500), "T10.I4", ("1.5", "1"), 3)
+    by = {(r[1], r[2]): r[3:] for r in rows}
+    assert by["1", "two_scan_3"][1] < by["1", "level_wise"][1] and by["1", "two_scan_3"][0] > by["1.5", "two_scan_3"][0]

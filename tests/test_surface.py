@@ -2,6 +2,7 @@
 
 from fractions import Fraction
 
+import pytest
 from pyspark.sql import functions as F
 
 from tests.conftest import DATA
@@ -65,17 +66,75 @@ def _run(df, name, tmp_path):
     q.awaitTermination()
 
 
+def _batch(events, start):
+    return events.groupBy("user_id", start.alias("started")).agg(F.array_sort(F.collect_set("event_type")).alias("items"))
+
+
+def _rows(df):
+    return {(r["user_id"], str(r["started"]), tuple(r["items"])) for r in df.collect()}
+
+
 def test_stream_baskets_equal_batch_baskets(spark, tmp_path):
+    """All windows that the watermark, a day behind the newest event, has closed, and no other."""
     events, stream = _stream(spark, tmp_path)
     _run(tumbling(stream), "days", tmp_path)
-    end = events.agg(F.max("ts")).first()[0]
-    closed = F.col("day") < F.lit(str(end.date()))
-    got = {(r["user_id"], str(r["started"].date()), tuple(r["items"])) for r in spark.table("days").collect()}
-    batch = events.groupBy("user_id", F.date_format("ts", "yyyy-MM-dd").alias("day")).agg(F.array_sort(F.collect_set("event_type")).alias("items"))
-    want = {(r["user_id"], r["day"], tuple(r["items"])) for r in batch.where(closed).collect()}
-    assert got and got <= {(u, d, i) for u, d, i in want} and len(want - got) <= len({x for x in want if x[1] >= str(end.date())[:8]})
+    newest = events.agg(F.max(F.col("ts").cast("timestamp"))).first()[0]
+    batch = _batch(events, F.date_trunc("day", "ts").cast("timestamp"))
+    closed = F.col("started") + F.expr("INTERVAL 1 DAY") <= F.lit(newest) - F.expr("INTERVAL 1 DAY")
+    assert _rows(spark.table("days")) == _rows(batch.where(closed)) and spark.table("days").count() > 100
+
+
+def test_session_baskets_equal_batch_baskets(spark, tmp_path):
+    events, stream = _stream(spark, tmp_path)
     _run(sessions(stream), "runs", tmp_path)
-    assert spark.table("runs").where("size(items) = 0").count() == 0
+    newest = events.agg(F.max(F.col("ts").cast("timestamp"))).first()[0]
+    timed = events.withColumn("at", F.col("ts").cast("timestamp"))
+    batch = timed.groupBy("user_id", F.session_window("at", "6 hours").alias("w")).agg(F.array_sort(F.collect_set("event_type")).alias("items"), F.count("*").alias("events"))
+    batch = batch.where(F.col("w.end") <= F.lit(newest) - F.expr("INTERVAL 1 DAY")).select("user_id", F.col("w.start").alias("started"), "items", "events")
+    got = {(*x, n) for x, n in ((tuple(map(str, (r["user_id"], r["started"], r["items"]))), r["events"]) for r in spark.table("runs").collect())}
+    want = {(*x, n) for x, n in ((tuple(map(str, (r["user_id"], r["started"], r["items"]))), r["events"]) for r in batch.collect())}
+    assert got == want and got
+
+
+def _clicks(spark, rows):
+    return spark.createDataFrame([(i, t, 1, e, 0.0, None) for i, (t, e) in enumerate(rows)], "event_id bigint, ts string, user_id bigint, event_type string, value double, props string").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+
+
+def test_late_rows_are_left_out_and_windows_slide(spark, tmp_path):
+    """The second file brings a row older than the watermark; it changes no basket."""
+    first = _clicks(spark, [("2024-01-01 01:00:00", "a"), ("2024-01-01 13:00:00", "b"), ("2024-01-05 00:30:00", "z")])
+    for i, part in enumerate((first, _clicks(spark, [("2024-01-01 02:00:00", "late"), ("2024-01-09 00:00:00", "y")]), _clicks(spark, [("2024-01-20 00:00:00", "x")]))):
+        part.coalesce(1).write.mode("append").parquet(str(tmp_path / "clicks"))
+        stream = spark.readStream.schema(first.schema).parquet(str(tmp_path / "clicks"))
+        for name, df in (("tumbled", tumbling(stream)), ("slid", tumbling(stream, slide="12 hours"))):
+            q = df.writeStream.format("parquet").option("path", str(tmp_path / name)).option("checkpointLocation", str(tmp_path / f"{name}-state")).outputMode("append").trigger(availableNow=True).start()
+            q.awaitTermination()
+    days = {(str(r["started"]), tuple(r["items"])) for r in spark.read.parquet(str(tmp_path / "tumbled")).collect()}
+    assert days == {("2024-01-01 00:00:00", ("a", "b")), ("2024-01-05 00:00:00", ("z",)), ("2024-01-09 00:00:00", ("y",))}
+    slid = {(str(r["started"]), tuple(r["items"])) for r in spark.read.parquet(str(tmp_path / "slid")).collect()}
+    assert ("2024-01-01 12:00:00", ("b",)) in slid and ("2024-01-01 00:00:00", ("a", "b")) in slid and ("2023-12-31 12:00:00", ("a",)) in slid
+    assert not any("late" in items for _, items in slid)
+
+
+def test_baskets_of_batches_have_names_of_their_own(spark, tmp_path):
+    store = ChunkStore(spark, str(tmp_path / "store"), Fraction(1, 2))
+    for i in range(3):
+        store.add(tiny_baskets(spark), i)
+    assert store.baskets().select("tid").distinct().count() == 12
+
+
+def test_long_itemsets_are_no_silent_null(spark):
+    sqlsurface.register(spark)
+    with pytest.raises(Exception, match="too many subsets"):
+        spark.sql("SELECT itemset_subsets(transform(sequence(1, 17), x -> string(x))) s").collect()
+
+
+def test_identifier_lists_as_aggregates(spark):
+    df = spark.createDataFrame([(0, "a"), (3, "a"), (40_000, "a"), (2, "b")], "pos bigint, item string")
+    got = {r["item"]: r["t"] for r in df.groupBy("item").agg(sqlsurface.tidlist("pos").alias("t")).collect()}
+    assert got == {"a": [0, 3, 40_000], "b": [2]}
+    bits = df.groupBy("item", sqlsurface.bitmap_bucket("pos").alias("n")).agg(F.bitmap_count(sqlsurface.bitmap("pos")).alias("c")).collect()
+    assert sorted((r["item"], r["c"]) for r in bits) == [("a", 1), ("a", 2), ("b", 1)]
 
 
 def test_micro_batches_are_chunks(spark, tmp_path):

@@ -10,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from twoscan.functions.exact import Ratio, least_count
 from twoscan.operators.local_kernel import Level, Profile, extend_by_one, prune_by_subsets
@@ -87,9 +88,59 @@ def _test_all(rows: np.ndarray, codes: np.ndarray, n: int, n_items: int, sets: n
     return out
 
 
+def _test_batched(rows: np.ndarray, codes: np.ndarray, n: int, n_items: int, sets: np.ndarray) -> tuple[np.ndarray, int]:
+    """Candidates are hashed by their first two items; pairs inside a basket find them, its bit field tests the rest.
+
+    All baskets of a batch at once; ``rows`` and, within a row, ``codes`` are ascending. Returns counts and tests.
+    """
+    fields = np.zeros((n, -(-n_items // 64)), np.uint64)
+    np.bitwise_or.at(fields, (rows, codes // 64), np.uint64(1) << (codes % 64).astype(np.uint64))
+    wide = sets.astype(np.int64)
+    keys, begins, sizes = np.unique(wide[:, 0] * n_items + wide[:, 1], return_index=True, return_counts=True)
+    counts, tested, lag = np.zeros(len(sets), np.int64), 0, 1
+    while lag < len(rows):
+        same = np.flatnonzero(rows[lag:] == rows[:-lag])
+        if not len(same):
+            break
+        wanted = codes[same] * n_items + codes[same + lag]
+        at = np.searchsorted(keys, wanted)
+        hit = at < len(keys)
+        hit[hit] = keys[at[hit]] == wanted[hit]
+        basket, at = rows[same[hit]], at[hit]
+        lag += 1
+        upto = np.cumsum(sizes[at])
+        s = 0
+        while s < len(at):
+            e = max(s + 1, int(np.searchsorted(upto, (upto[s - 1] if s else 0) + (1 << 21), side="right")))
+            size = sizes[at[s:e]]
+            who = np.repeat(basket[s:e], size)
+            cand = np.repeat(begins[at[s:e]] - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
+            s = e
+            tested += len(cand)
+            for j in range(2, sets.shape[1]):
+                item = wide[cand, j]
+                ok = (fields[who, item // 64] >> (item % 64).astype(np.uint64)) & np.uint64(1) == 1
+                who, cand = who[ok], cand[ok]
+            counts += np.bincount(cand, minlength=len(sets))
+    return counts, tested
+
+
+def _answer(levels: list[Level], names: list, kind: pa.DataType) -> pa.Table:
+    items = pa.array(names, kind)
+    parts = [pa.ListArray.from_arrays(pa.array(np.arange(0, v.sets.size + 1, v.sets.shape[1], dtype=np.int32)), items.take(pa.array(v.sets.ravel()))) for v in levels]
+    counts = np.concatenate([v.counts for v in levels] or [np.empty(0, np.int64)]).astype(np.int64)
+    lengths = np.concatenate([np.full(len(v.sets), v.sets.shape[1], np.int32) for v in levels] or [np.empty(0, np.int32)])
+    return pa.table({"itemset": pa.chunked_array(parts or [pa.array([], pa.list_(kind))]), "k": lengths, "cnt": counts})
+
+
 def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "hashtree", *, min_count: int | None = None, max_len: int | None = None) -> LevelWiseResult:
-    """``baskets(tid, items)``; ``subset``: ``hashtree`` or ``bitfield``. One Spark job and one driver round trip per length."""
-    if subset not in ("hashtree", "bitfield"):
+    """``baskets(tid, items)``; one Spark job and one driver round trip per length.
+
+    ``subset``: ``hashtree``, the published way, a basket at a time; ``bitfield``, every candidate against every basket;
+    ``batched``, all baskets of a batch at once behind a hash of the first two items, the fastest. The driver holds the
+    frequent items and one length's candidates, as the method has it; both are checked.
+    """
+    if subset not in ("hashtree", "bitfield", "batched"):
         raise ValueError(subset)
     spark = baskets.sparkSession
     ship(spark)
@@ -103,7 +154,10 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
     total = int((counted.where("item IS NULL").first() or (None, 0))[1])
     ledger.read("level 1")
     need = max(1, least_count(share, total))
-    found = sorted((r for r in first.where(F.col("cnt") >= need).collect()), key=lambda r: r[0])
+    often = first.where(F.col("cnt") >= need)
+    if often.count() > MOST_CANDIDATES:
+        raise RuntimeError(f"more than {MOST_CANDIDATES} frequent items")
+    found = sorted((r for r in often.collect()), key=lambda r: r[0])
     names = [r[0] for r in found]
     n_items = max(1, len(names))
     levels, profile, tests = [], [Profile(1, first.count(), 0, len(names), 0)], 0
@@ -111,7 +165,7 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
         own = np.arange(len(names))
         levels.append(Level(own[:, None].astype(np.int32), np.array([r[1] for r in found], np.int64), own))
     words = -(-n_items // 32)
-    sent_names = spark.sparkContext.broadcast(names)
+    sent_names = spark.sparkContext.broadcast(names)  # at most MOST_CANDIDATES
     while levels and (max_len is None or len(levels) < max_len):
         a, b = extend_by_one(levels[-1])
         if not len(a):
@@ -130,15 +184,20 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
         def scan(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             cand, names = sent.value, sent_names.value
             tree = HashTree(cand) if subset == "hashtree" else None
+            place = {x: i for i, x in enumerate(names)}
             counts, tested = np.zeros(len(cand), np.int64), 0
             for batch in batches:
                 if not batch.num_rows:
                     continue
                 rows, codes, own, n = occurrences(batch.column(0))
-                place = {x: i for i, x in enumerate(names)}
                 new = np.fromiter((place.get(x, -1) for x in own.to_pylist()), np.int64, len(own))
                 codes = new[codes]
                 rows, codes = rows[codes >= 0], codes[codes >= 0]
+                if subset == "batched":
+                    c, t = _test_batched(rows, codes, n, len(names), cand)
+                    counts += c
+                    tested += t
+                    continue
                 if tree is None:
                     counts += _test_all(rows, codes, n, len(names), cand)
                     tested += n * len(cand)
@@ -163,13 +222,13 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
                 counts[i] = c
         tests += level_tests
         keep = counts >= need
-        profile.append(Profile(k, grown, pruned, int(keep.sum()), level_tests * words))
+        profile.append(Profile(k, grown, pruned, int(keep.sum()), level_tests))
         if not keep.any():
             break
         levels.append(Level(cand[keep], counts[keep], a[keep] * n_items + cand[keep, -1]))
-    rows = [([names[c] for c in s], len(s), int(c)) for v in levels for s, c in zip(v.sets.tolist(), v.counts)]
-    item = baskets.schema["items"].dataType.elementType.simpleString()
-    final = spark.createDataFrame(rows, f"itemset array<{item}>, k int, cnt bigint").withColumn("support", F.col("cnt") / F.lit(max(1, total)))
+    item = baskets.schema["items"].dataType.elementType
+    final = spark.createDataFrame(_answer(levels, names, to_arrow_type(item))).withColumn("support", F.col("cnt") / F.lit(max(1, total)))
+    # The profile's comparisons are subset tests; each looks at a bit field of 32-bit words.
     out = LevelWiseResult(final, total, need, ledger, levels=profile, truncated=max_len is not None)
     out.subset_tests, out.word_compares = tests, tests * words
     return out

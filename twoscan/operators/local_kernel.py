@@ -12,6 +12,8 @@ from twoscan.functions import tids
 #: Bytes of identifier lists that one level may hold; beyond it the lists of a group are rebuilt from single items.
 LEVEL_BYTES = 256 << 20
 PAIRS = 1 << 15
+#: Bytes of lists that meet at once.
+STEP_BYTES = 32 << 20
 
 
 class TooManySets(RuntimeError):
@@ -22,7 +24,8 @@ class TooManySets(RuntimeError):
 class Level:
     """Frequent itemsets of one length as rows of item codes in lexicographic order.
 
-    ``keys``: position of the prefix in the level before, times the number of items, plus the last item; ascending.
+    ``keys``: position of the prefix in the level before, times the number of frequent items, plus the last one's rank
+    among them; ascending.
     """
 
     sets: np.ndarray
@@ -132,37 +135,41 @@ def prune_by_subsets(levels: list[Level], n_items: int, rows: np.ndarray) -> np.
 def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int, kind: str = "auto", max_len: int | None = None, most_sets: int | None = None, prune: bool = True, width: int = 4096, level_bytes: int = LEVEL_BYTES, count_pairs: bool | None = None) -> ChunkAnswer:
     """``(rows[i], codes[i])``: distinct occurrences of items in the ``n`` baskets of the chunk, in order.
 
-    ``count_pairs``: whether length 2 is counted inside baskets before lists meet; by cost if None.
+    ``count_pairs``: whether length 2 is counted inside baskets before lists meet; by cost if None. Only merges of array
+    lists are comparisons that the profile counts: ANDs of bit fields and counting inside baskets advance over no list.
     """
     out = ChunkAnswer()
     if not n or not len(rows):
         return out
-    singles = tids.build(kind, rows, codes, n_items, n, width)
-    counts = singles.counts()
+    # Lists are made of frequent items only: their number is bounded by the support, that of all items is not.
+    if kind == "hashbits":
+        counts = _hashed_counts(rows, codes, n_items, width)
+    else:
+        counts = np.bincount(codes, minlength=n_items)
     kept = np.flatnonzero(counts >= least)
     out.profile.append(Profile(1, n_items, 0, len(kept), len(rows)))
     if not len(kept):
         return out
-    out.levels.append(Level(kept[:, None].astype(np.int32), counts[kept], kept.astype(np.int64)))
-    lists = singles.take(kept)
-    k, total = 2, len(kept)
+    rank = np.full(n_items, -1, np.int64)
+    rank[kept] = np.arange(len(kept))
+    alive = rank[codes] >= 0
+    rows, codes, n_items = rows[alive], rank[codes[alive]], len(kept)
+    own = np.arange(n_items)
+    out.levels.append(Level(own[:, None].astype(np.int32), counts[kept].astype(np.int64), own))
+    singles = lists = tids.build(kind, rows, codes, n_items, n, width)
+    k, total = 2, n_items
     while max_len is None or k <= max_len:
         before = out.levels[-1]
         grown = int(_partners(before).sum()) if len(before.sets) > 1 else 0
         if not grown:
             break
         known = None
-        if k == 2 and kind != "hashbits" and count_pairs is not False:
-            alive = np.zeros(n_items, bool)
-            alive[kept] = True
-            alive = alive[codes]
-            if count_pairs or _cheaper_inside(rows[alive], grown, n):
-                first, second, known = counted_pairs(rows[alive], codes[alive], n_items, least)
-                blocks = iter([(np.searchsorted(kept, first), np.searchsorted(kept, second))] if len(first) else [])
-        if known is None:
+        if k == 2 and kind != "hashbits" and count_pairs is not False and (count_pairs or _cheaper_inside(rows, grown, n)):
+            first, second, known = counted_pairs(rows, codes, n_items, least)
+            blocks = iter([(first, second)] if len(first) else [])
+        else:
             blocks = pair_blocks(before)
-        keep_a, keep_b, keep_counts, parts, pruned, held = [], [], [], [], 0, 0
-        compares = 0 if known is None else int(before.counts.sum()) * (len(before.sets) - 1)  # what meeting all lists would walk
+        keep_a, keep_b, keep_counts, parts, pruned, held, compares = [], [], [], [], 0, 0, 0
         for pa, pb in blocks:
             if prune and k > 2:
                 good = prune_by_subsets(out.levels, n_items, np.hstack((before.sets[pa], before.sets[pb, -1:])))
@@ -170,18 +177,21 @@ def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int,
                 pa, pb = pa[good], pb[good]
             if not len(pa):
                 continue
-            if known is None:
-                compares += int(before.counts[pa].sum() + before.counts[pb].sum())
-            step = max(1, (32 << 20) // (8 * singles.words.shape[1])) if isinstance(singles, tids.BitLists) else len(pa)
-            for s in range(0, len(pa), step):
-                qa, qb = pa[s : s + step], pb[s : s + step]
+            cost = np.cumsum((singles if lists is None else lists).cost(*((before.sets[pa, 0], pb) if lists is None else (pa, pb))))
+            s = 0
+            while s < len(pa):
+                e = max(s + 1, int(np.searchsorted(cost, (cost[s - 1] if s else 0) + STEP_BYTES, side="right")))
+                qa, qb = pa[s:e], pb[s:e]
+                s = e
                 if lists is None:
-                    base = singles.take(before.sets[qa, 0])
+                    base, same = singles.take(before.sets[qa, 0]), np.arange(len(qa))
                     for j in range(1, k - 1):
-                        base = base.meet_with(singles, np.arange(len(qa)), before.sets[qa, j])
-                    met = base.meet_with(singles, np.arange(len(qa)), before.sets[qb, -1])
+                        base = base.meet_with(singles, same, before.sets[qa, j])
+                    met = base.meet_with(singles, same, before.sets[qb, -1])
+                    compares += met.steps
                 else:
                     met = lists.meet(qa, qb)
+                    compares += met.steps - lists.steps
                 c = met.counts()
                 ok = np.flatnonzero(c >= least)
                 keep_a.append(qa[ok])
@@ -192,7 +202,7 @@ def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int,
                     raise TooManySets(f"more than {most_sets} locally frequent itemsets; raise the support, the limit, or set max_len")
                 if parts is not None and len(ok):
                     parts.append(met.take(ok))
-                    held += int(c[ok].sum()) * 4 if isinstance(met, tids.ArrayLists) else met.words[ok].nbytes
+                    held += parts[-1].nbytes
                     if held > level_bytes:
                         parts = None
         pa, pb = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (keep_a, keep_b))
@@ -203,9 +213,16 @@ def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int,
         out.levels.append(Level(np.hstack((before.sets[pa], last)), np.concatenate(keep_counts), pa * n_items + last[:, 0]))
         lists = type(singles).joined(parts) if parts else None
         k += 1
+    for level in out.levels:
+        level.sets = kept.astype(np.int32)[level.sets]
     return out
 
 
+def _hashed_counts(rows: np.ndarray, codes: np.ndarray, n_items: int, width: int) -> np.ndarray:
+    """Set positions of each item's hashed field."""
+    return np.bincount(np.unique(codes.astype(np.int64) * width + rows % width) // width, minlength=n_items)
+
+
 def _cheaper_inside(rows: np.ndarray, grown: int, n: int) -> bool:
     """Sorting the pairs that occur, at some 64 word operations each, against one AND per word of all pairs of items."""
     lengths = np.bincount(rows) if len(rows) else np.zeros(1, np.int64)

@@ -5,7 +5,7 @@ from __future__ import annotations
 import math
 from fractions import Fraction
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 PAGE = 4096
@@ -92,26 +92,28 @@ def level_profile(local: DataFrame) -> DataFrame:
     return rows.groupBy(F.col("p")[0].alias("k")).agg(at(1).alias("grown"), at(2).alias("pruned"), at(3).alias("kept"), at(4).alias("compares"))
 
 
-def first_scan_compares(local: DataFrame) -> int:
-    """List elements advanced by intersections of the first scan (reading a chunk into lists is no comparison)."""
-    r = level_profile(local).where("k > 1").agg(F.coalesce(F.sum("compares"), F.lit(0))).first()
+def first_scan_compares(local: DataFrame, least_k: int = 2) -> int:
+    """List elements that merges of the first scan advance over, from a length on; of a run with ``count_steps``."""
+    r = level_profile(local).where(F.col("k") >= least_k).agg(F.coalesce(F.sum("compares"), F.lit(0))).first()
     return int(r[0])
 
 
-def second_scan_compares(pool: DataFrame, baskets: DataFrame) -> int:
-    """List elements of the second scan: each open set joins the lists of all its items, shared prefixes once.
+def second_scan_compares(counted: DataFrame | None) -> int:
+    """List elements that merges of the second scan advance over; 0 if there was none."""
+    return 0 if counted is None else int(counted.agg(F.coalesce(F.sum("steps"), F.lit(0))).first()[0])
 
-    Computed from item counts: a join walks both lists, and no intermediate list is longer than its shortest item's.
+
+def input_read(spark: SparkSession) -> tuple[int, int]:
+    """Bytes and rows that all stages so far have read from files: real reads beside the page model.
+
+    Rows are exact; readers that fetch ranges on other threads report only part of the bytes.
     """
-    items = baskets.select(F.explode(F.array_distinct("items")).alias("item")).groupBy("item").agg(F.count("*").alias("n"))
-    open_ = pool.where("status = 'open' AND k > 1")
-    nodes = open_.select(F.explode(F.expr("transform(sequence(2, k), j -> slice(itemset, 1, j))")).alias("node")).distinct()
-    each = nodes.select("node", F.explode("node").alias("item")).join(items, "item").groupBy("node").agg(
-        F.sum(F.when(F.col("item") == F.element_at("node", -1), F.col("n")).otherwise(0)).alias("last"),
-        F.min(F.when(F.col("item") != F.element_at("node", -1), F.col("n"))).alias("held"),
-    )
-    r = each.agg(F.coalesce(F.sum(F.col("last") + F.col("held")), F.lit(0))).first()
-    return int(r[0])
+    store = spark.sparkContext._jsc.sc().statusStore()
+    jvm = spark.sparkContext._gateway.jvm
+    none, empty = jvm.java.util.ArrayList(), spark.sparkContext._gateway.new_array(jvm.double, 0)
+    stages = store.stageList(none, False, False, empty, none)
+    each = [stages.apply(i) for i in range(stages.size())]
+    return sum(s.inputBytes() for s in each), sum(s.inputRecords() for s in each)
 
 
 def balance(local: DataFrame) -> DataFrame:

@@ -77,10 +77,15 @@ def _answer_table(items: pa.ChunkedArray | pa.Array, chunk: int, share: Fraction
     )
 
 
-def mine_chunks(baskets: DataFrame, share: Fraction, by_split: bool = False, **options) -> DataFrame:
+#: Chunks of one split at most, as part of their numbers.
+SPLIT_CHUNKS = 1 << 20
+
+
+def mine_chunks(baskets: DataFrame, share: Fraction, by_split: bool = False, most_occurrences: int | None = None, **options) -> DataFrame:
     """Local rows of all chunks: ``baskets`` has ``items`` and, unless chunks are the input splits, ``chunk_id``.
 
-    A split without baskets is no chunk. Only ``items`` and ``chunk_id`` are read.
+    A split without baskets is no chunk; one with more than ``most_occurrences`` items in all is cut into several, as
+    it is read. Only ``items`` and ``chunk_id`` are read.
     """
     ship(baskets.sparkSession)
     shape = schema_for(baskets.schema["items"].dataType.elementType)
@@ -94,8 +99,31 @@ def mine_chunks(baskets: DataFrame, share: Fraction, by_split: bool = False, **o
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        held = [b.column(0) for b in batches if b.num_rows]
+        number, held, size = TaskContext.get().partitionId() * SPLIT_CHUNKS, [], 0
+        for b in batches:
+            for part in _cut(b.column(0), most_occurrences):
+                more = len(part.flatten())
+                if held and most_occurrences is not None and size + more > most_occurrences:
+                    yield from _answer_table(pa.chunked_array(held), number, share, options).to_batches()
+                    number, held, size = number + 1, [], 0
+                held.append(part)
+                size += more
         if held:
-            yield from _answer_table(pa.chunked_array(held), TaskContext.get().partitionId(), share, options).to_batches()
+            yield from _answer_table(pa.chunked_array(held), number, share, options).to_batches()
 
     return baskets.select("items").mapInArrow(split, shape)
+
+
+def _cut(items: pa.Array, most: int | None) -> Iterator[pa.Array]:
+    """Runs of baskets of at most ``most`` items in all (or of one basket)."""
+    if not len(items):
+        return
+    if most is None:
+        yield items
+        return
+    ends = np.cumsum(pc.fill_null(pc.list_value_length(items), 0).to_numpy(zero_copy_only=False))
+    at = 0
+    while at < len(items):
+        upto = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + most, side="right")))
+        yield items.slice(at, upto - at)
+        at = upto

@@ -2,22 +2,25 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from fractions import Fraction
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from twoscan import sqltext
 from twoscan.baselines import levelwise, others
-from twoscan.functions.basketize import display, to_pairs
+from twoscan.functions import sqlsurface
+from twoscan.functions.basketize import display, filter_baskets, to_baskets, to_pairs
 from twoscan.functions.exact import percent
 from twoscan.operators import measures, merge, parallel, phase1, postprocess, recount, rules
-from twoscan.operators.chunking import ChunkPlan, size_chunks
+from twoscan.operators.chunking import ChunkPlan, dense_positions, size_chunks
 from twoscan.operators.miner import MiningResult, approximate_mine, displayed, two_scan_mine
-from twoscan.session import stage
+from twoscan.session import shared_folder, stage, track
+from twoscan.sources import files
 from twoscan.workloads import WORKLOADS, table, tiny_baskets
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -100,10 +103,10 @@ def item_support(spark: SparkSession, d: str) -> DataFrame:
     f"WITH {sqltext.pairs_cte(WORKLOADS['order_types'].sql)} SELECT a.item || '|' || b.item AS itemset, count(*)::BIGINT AS cnt FROM pairs a JOIN pairs b ON a.tid = b.tid AND a.item < b.item GROUP BY 1",
 )
 def pair_support(spark: SparkSession, d: str) -> DataFrame:
+    """Every pair that occurs, counted by joining the candidates' items to the baskets."""
     baskets = WORKLOADS["order_types"].baskets(spark, d)
-    items = to_pairs(baskets).select("item").distinct()
-    a, b = items.select(F.col("item").alias("a")), items.select(F.col("item").alias("b"))
-    pool = a.join(b, F.col("a") < F.col("b")).select(F.array("a", "b").alias("itemset"), F.lit(2).alias("k"))  # two columns of one small item list
+    inside = F.expr("flatten(transform(items, (a, i) -> transform(slice(items, i + 2, size(items)), b -> array(a, b))))")
+    pool = baskets.select(F.explode(inside).alias("itemset")).distinct().withColumn("k", F.lit(2))
     return recount.by_join(baskets, pool).select(display().alias("itemset"), "cnt")
 
 
@@ -279,7 +282,8 @@ for _name, _key, _share, _subset in (
     ("levelwise_order_types", "order_types", "5", "hashtree"),
     ("levelwise_order_brands", "order_brands", "0.5", "hashtree"),
     ("levelwise_bitfield_order_brands", "order_brands", "0.5", "bitfield"),
-    ("levelwise_docs_full", "docs_full", "40", "bitfield"),
+    ("levelwise_batched_order_brands", "order_brands", "0.25", "batched"),
+    ("levelwise_docs_full", "docs_full", "40", "batched"),
 ):
     query(_name, _sql(_key, _share))(
         lambda spark, d, key=_key, share=_share, subset=_subset: levelwise.mine(WORKLOADS[key].baskets(spark, d), _pct(share), subset).displayed()
@@ -305,38 +309,57 @@ def level_sizes(spark: SparkSession, d: str) -> DataFrame:
     return measures.level_profile(got.local).where("kept > 0").select("k", "kept")
 
 
-@query("level_profile")
+@query(
+    "level_profile",
+    f"""WITH RECURSIVE {sqltext.frequent_cte(WORKLOADS['order_brands'].sql, _pct('0.5'))},
+s AS (SELECT list_sort(string_split(itemset, '|')) AS x, k FROM g),
+grown AS (SELECT a.k + 1 AS k, list_append(a.x, b.x[-1]) AS y FROM s a JOIN s b ON a.k = b.k AND a.x[1:a.k - 1] = b.x[1:b.k - 1] AND a.x[-1] < b.x[-1]),
+parts AS (SELECT k, y, unnest(range(1, k + 1)) AS i FROM grown),
+cand AS (SELECT p.k, p.y FROM parts p JOIN s w ON w.k = p.k - 1 AND w.x = list_filter(p.y, lambda v, j: j <> p.i) GROUP BY p.k, p.y HAVING count(*) = p.k),
+many AS (SELECT 1::BIGINT AS k, count(DISTINCT item) AS grown, 0 AS pruned FROM pairs
+  UNION ALL SELECT gr.k, gr.n, gr.n - coalesce(c.n, 0) FROM (SELECT k, count(*) AS n FROM grown GROUP BY k) gr LEFT JOIN (SELECT k, count(*) AS n FROM cand GROUP BY k) c ON c.k = gr.k)
+SELECT many.k::BIGINT AS k, grown::BIGINT AS grown, pruned::BIGINT AS pruned, (SELECT count(*) FROM s WHERE s.k = many.k)::BIGINT AS kept FROM many""",
+)
 def level_profile(spark: SparkSession, d: str) -> DataFrame:
-    return measures.level_profile(mined("order_brands", "0.5", ChunkPlan.single())(spark, d).local)
+    return measures.level_profile(mined("order_brands", "0.5", ChunkPlan.single())(spark, d).local).drop("compares")
+
+
+CHUNKS = 10
 
 
-def _run_rows(spark: SparkSession, d: str, cases: dict[str, tuple[str, str]], chunks: int = 10) -> list[tuple]:
+def _scan_rows(spark: SparkSession, d: str) -> DataFrame:
+    """Scans and pages of a scan of both methods on each workload."""
     out = []
-    for name, (key, pct) in cases.items():
+    for name, (key, pct) in _SCAN_CASES.items():
         baskets = WORKLOADS[key].baskets(spark, d)
-        size = measures.plain_bytes(baskets)
-        for n in (1, chunks):
-            got = two_scan_mine(baskets, _pct(pct), ChunkPlan.single() if n == 1 else ChunkPlan.sequential(n))
-            walked = measures.first_scan_compares(got.local) + measures.second_scan_compares(got.pool, baskets)
-            out.append((name, pct, f"two_scan_{n}", got.scans, measures.page_reads(size, got.scans), walked))
-        base = levelwise.mine(baskets, _pct(pct), "hashtree")
-        out.append((name, pct, "level_wise", base.scans, measures.page_reads(size, base.scans), base.word_compares))
-    return out
+        pages = measures.page_reads(measures.plain_bytes(baskets), 1)
+        for n in (1, CHUNKS):
+            out.append((name, pct, f"two_scan_{n}", two_scan_mine(baskets, _pct(pct), ChunkPlan.sequential(n)).scans, pages))
+        out.append((name, pct, "level_wise", levelwise.mine(baskets, _pct(pct), "batched").scans, pages))
+    return spark.createDataFrame(out, "workload string, support string, method string, scans bigint, pages bigint")
 
 
-_RUN = "workload string, support string, method string, scans bigint, reads bigint, compares bigint"
 _SCAN_CASES = {"order_types": ("order_types", "5"), "order_brands": ("order_brands", "0.5"), "order_parts": ("order_parts", "0.25"), "docs_full": ("docs_full", "40")}
 
 
-@query("scan_counts")
+def _scans_sql(columns: str) -> str:
+    each = [
+        f"(WITH RECURSIVE {sqltext.scans_cte(WORKLOADS[key].sql, _pct(pct), (1, CHUNKS))}, bytes AS (SELECT 8 * count(DISTINCT tid) + 4 * count(*) AS b FROM pairs)"
+        f" SELECT '{name}' AS workload, '{pct}' AS support, method, scans::BIGINT AS scans, ((b + 4095) // 4096)::BIGINT AS pages FROM scans, bytes)"
+        for name, (key, pct) in _SCAN_CASES.items()
+    ]
+    return f"SELECT {columns} FROM ({' UNION ALL '.join(f'SELECT * FROM {x}' for x in each)})"
+
+
+@query("scan_counts", _scans_sql("workload, support, method, scans"))
 def scan_counts(spark: SparkSession, d: str) -> DataFrame:
-    return spark.createDataFrame(_run_rows(spark, d, _SCAN_CASES), _RUN).select("workload", "support", "method", "scans")
+    return _scan_rows(spark, d).select("workload", "support", "method", "scans")
 
 
-@query("page_reads")
+@query("page_reads", _scans_sql("workload, support, method, scans * pages AS reads, scans * pages * 12 / 1000::DOUBLE AS io_seconds"))
 def page_reads(spark: SparkSession, d: str) -> DataFrame:
-    rows = spark.createDataFrame(_run_rows(spark, d, _SCAN_CASES), _RUN)
-    return rows.select("workload", "support", "method", "reads", (F.col("reads") * 12 / 1000).alias("io_seconds"))
+    reads = F.col("scans") * F.col("pages")
+    return _scan_rows(spark, d).select("workload", "support", "method", reads.alias("reads"), (reads * 12 / 1000).alias("io_seconds"))
 
 
 @query(
@@ -348,11 +371,37 @@ def table_pages(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame([(size, measures.page_reads(size, 1))], "bytes bigint, pages bigint")
 
 
+def compare_rows(baskets: DataFrame, workload: str, supports: tuple[str, ...], chunks: int = CHUNKS) -> list[tuple]:
+    """Comparisons as they happen, of all lengths and of three items on, where both methods grow candidates alike.
+
+    Two-scan: list elements that merges advance over, in both scans. Level-wise: candidates tested against a basket.
+    """
+    out, placed = [], ChunkPlan.sequential(chunks).assign(baskets)
+    for pct in supports:
+        got = two_scan_mine(placed, _pct(pct), count_steps=True)
+        late = got.recounted.where("k >= 3") if got.recounted is not None else None
+        second, second_late = measures.second_scan_compares(got.recounted), 0
+        if late is not None and late.limit(1).count():
+            again = recount.count_candidates(placed, late.select("itemset", "k"), "kernel_arrays")
+            second_late = measures.second_scan_compares(again)
+        out.append((workload, pct, f"two_scan_{chunks}", measures.first_scan_compares(got.local) + second, measures.first_scan_compares(got.local, 3) + second_late))
+        base = levelwise.mine(baskets, _pct(pct), "hashtree")
+        out.append((workload, pct, "level_wise", base.subset_tests, sum(p.compares for p in base.levels if p.k >= 3)))
+    return out
+
+
+_COMPARES = "workload string, support string, method string, compares bigint, compares_3 bigint"
+SUPPORTS = ("0.75", "0.5", "0.33", "0.25")
+
+
 @query("compare_counts")
 def compare_counts(spark: SparkSession, d: str) -> DataFrame:
-    """List elements walked by the two-scan miner against words compared by the level-wise one, as support falls."""
-    cases = {f"order_brands {p}": ("order_brands", p) for p in ("0.75", "0.5", "0.33", "0.25")}
-    return spark.createDataFrame(_run_rows(spark, d, cases), _RUN).select(F.split("workload", " ")[0].alias("workload"), "support", "method", "compares")
+    """Comparisons of the two-scan miner in ten chunks and of the level-wise one, as support falls."""
+    from twoscan.experiments.runs import SHAPES, synth
+
+    rows = compare_rows(WORKLOADS["order_brands"].baskets(spark, d), "order_brands", SUPPORTS)
+    rows += compare_rows(synth(spark, SHAPES["T10.I4"], 10_000), "T10.I4.10K", SUPPORTS)
+    return spark.createDataFrame(rows, _COMPARES)
 
 
 _MEM = 64_000
@@ -611,6 +660,96 @@ def approx_item_counts(spark: SparkSession, d: str) -> DataFrame:
     return got.select("pairs", "items", (F.abs(F.col("about") / F.col("items") - 1) < 0.08).alias("close"))
 
 
+@query("frequent_file_extents", _sql("order_brands", "0.5"))
+def frequent_file_extents(spark: SparkSession, d: str) -> DataFrame:
+    """Chunks of whole files dealt at random: scan 1 has no shuffle."""
+    path = f"{shared_folder(spark)}/extents-{uuid.uuid4().hex}"
+    track(spark, path)
+    files.write_extents(WORKLOADS["order_brands"].baskets(spark, d, staged=False), path, 500)
+    baskets = spark.read.parquet(path)
+    return two_scan_mine(baskets, _pct("0.5"), extents=files.extent_chunks(spark, path, 10)).displayed()
+
+
+@query("extent_scan", "SELECT 'lineitem.parquet' AS file, count(*)::BIGINT AS rows FROM lineitem")
+def extent_scan(spark: SparkSession, d: str) -> DataFrame:
+    return files.extent_rows(spark, f"{d}/lineitem.parquet")
+
+
+@query(
+    "filtered_baskets",
+    f"""WITH p AS (SELECT DISTINCT l_orderkey AS tid, p_brand AS item FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey
+  JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey WHERE n_regionkey = 1 AND o_totalprice > 50000),
+b AS (SELECT tid, count(*) AS len FROM p GROUP BY tid HAVING count(*) BETWEEN 2 AND 6)
+SELECT len::BIGINT AS length, count(*)::BIGINT AS baskets, sum(tid)::BIGINT AS tids FROM b GROUP BY len""",
+)
+def filtered_baskets(spark: SparkSession, d: str) -> DataFrame:
+    """Baskets of one region's customers and large orders, kept by length; filters reach the scans."""
+    nations = table(spark, d, "nation").where("n_regionkey = 1").select("n_nationkey")
+    who = table(spark, d, "customer").join(nations, F.col("c_nationkey") == F.col("n_nationkey"), "left_semi").select("c_custkey")
+    orders = table(spark, d, "orders").where("o_totalprice > 50000").join(who, F.col("o_custkey") == F.col("c_custkey"), "left_semi").select("o_orderkey")
+    pairs = WORKLOADS["order_brands"].pairs(spark, d).join(orders, F.col("tid") == F.col("o_orderkey"), "left_semi")
+    kept = filter_baskets(to_baskets(pairs), 2, 6)
+    return kept.groupBy(F.size("items").cast("bigint").alias("length")).agg(F.count("*").alias("baskets"), F.sum("tid").alias("tids"))
+
+
+@query(
+    "chunks_ntile",
+    f"""WITH {sqltext.pairs_cte(WORKLOADS["user_day"].sql)}, t AS (SELECT tid, ntile(5) OVER (PARTITION BY tid // 1000 ORDER BY tid) AS tile FROM (SELECT DISTINCT tid FROM pairs))
+SELECT tile::BIGINT AS tile, count(*)::BIGINT AS size, min(tid)::BIGINT AS first_tid, max(tid)::BIGINT AS last_tid FROM t GROUP BY tile""",
+)
+def chunks_ntile(spark: SparkSession, d: str) -> DataFrame:
+    """Each user's days in five equal parts in order of time: chunks that all users share in."""
+    w = Window.partitionBy(F.floor(F.col("tid") / 1000)).orderBy("tid")
+    tiled = WORKLOADS["user_day"].baskets(spark, d, staged=False).select("tid", F.ntile(5).over(w).cast("bigint").alias("tile"))
+    return tiled.groupBy("tile").agg(F.count("*").alias("size"), F.min("tid").alias("first_tid"), F.max("tid").alias("last_tid"))
+
+
+@query(
+    "pool_growth",
+    f"""WITH RECURSIVE {_T5}, first AS (SELECT itemset, min(chunk) AS chunk FROM local GROUP BY itemset), per AS (SELECT chunk, count(*) AS new FROM first GROUP BY chunk)
+SELECT s.chunk::BIGINT AS chunk_id, coalesce(new, 0)::BIGINT AS new_sets, sum(coalesce(new, 0)) OVER (ORDER BY s.chunk)::BIGINT AS pool FROM sizes s LEFT JOIN per ON per.chunk = s.chunk""",
+)
+def pool_growth(spark: SparkSession, d: str) -> DataFrame:
+    """Sets that each chunk adds to the pool of the chunks before it; the window runs over one row per chunk."""
+    local = _local(spark, d, "order_types", "5", ChunkPlan.sequential(10))
+    first = local.where("itemset IS NOT NULL").groupBy("itemset").agg(F.min("chunk_id").alias("chunk_id")).groupBy("chunk_id").agg(F.count("*").alias("new"))
+    per = local.where("itemset IS NULL").select("chunk_id").join(first, "chunk_id", "left").select("chunk_id", F.coalesce("new", F.lit(0)).cast("bigint").alias("new_sets"))
+    return per.withColumn("pool", F.sum("new_sets").over(Window.orderBy("chunk_id")))
+
+
+@query("pool_except", f"WITH RECURSIVE {_T5} SELECT itemset FROM local WHERE chunk = 0 EXCEPT SELECT itemset FROM local WHERE chunk = 9")
+def pool_except(spark: SparkSession, d: str) -> DataFrame:
+    local = _local(spark, d, "order_types", "5", ChunkPlan.sequential(10)).where("itemset IS NOT NULL").select("chunk_id", display().alias("itemset"))
+    part = lambda i: local.where(F.col("chunk_id") == i).select("itemset")
+    return part(0).subtract(part(9))
+
+
+@query(
+    "support_map",
+    f"{_SETS}, e AS (SELECT x[1] AS item, itemset, cnt FROM s WHERE k = 2) SELECT item, array_to_string(list_sort(list(itemset || '=' || cnt)), ',') AS counts, count(*)::BIGINT AS sets FROM e GROUP BY item",
+)
+def support_map(spark: SparkSession, d: str) -> DataFrame:
+    """Per first item a map from pair to count, shown in order of its keys."""
+    pairs = displayed(mined("order_types", "5", ChunkPlan.by_split())(spark, d).itemsets).where("k = 2")
+    maps = pairs.groupBy(F.substring_index("itemset", "|", 1).alias("item")).agg(F.map_from_entries(F.collect_list(F.struct("itemset", "cnt"))).alias("m"))
+    shown = F.array_sort(F.transform(F.map_entries("m"), lambda e: F.concat_ws("=", e["key"], e["value"].cast("string"))))
+    return maps.select("item", F.array_join(shown, ",").alias("counts"), F.size("m").cast("bigint").alias("sets"))
+
+
+@query(
+    "tidlists_sql",
+    f"WITH {sqltext.pairs_cte(WORKLOADS['order_types'].sql)} SELECT item, count(*)::BIGINT AS cnt, sum(tid)::BIGINT AS total, min(tid)::BIGINT AS first_tid, max(tid)::BIGINT AS last_tid FROM pairs GROUP BY item",
+)
+def tidlists_sql(spark: SparkSession, d: str) -> DataFrame:
+    """Identifier lists and bit fields as aggregates: both must agree on every item's count."""
+    placed = dense_positions(WORKLOADS["order_types"].baskets(spark, d), "tid").select("tid", "pos", F.explode("items").alias("item"))
+    lists = placed.groupBy("item").agg(sqlsurface.tidlist("tid").alias("t"))
+    bits = placed.groupBy("item", sqlsurface.bitmap_bucket("pos").alias("bucket")).agg(F.bitmap_count(sqlsurface.bitmap("pos")).alias("c")).groupBy("item").agg(F.sum("c").alias("c"))
+    both = lists.join(bits, "item").where(F.size("t") == F.col("c"))
+    add = F.aggregate("t", F.lit(0).cast("bigint"), lambda x, y: x + y)
+    return both.select("item", F.col("c").alias("cnt"), add.alias("total"), F.element_at("t", 1).alias("first_tid"), F.element_at("t", -1).alias("last_tid"))
+
+
 # Synthetic baskets ---------------------------------------------------------------------------------------------------
 
 
@@ -633,6 +772,32 @@ def synth_levelwise_vs_twoscan(spark: SparkSession, d: str) -> DataFrame:
     return differences(a.itemsets, b.itemsets).agg(F.count("*").alias("differences"))
 
 
+@query("synth_chunk_sweep")
+def synth_chunk_sweep(spark: SparkSession, d: str) -> DataFrame:
+    """Pool and local sets of T10.I4 with 100,000 baskets at 0.75 % against the number of chunks, in all and of two items on."""
+    from twoscan.experiments.runs import SHAPES, pool_by_chunks, synth
+
+    rows = pool_by_chunks(synth(spark, SHAPES["T10.I4"], 100_000, 2), "0.75", SWEEP)
+    return spark.createDataFrame([Row(**r) for r in rows])
+
+
+@query("synth_skew_sweep")
+def synth_skew_sweep(spark: SparkSession, d: str) -> DataFrame:
+    """Chunks in storage order against permuted extents, with basket lengths that drift from 5 to 20 along the table."""
+    from twoscan.experiments.runs import skew
+
+    got = skew(spark, 20_000)
+    return spark.createDataFrame([Row(dealt=how, n=r["n"], local_sum=r["total"], pool=r["pool"]) for how, rows in got.items() for r in rows])
+
+
+@query("synth_page_reads")
+def synth_page_reads(spark: SparkSession, d: str) -> DataFrame:
+    """Scans and page reads of both methods on the six generated shapes, as support falls."""
+    from twoscan.experiments.runs import SHAPES, reads, synth
+
+    return spark.createDataFrame([Row(**r) for name, shape in SHAPES.items() for r in reads(synth(spark, shape, 5_000), name, ("2", "0.75", "0.5"))])
+
+
 def entry(spark: SparkSession, d: str) -> DataFrame:
     """Flagship: frequent part types of orders, two scans over four chunks."""
     return QUERIES["frequent_order_types"](spark, d)

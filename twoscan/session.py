@@ -10,6 +10,7 @@ import uuid
 import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _shipped: dict[str, bool] = {}
 _folders: dict[str, str] = {}
@@ -87,6 +88,15 @@ def unstage(*tables: DataFrame | None) -> None:
             _delete(df.sparkSession, path)
 
 
+#: Rows of a narrow table that are sent to every executor: some 50 MB there.
+MOST_SENT = 500_000
+
+
+def sent_if_small(staged: DataFrame, most: int = MOST_SENT) -> DataFrame:
+    """A staged narrow table, marked for broadcast if it has no more than ``most`` rows; else joins shuffle as they do."""
+    return F.broadcast(staged) if staged.count() <= most else staged
+
+
 def slots(spark: SparkSession) -> int:
     """Tasks that run at once, as far as the session knows."""
     return max(2, spark.sparkContext.defaultParallelism)

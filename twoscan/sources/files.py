@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,9 +32,25 @@ def read_table(spark: SparkSession, path: str, tid: str, item: str, where: str |
     return to_baskets(rows.where(where) if where else rows, tid, item)
 
 
-def read_files(spark: SparkSession, paths: list[str]) -> DataFrame:
-    """Basket Parquet files of one chunk: a shuffled file list per chunk deals extents without moving rows."""
-    return spark.read.parquet(*paths)
+def write_extents(baskets: DataFrame, path: str, rows: int) -> None:
+    """Baskets as Parquet files of at most ``rows`` each, in the order they have: a file is an extent."""
+    baskets.write.option("maxRecordsPerFile", rows).parquet(path)
+
+
+def extent_rows(spark: SparkSession, path: str) -> DataFrame:
+    """``file, rows`` of each extent, from the scan's own metadata columns."""
+    return spark.read.parquet(path).groupBy(F.col("_metadata.file_name").alias("file")).agg(F.count("*").alias("rows"))
+
+
+def extent_chunks(spark: SparkSession, path: str, n: int, seed: int = 1) -> list[DataFrame]:
+    """``n`` chunks of whole files dealt at random, without moving a row: each is a scan of its own file list.
+
+    The deal depends on the seed and on the files' names in order; no file is in two chunks, and with fewer files than
+    chunks there are fewer chunks.
+    """
+    names = sorted(spark.read.parquet(path).inputFiles())
+    order = np.random.default_rng(seed).permutation(len(names))
+    return [spark.read.parquet(*[names[i] for i in order[k::n]]) for k in range(min(n, len(names)))]
 
 
 def write_itemsets(itemsets: DataFrame, path: str, mode: str = "errorifexists") -> None:

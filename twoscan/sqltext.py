@@ -66,6 +66,21 @@ p1 AS (SELECT p0.*, chunks, cum_count + (sum_min - chunks) - (cum_min - n_chunks
 pool AS (SELECT *, CASE WHEN n_chunks = chunks THEN 'resolved' WHEN {lost} THEN 'dropped' ELSE 'open' END AS status FROM p1)"""
 
 
+def scans_cte(pairs: str, share: Fraction, counts: tuple[int, ...]) -> str:
+    """CTE ``scans(method, scans)``: of the two-scan miner by number of chunks, and of the level-wise baseline.
+
+    A second scan is needed if any set stays open; a length is scanned if a candidate of it has all its subsets frequent.
+    """
+    return f"""{chunked_cte(pairs, share, ChunkPlan.sequential(1), counts)}, {pool_cte(share)},
+whole AS (SELECT list_sort(string_split(itemset, '|')) AS x, k FROM local WHERE n = 1),
+grown AS (SELECT a.k + 1 AS k, list_append(a.x, b.x[-1]) AS y FROM whole a JOIN whole b ON a.k = b.k AND a.x[1:a.k - 1] = b.x[1:b.k - 1] AND a.x[-1] < b.x[-1]),
+parts AS (SELECT k, y, unnest(range(1, k + 1)) AS i FROM grown),
+cand AS (SELECT p.k, p.y FROM parts p JOIN whole w ON w.k = p.k - 1 AND w.x = list_filter(p.y, lambda v, j: j <> p.i) GROUP BY p.k, p.y HAVING count(*) = p.k),
+scans AS (
+  SELECT 'two_scan_' || tot.n AS method, 1 + (SELECT count(*) > 0 FROM pool WHERE pool.n = tot.n AND status = 'open')::INT AS scans FROM tot
+  UNION ALL SELECT 'level_wise', 1 + (SELECT count(DISTINCT k) FROM cand))"""
+
+
 def rules_cte(confidence: Fraction) -> str:
     """CTE ``r(antecedent, consequent, cnt, support, confidence)`` over ``g``."""
     return f"""s AS (SELECT string_split(itemset, '|') AS x, k, cnt, support FROM g WHERE k >= 2),

@@ -49,7 +49,9 @@ class ChunkStore:
         phase1.mine_chunks(kept, self.share).write.mode("overwrite").parquet(f"{self.folder}/local/batch={batch_id}")
 
     def baskets(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.folder}/baskets")
+        """All baskets so far; numbers start anew in each batch, so a basket is named by its batch and its number."""
+        rows = self.spark.read.parquet(f"{self.folder}/baskets")
+        return rows.withColumn("tid", F.concat_ws("-", "batch", "tid"))
 
     def pool(self) -> tuple[DataFrame, merge.ChunkTotals]:
         local = self.spark.read.parquet(f"{self.folder}/local")
