@@ -1,6 +1,7 @@
 """The pipeline's stages, each against what it should keep."""
 
 import hashlib
+import random
 from collections import Counter
 
 import numpy as np
@@ -96,3 +97,27 @@ def test_null_ids_are_deduplicated_and_mixed(spark, tmp_path):
     mixed = c.source_mix(spark, _rows(spark, [(None, t, "p") for t in texts[:4]] + [(i, t, "q") for i, t in enumerate(texts[4:])]), str(tmp_path)).collect()
     # Weights 5 and 2 over 320 words: 228 and 91 words of 160 each, so no source passes once and whole.
     assert sum(r["source"] == "p" for r in mixed) > 4 > sum(r["source"] == "q" for r in mixed)
+
+
+def test_near_copies_of_a_family_are_found_beyond_their_leader(spark):
+    """A family around one text: substituted, cut and extended copies, some alike only to each other; brute force decides."""
+    r = random.Random(3)
+    base = [f"w{i}" for i in range(150)]
+    rows = []
+    for i in range(220):
+        w = list(base)
+        for _ in range(r.randint(0, 9)):
+            how, at = r.randrange(4), r.randrange(len(w))
+            if how == 0:
+                w[at] = f"n{r.randrange(40)}"  # few new words, so that copies share what they add
+            elif how == 1:
+                del w[at : at + r.randint(1, 6)]
+            elif how == 2:
+                w[at:at] = [f"x{r.randrange(9)}"] * r.randint(1, 5)
+            else:
+                w = w[: max(60, len(w) - r.randint(0, 25))]
+        rows.append((i, " ".join(w), "s"))
+    docs = _rows(spark, rows)
+    got = {(x["doc_id"], x["text"]) for x in c.near_duplicates(spark, docs, "").collect()}
+    want = set(_stay([(i, t) for i, t, _ in rows]))
+    assert got == want and 5 < len(want) < 200

@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from twoscan.session import stage
+from twoscan.session import sent_if_small, stage
 
 WORD = "[^\\x20\\x09-\\x0D]+"
 CYCLE = (5, 2, 1)
@@ -96,7 +96,7 @@ def repeats(docs: DataFrame, quality: DataFrame, id: str = "doc_id", text: str =
     more = ((F.col("taken") - F.col("epochs") * F.col("size")) * 2 >= F.col("size")) & (F.col("taken") > F.col("epochs") * F.col("size"))
     border = stage(got.groupBy("slot").agg(F.max("epochs").alias("epochs"), F.max(F.when(more, F.struct("key", "doc_id"))).alias("last")), "mix-borders")
     border = border.select(F.col("slot").alias("_mix_slot"), F.col("epochs").alias("_mix_epochs"), F.col("last").alias("_mix_last"))
-    weights = stage(quality.groupBy(F.col(id).alias("_mix_id")).agg(F.max("weight").alias("_mix_weight")), "mix-weights")
+    weights = sent_if_small(stage(quality.groupBy(F.col(id).alias("_mix_id")).agg(F.max("weight").alias("_mix_weight")), "mix-weights"))
     keyed = docs.join(weights, F.col(id) == F.col("_mix_id"), "left").join(border, slot(source) == F.col("_mix_slot"))
     own = F.struct(draw(id, F.coalesce("_mix_weight", F.lit(0.5)), seed).alias("key"), F.col(id).alias("doc_id"))
     drawn = F.coalesce(own <= F.col("_mix_last"), F.lit(False)) & F.coalesce(F.regexp_like(text, F.lit(WORD)), F.lit(False))

@@ -1,13 +1,14 @@
 """Near copies by exact shingle similarity: SimHash fingerprints and bands of minima propose pairs, whole texts decide.
 
 Texts are collapsed by their digest first, so exact copies cost one row each. The Gray-order index of ``simhash`` finds
-fingerprints of 5-word shingles within 3 bits; texts that differ more meet in bands. Each bucket of a band is held
-against one of its texts, and what is then still in different groups of one bucket against each other. Before that,
-shingles that stand in one open text only are counted: a pair that is short of the similarity even if all other
-shingles of the smaller side are shared is not looked at. Links are verified before groups are formed, so no group grows
-by a pair that only looks alike. Null and empty texts are the same text; like blank ones they have no shingle and are
-copies of equal texts only. Ties and repeated rows change nothing, ids may be null or repeat, an empty table gives an
-empty result, other columns are ignored, and very long texts are read whole.
+fingerprints of 5-word shingles within 2 bits; texts that differ more meet in bands. Each bucket of a band is held
+against one of its texts, its leader, and what is then still in different groups of one bucket against each other: but
+only pairs whose differences from the leader leave them a chance, by counts and by shingles that both add to it. Nothing
+is lost by that. Links are verified before groups are formed, so no group grows by a pair that only looks alike.
+
+Null and empty texts are the same text; like blank ones they have no shingle and are copies of equal texts only. Ties
+and repeated rows change nothing, ids may be null or repeat, an empty table gives an empty result, other columns are
+ignored, and very long texts are read whole.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from pyspark.sql import functions as F
 
 from twoscan.llm.components import connected_components
 from twoscan.llm.simhash import majority, near_links, shingles
-from twoscan.session import ship, stage, unstage
+from twoscan.session import sent_if_small, ship, stage, unstage
 
 WIDTH = 5
 #: Least similarity of a link, as a fraction.
@@ -30,7 +31,7 @@ LEAST = (4, 5)
 BANDS, ROWS = 14, 4
 MOST_BITS = 20
 #: Bits within which the Gray-order index proposes fingerprints.
-INDEX_BITS = 3
+INDEX_BITS = 2
 _FACTORS = np.random.default_rng(42).integers(0, 1 << 63, BANDS * ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
 _MIX = np.random.default_rng(43).integers(0, 1 << 63, ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -86,30 +87,28 @@ def shingle_sets(nodes: DataFrame, docs: DataFrame, text: str = "text") -> DataF
     return sets.groupBy("node").agg(F.first("hashes").alias("hashes")).select("node", F.size("hashes").alias("n"), "hashes")
 
 
-def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Those of ``pairs(u, v)`` of nodes whose texts share ``LEAST`` of their distinct shingles."""
-    side = lambda end, n, h: sets.select(F.col("node").alias(end), F.col("n").alias(n), F.col("hashes").alias(h))
-    met = pairs.join(side("u", "m", "a"), "u").join(side("v", "n", "b"), "v")
-    both = F.size(F.array_intersect("a", "b"))
-    return met.select("u", "v", "m", "n", both.alias("both")).where(_enough("both", "m", "n")).select("u", "v")
+def _both(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """``pairs(a, b)`` with the distinct shingles of both ends: ``m, x`` of a and ``n, y`` of b, and how many they share."""
+    wanted = sets.join(pairs.select(F.col("b").alias("node")).distinct(), "node", "left_semi")
+    left = pairs.join(sets.select(F.col("node").alias("a"), F.col("n").alias("m"), F.col("hashes").alias("x")), "a")
+    met = left.join(wanted.select(F.col("node").alias("b"), "n", F.col("hashes").alias("y")), "b")
+    return met.withColumn("both", F.size(F.array_intersect("x", "y")))
 
 
-def _enough(both: str, m: str, n: str) -> Column:
+def _enough(both: str = "both", m: str = "m", n: str = "n") -> Column:
     return F.col(both) * LEAST[1] >= (F.col(m) + F.col(n) - F.col(both)) * LEAST[0]
 
 
-def lonely_shingles(sets: DataFrame) -> DataFrame:
-    """``node, lonely``: how many of a text's shingles stand in no other text of ``sets``; texts without such are missing."""
+def _possible(common: Column | None = None) -> Column:
+    """Whether two texts, each known by what it adds to and lacks of a third one, can be similar enough.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            h = b.column(1).flatten().to_numpy()
-            owner = np.repeat(b.column(0).to_numpy(), np.diff(b.column(1).offsets.to_numpy()))
-            u, at, c = np.unique(h, return_index=True, return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(owner[at]), pa.array(np.minimum(c, 2))], ["h", "node", "c"])
-
-    known = sets.select("node", "hashes").mapInArrow(run, "h bigint, node bigint, c bigint")
-    return known.groupBy("h").agg(F.sum("c").alias("c"), F.min("node").alias("node")).where("c = 1").groupBy("node").agg(F.count("*").alias("lonely"))
+    ``common``: added shingles that they share, none if None. Of what either lacks the smaller number is shared at most.
+    With w shingles in the third text, a added and l lacking ones: (q - p) w + (p + q) (shared) >= q (l + l') + p (a + a').
+    """
+    p, q = LEAST
+    shared = F.least("a_lacks", "b_lacks")
+    shared = shared if common is None else shared + common
+    return F.col("whole") * (q - p) + shared * (p + q) >= (F.col("a_lacks") + F.col("b_lacks")) * q + (F.col("a_adds") + F.col("b_adds")) * p
 
 
 def index_pairs(nodes: DataFrame) -> DataFrame:
@@ -122,6 +121,38 @@ def index_pairs(nodes: DataFrame) -> DataFrame:
     return across.select("a", "b").unionByName(inside)
 
 
+def _near(a: str, b: str) -> Column:
+    return F.bit_count(F.col(a).bitwiseXOR(F.col(b))) <= MOST_BITS
+
+
+def _last_pairs(open_: DataFrame, met: DataFrame) -> DataFrame:
+    """Pairs of texts of different groups in one bucket that may be similar, by how both differ from the bucket's leader.
+
+    Texts too far from their leader meet all others within the bits. Of the rest a pair needs either few enough
+    differences altogether, or some of the shingles that both add to the leader; these are rare and found by a join.
+    """
+    facts = met.select(F.col("a").alias("node"), F.col("b").alias("leader"), (F.col("m") - F.col("both")).alias("adds"), (F.col("n") - F.col("both")).alias("lacks"), F.col("n").alias("whole"))
+    known = open_.join(facts, ["node", "leader"], "left")
+    for c in ("adds", "lacks"):  # a leader does not differ from itself
+        known = known.withColumn(c, F.when(F.col("node") == F.col("leader"), 0).otherwise(F.col(c)))
+    known = stage(known, "open-facts")
+    side = lambda df, x, *keys: df.select(*keys, *[F.col(c).alias(f"{x}_{c}") for c in ("node", "fp", "component", "adds", "lacks")])
+    apart = (F.col("a_component") < F.col("b_component")) & _near("a_fp", "b_fp")
+    a = side(known, "a", "key", "whole")
+    strange = F.col("a_adds").isNull() | F.col("b_adds").isNull()
+    b = side(known, "b", "key")
+    whole = known.where("whole IS NOT NULL").groupBy("key").agg(F.max("whole").alias("whole"))
+    inside = a.drop("whole").join(whole, "key", "left").join(b, "key").where(apart & (strange | _possible()))
+    added = known.where("adds > 0").select("leader", "node", "fp", "component", "adds", "lacks", "whole").distinct()
+    tokens = met.select(F.col("a").alias("node"), F.col("b").alias("leader"), F.explode("fresh").alias("token")).join(added.select("node", "leader", "component"), ["node", "leader"])
+    met_in = tokens.groupBy("leader", "token").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("leader", "token")
+    rare = stage(tokens.join(met_in, ["leader", "token"]).join(added.drop("component"), ["node", "leader"]), "added-shingles")
+    share = side(rare, "a", "leader", "token", "whole").join(side(rare, "b", "leader", "token"), ["leader", "token"]).where(apart)
+    counted = share.groupBy("leader", *[f"{x}_{c}" for x in "ab" for c in ("node", "adds", "lacks")], "whole").agg(F.count("*").alias("common"))
+    across = counted.where(_possible(F.col("common")))
+    return inside.select(F.col("a_node").alias("a"), F.col("b_node").alias("b")).unionByName(across.select(F.col("a_node").alias("a"), F.col("b_node").alias("b"))).distinct()
+
+
 def groups(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataFrame:
     """One row per different text: ``node, digest, least`` (its smallest id), ``rows`` and the ``component`` of its near copies."""
     prints = stage(signatures(docs, text, id), "signatures")
@@ -132,34 +163,24 @@ def groups(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataFrame
     shared = stage(every.join(every.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "key"), "shared")
     unstage(every)
     # The text that a group was copied from meets more others than its copies do, so it leads its buckets.
-    weights = shared.groupBy("node").agg(F.sum("n").alias("weight"))
-    placed = stage(shared.join(weights, "node").select("key", "node", "fp", "weight"), "placed")
-    unstage(shared)
-    near = lambda a, b: F.bit_count(F.col(a).bitwiseXOR(F.col(b))) <= MOST_BITS
-    ordered = lambda met: met.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))
-
-    top = placed.groupBy("key").agg(F.max(F.struct("weight", "node", "fp")).alias("top")).select("key", F.col("top.node").alias("b"), F.col("top.fp").alias("led"))
-    led = placed.join(top, "key").where((F.col("node") != F.col("b")) & near("fp", "led")).select(F.col("node").alias("a"), "b")
-    first = stage(ordered(index_pairs(nodes).unionByName(led)).distinct(), "first-pairs")
-    ends = first.select(F.col("u").alias("node")).unionByName(first.select(F.col("v").alias("node"))).unionByName(placed.select("node")).distinct()
-    sets = stage(shingle_sets(stage(nodes.join(ends, "node").select("node", "digest"), "wanted"), docs, text), "sets")
-    links = stage(verified(first, sets), "links")
+    weighed = stage(shared.join(shared.groupBy("node").agg(F.sum("n").alias("weight")), "node").select("key", "node", "fp", "weight"), "weighed")
+    top = weighed.groupBy("key").agg(F.max(F.struct("weight", "node", "fp")).alias("top")).select("key", F.col("top.node").alias("leader"), F.col("top.fp").alias("led"))
+    placed = stage(weighed.join(top, "key").drop("weight"), "placed")
+    unstage(shared, weighed)
+    led = placed.where((F.col("node") != F.col("leader")) & _near("fp", "led")).select(F.col("node").alias("a"), F.col("leader").alias("b"))
+    first = stage(index_pairs(nodes).unionByName(led).distinct(), "first-pairs")
+    ends = first.select(F.col("a").alias("node")).unionByName(first.select(F.col("b").alias("node"))).unionByName(placed.select("node")).distinct()
+    wanted = sent_if_small(stage(nodes.join(ends, "node").select("node", "digest"), "wanted"))
+    sets = stage(shingle_sets(wanted, docs, text), "sets")
+    met = stage(_both(first, sets).select("a", "b", "m", "n", "both", F.array_except("x", "y").alias("fresh")), "met")
+    links = met.where(_enough()).select(F.col("a").alias("u"), F.col("b").alias("v"))
     found = stage(connected_components(links), "found")
 
     # What is left are buckets that hold texts of different groups.
-    now = stage(placed.join(found, "node", "left").select("key", "node", "fp", F.coalesce("component", "node").alias("component")), "placed-now")
+    now = stage(placed.drop("led").join(found, "node", "left").select("key", "node", "fp", "leader", F.coalesce("component", "node").alias("component")), "placed-now")
     mixed = now.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
-    open_ = stage(now.join(mixed, "key"), "open")
-    some = stage(sets.join(open_.select("node").distinct(), "node"), "open-sets")
-    facts = some.select("node", "n").join(lonely_shingles(some), "node", "left").select("node", "n", (F.col("n") - F.coalesce("lonely", F.lit(0))).alias("rest"))
-    known = stage(open_.join(facts.where(F.col("rest") * LEAST[1] >= F.col("n") * LEAST[0]), "node"), "open-facts")
-    side = lambda x: known.select("key", F.col("node").alias(x), *[F.col(c).alias(f"{x}_{c}") for c in ("fp", "component", "n", "rest")])
-    met = side("a").join(side("b"), "key").where((F.col("a_component") < F.col("b_component")) & near("a_fp", "b_fp"))
-    # No more shingles can be shared than either side has in common with any text.
-    at_most = F.least("a_rest", "b_rest")
-    met = met.where(at_most * LEAST[1] >= (F.col("a_n") + F.col("b_n") - at_most) * LEAST[0])
-    pairs = stage(ordered(met.select("a", "b")).distinct().join(first, ["u", "v"], "left_anti"), "last-pairs")
-    all_ = stage(links.unionByName(verified(pairs, sets)), "all-links")
-    whole = stage(connected_components(all_), "whole")
-    unstage(placed, first, sets, links, found, now, open_, some, known, pairs, all_)
+    last = stage(_last_pairs(stage(now.join(mixed, "key"), "open"), met), "last-pairs")
+    more = stage(_both(last, sets).where(_enough()).select(F.col("a").alias("u"), F.col("b").alias("v")), "more-links")
+    whole = stage(connected_components(links.unionByName(more)), "whole")
+    unstage(placed, first, sets, met, found, now, last, more)
     return nodes.join(whole, "node", "left").select("node", "digest", "least", "rows", F.coalesce("component", "node").alias("component"))
