@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from twoscan.llm import langid, mixing, pieces, similar, toxicity
 from twoscan.llm.queries import tokenizer_path
-from twoscan.session import stage
+from twoscan.session import sent_if_small, stage
 
 #: A text of letters whose n-grams no language claims much more than an even share is in none of the learned ones.
 OVER_EVEN, LEAST_LANGUAGE = 1.12, 0.28
@@ -45,7 +45,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     first = F.min(F.struct(F.col("least").isNull().alias("unnamed"), "least", "digest")).alias("first")
     one = found.groupBy("component").agg(first).select("component", F.col("first.digest").alias("stays"))
     judged = found.join(one, "component").withColumn("stays", F.col("digest") == F.col("stays")).where("NOT stays OR rows > 1")
-    judged = stage(judged.select(F.col("digest").alias(A), F.col("stays").alias(B), F.col("least").alias(C)), "judged")
+    judged = sent_if_small(stage(judged.select(F.col("digest").alias(A), F.col("stays").alias(B), F.col("least").alias(C)), "judged"))
     keyed = docs.withColumn(A, similar.digest("text"))
     alone = keyed.join(judged, A, "left_anti")
     again = keyed.join(judged.where(B), A).where(F.col("doc_id").eqNullSafe(F.col(C))).dropDuplicates([A])
@@ -60,7 +60,7 @@ def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     # Ids may be null or stand on several texts, so rows are named by id and text; near-dedup left each such pair once.
     keyed = docs.withColumn(A, F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.hex(similar.digest("text"))))
-    weights = mixing.quality_weights(labels).groupBy("doc_id").agg(F.max("weight").alias("weight"))
+    weights = sent_if_small(stage(mixing.quality_weights(labels).groupBy("doc_id").agg(F.max("weight").alias("weight")), "weights"))
     named = stage(keyed.select("doc_id", A).join(weights, "doc_id").select(A, "weight"), "named-weights")
     return mixing.repeats(keyed, named, id=A).select(*docs.columns)
 
