@@ -134,6 +134,81 @@ def test_language_edge_cases(spark):
     assert langid.predict(docs.limit(0), model).count() == 0
 
 
+def plain_grams(text):
+    """N-grams of the lower-cased words with a blank at either end, by plain slicing."""
+    words = "".join(c.lower() if c.isalpha() and len(c.lower()) == 1 else c if c.isalpha() else " " for c in text).split()
+    line = " " + " ".join(words) + " "
+    out = Counter()
+    for n in langid.ORDERS:
+        for i in range(len(line) - n + 1):
+            if " " not in line[i + 1 : i + n - 1]:
+                out[line[i : i + n]] += 1
+    return out
+
+
+def test_ngrams_equal_plain_slices():
+    r = random.Random(5)
+    texts = ["", "a", "Élan vital, ÜBER 12 alle!", "x" * 50, " two  blanks ", *("".join(r.choice("abÀé .1") for _ in range(r.randint(0, 60))) for _ in range(200))]
+    h, owner, lettered = langid.grams(texts)
+    for i, t in enumerate(texts):
+        want = sorted(plain_grams(t).values())
+        got = sorted(Counter(h[owner == i].tolist()).values())
+        assert got == want or not want, t
+        assert lettered[i] == any(c.isalpha() for c in t)
+
+
+def test_runs_without_blanks_are_cut_without_loss():
+    r = np.random.default_rng(1)
+    for text, limit in (("".join(r.choice(list("abcdefghijkl"), 70_000)), 3000), ("ab" * 40 + " cd" + "xyz" * 30, 7), ("é" * 25, 10)):
+        cut = Counter()
+        for _, part in langid.pieces([text, None, "zz top", text], limit):
+            cut += Counter(langid.grams(part)[0].tolist())
+        whole = Counter(langid.grams([text])[0].tolist())
+        assert cut == whole + whole + Counter(langid.grams(["zz top"])[0].tolist())
+
+
+def test_decision_equals_counts_in_sets():
+    """With a filter so sparse that nothing collides, hits are memberships in plain sets."""
+    r = random.Random(2)
+    word = lambda letters: "".join(r.choice(letters) for _ in range(5))
+    known = {"a": [word("abcdef") for _ in range(40)], "b": [word("defghi") for _ in range(40)], "c": [word("xyz") for _ in range(40)]}
+    sets = {k: set(langid.grams([" ".join(v)])[0].tolist()) for k, v in known.items()}
+    f = langid.LanguageFilter.build({k: np.array(sorted(v), np.uint64) for k, v in sets.items()}, "a", bits=23)
+    texts = [" ".join(r.choice(known[r.choice("abc")]) for _ in range(r.randint(1, 12))) for _ in range(200)] + ["", "123", None, "qqqq wwww"]
+    said, score, claimed = f.decide(texts)
+    for t, s, x, y in zip(texts, said, score, claimed):
+        h = langid.grams([t])[0].tolist()
+        hits = {k: sum(g in v for g in h) for k, v in sets.items()}
+        if not any(c.isalpha() for c in t or ""):
+            assert (s, x, y) == ("und", 0, 0)
+        elif not any(hits.values()):
+            assert s == "a" and x == 0
+        else:
+            best = max(hits.values())
+            assert s in [k for k in hits if hits[k] >= best - 1] and abs(x - best / sum(hits.values())) < 0.01 and abs(y - best / len(h)) < 0.01
+
+
+def test_language_query_keeps_its_contract(spark):
+    d = f"{DATA}/sf0.001"
+    rows = {r["doc_id"]: r for r in spark.read.parquet(f"{d}/documents.parquet").collect()}
+    got = queries.op10_bloom_languages(spark, d).collect()
+    assert len(got) == len(rows)
+    for r in got:
+        assert r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 4 == 2) and 0 <= r["score"] <= 1
+        assert r["lang_pred"] in {"en", "fr", "de", "es", "und"}
+        assert (r["lang_pred"] == "und") == (not any(c.isalpha() for c in rows[r["doc_id"]]["text"] or ""))
+
+
+def test_training_sample_stays_bounded_by_ids_and_rows(spark):
+    """A row that stands 3,000 times, and an id that stands on 300 texts, are no more than one row and one text each."""
+    rows = [(7, "the same words again and again", "en")] * 3000 + [(8, f"text number {i} of one id", "en") for i in range(300)] + [(i, f"der hund {i}", "de") for i in range(100, 160)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    model = langid.train(docs, rows_per_language=30, min_count=1)
+    assert set(model.languages) == {"en", "de"}
+    labels = spark.createDataFrame([(8, 1), (7, 0)], "doc_id bigint, toxic int")
+    assert toxicity.labelled(docs, labels).count() == 2
+
+
 def test_cutting_long_texts_changes_no_count():
     text = "alpha beta gamma delta " * 500
     parts = [p for _, ps in langid.pieces([text], limit=997) for p in ps]
@@ -171,6 +246,83 @@ def test_toxicity_edge_cases(spark):
     assert toxicity.score(docs.limit(0), model).count() == 0
 
 
+def plain_ftrl(rows, y, alpha, beta, l1, epochs, seed):
+    """Per-coordinate proximal steps with dictionaries, as in the published update rules."""
+    z, n = {}, {}
+    share = sum(y) / len(y)
+    bias, bias_n = math.log(share / (1 - share)), 0.0
+    order = np.random.default_rng(seed)
+
+    def weight(f):
+        zz = z.get(f, 0.0)
+        return 0.0 if abs(zz) <= l1 else -(zz - math.copysign(l1, zz)) / ((beta + math.sqrt(n[f])) / alpha)
+
+    for _ in range(epochs):
+        for i in order.permutation(len(rows)):
+            p = 1 / (1 + math.exp(-(sum(map(weight, rows[i])) + bias)))
+            g = p - y[i]
+            for f in rows[i]:
+                w, old = weight(f), n.get(f, 0.0)
+                sigma = (math.sqrt(old + g * g) - math.sqrt(old)) / alpha
+                z[f] = z.get(f, 0.0) + g - sigma * w
+                n[f] = old + g * g
+            bias_n += g * g
+            bias -= 0.1 * g / (1 + math.sqrt(bias_n))
+    return {f: weight(f) for f in z if weight(f)}, bias
+
+
+def test_training_equals_plain_steps():
+    r = np.random.default_rng(3)
+    rows = [np.unique(r.integers(0, 60, r.integers(0, 12))).astype(np.int32) for _ in range(300)]
+    y = np.array([float(5 in x or 9 in x) for x in rows])
+    got = toxicity.ftrl(rows, y, alpha=1.5, beta=1.0, l1=2.5, epochs=3, seed=4)
+    want, bias = plain_ftrl([x.tolist() for x in rows], y, 1.5, 1.0, 2.5, 3, 4)
+    assert got.buckets.tolist() == sorted(want) and np.allclose(got.values, [want[f] for f in sorted(want)]) and abs(got.bias - bias) < 1e-9
+    assert len(want) < 40 and want[5] > 0 and want[9] > 0  # L1 leaves most features out
+    few, many = (toxicity.ftrl(rows * k, np.tile(y, k)) for k in (1, 4))  # the default L1 follows the rows
+    assert len(few.buckets) and len(many.buckets)
+
+
+def test_features_are_words_beginnings_pairs_and_skips():
+    words = toxicity.Words(most=6)
+    text = "One two, three! two Éléphants éléphant"
+    tokens = ["one", "two", "three", "two", "éléphants", "éléphant"]
+    for _ in range(3):  # the table of six words overflows and starts anew
+        h, stems = words(text)
+        assert h.tolist() == [toxicity._hash(w) for w in tokens]
+        assert stems.tolist() == [toxicity._hash(w[:4] + "*") if len(w) > 4 else 0 for w in tokens]
+        words("four five six seven")
+        words(" ".join(f"w{i}" for i in range(3)))
+    assert len(toxicity.features(words(text))) == 6 + 3 + 5 + 4
+    assert stems[4] == stems[5] and len(toxicity.features(words(""))) == 0
+    assert words("a b c d e f g h i").shape == (2, 9)
+
+
+def test_scores_equal_a_plain_dot_product(spark):
+    docs = odd_docs(spark, [(r["doc_id"], r["text"], "en", r["source"]) for r in small(spark).collect()])
+    words = toxicity.Words()
+    some = np.unique(np.concatenate([toxicity.features(words(t or "")) for _, t in docs.select("doc_id", "text").collect()]))[::7]
+    model = toxicity.SparseWeights(some.astype(np.int64), np.random.default_rng(1).normal(size=len(some)) / 40, -1.5)
+    weights = dict(zip(model.buckets.tolist(), model.values.tolist()))
+    for r in toxicity.score(docs, model).select("text", "tox_score").collect():
+        total = sum(weights.get(f, 0.0) for f in set(toxicity.features(words(r["text"] or "")).tolist())) - 1.5
+        assert abs(r["tox_score"] - 1 / (1 + math.exp(-total))) < 1e-5
+
+
+def test_toxicity_query_keeps_its_contract(spark):
+    d = f"{DATA}/sf0.01"
+    labels = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{d}/labels.parquet").collect()}
+    got = queries.op6_ftrl_toxicity(spark, d).collect()
+    assert len(got) == spark.read.parquet(f"{d}/documents.parquet").count()
+    for r in got:
+        assert r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 3 == 1)
+        assert 0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.7)
+    held = [r for r in got if r["held_out"] and r["doc_id"] in labels]
+    toxic = [r["predicted"] for r in held if labels[r["doc_id"]] == 1]
+    # 33 toxic documents to learn from; some of the 18 are toxic by words that none of those holds.
+    assert sum(toxic) >= 0.65 * len(toxic) and sum(r["predicted"] for r in held if labels[r["doc_id"]] == 0) <= 1
+
+
 # Mixing (2) ----------------------------------------------------------------------------------------------------------
 
 

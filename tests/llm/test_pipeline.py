@@ -1,6 +1,7 @@
 """The pipeline's stages, each against what it should keep."""
 
 import hashlib
+import math
 import random
 from collections import Counter
 
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline as c
 from tests.conftest import DATA
-from twoscan.llm import simhash
+from twoscan.llm import simhash, toxicity
 from twoscan.llm.components import roots_of
 from twoscan.session import stage
 
@@ -49,6 +50,16 @@ def test_stages(spark):
     before, after = seen["language ID"]
     lost = {r["doc_id"] for r in before.join(after, "doc_id", "left_anti").collect()}
     assert {-1, -2} <= lost and len(lost) <= 0.01 * before.count()
+    before, after = seen["toxicity"]
+    toxic = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{d}/labels.parquet").collect()}
+    model = toxicity.train(toxicity.labelled(before, spark.read.parquet(f"{d}/labels.parquet")))
+    weights, words = dict(zip(model.buckets.tolist(), model.values.tolist())), toxicity.Words()
+    plain = lambda t: sum(weights.get(f, 0.0) for f in set(toxicity.features(words(t or "")).tolist())) + model.bias
+    least = math.log(0.7 / 0.3)  # the score of 0.7 as a sum of weights
+    want = Counter(r["doc_id"] for r in before.collect() if plain(r["text"]) < least)
+    assert Counter(r["doc_id"] for r in after.collect()) == want
+    gone = {r["doc_id"] for r in before.join(after, "doc_id", "left_anti").collect()}
+    assert len(gone) >= 0.8 * sum(toxic.get(r["doc_id"]) == 1 for r in before.collect()) and sum(toxic.get(i) == 0 for i in gone) <= 2
     before, after = seen["SimHash near-dedup"]
     rows = [(r["doc_id"], r["text"]) for r in before.collect()]
     assert Counter((r["doc_id"], r["text"]) for r in after.collect()) == Counter(_stay(rows))
@@ -121,3 +132,11 @@ def test_near_copies_of_a_family_are_found_beyond_their_leader(spark):
     got = {(x["doc_id"], x["text"]) for x in c.near_duplicates(spark, docs, "").collect()}
     want = set(_stay([(i, t) for i, t, _ in rows]))
     assert got == want and 5 < len(want) < 200
+
+
+def test_texts_that_no_language_claims_go(spark):
+    docs = spark.read.parquet(f"{DATA}/sf0.01/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    odd = ["абвгд ежзик лмнопр стуфх " * 30, "bcdfg hjklm npqrs tvwxz " * 30, "12 34 56", ""]
+    rows = spark.createDataFrame([(-1 - i, t, None, "s", 0) for i, t in enumerate(odd)], docs.schema)
+    kept = {r["doc_id"] for r in c.language_id(spark, docs.unionByName(rows), "").collect()}
+    assert kept == {r["doc_id"] for r in docs.collect()}

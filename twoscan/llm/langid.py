@@ -23,6 +23,9 @@ from twoscan.session import ship
 
 ORDERS = (3, 4)
 SPACE = 32
+#: Stands where a run without blanks was cut: no character has this number.
+JOIN = sys.maxunicode + 1
+MOST_LANGUAGES = 1000
 _MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB))
 _folds: list[np.ndarray] = []
 
@@ -40,23 +43,41 @@ def fold_table() -> np.ndarray:
     return _folds[0]
 
 
-def pieces(texts: list[str | None], limit: int = 300_000) -> Iterator[tuple[np.ndarray, list[str]]]:
-    """Whole texts in groups of about ``limit`` characters, so that no group needs much memory; long texts are cut at blanks."""
-    at, held, size = [], [], 0
+class Pieces(list):
+    """Runs of characters of texts; ``heads``: how many of a run's first ones repeat the run before; ``tails``: goes on."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.heads: list[int] = []
+        self.tails: list[bool] = []
+
+
+def pieces(texts: list[str | None], limit: int = 300_000) -> Iterator[tuple[np.ndarray, Pieces]]:
+    """Whole texts in groups of about ``limit`` characters, so that no group needs much memory.
+
+    Long texts are cut at blanks. Without a blank they are cut anywhere, and the next run repeats the last characters, as
+    many as an n-gram may have before its last one.
+    """
+    at, held, size = [], Pieces(), 0
+    lap = max(ORDERS) - 1
     for i, t in enumerate(texts):
-        rest = t or ""
+        rest, head = t or "", 0
         while True:
-            cut = len(rest)
+            cut, tail = len(rest), False
             if cut > limit:
-                cut = rest.rfind(" ", 1, limit) if rest.rfind(" ", 1, limit) > 0 else limit
+                blank = rest.rfind(" ", head + 1, limit)
+                cut, tail = (blank, False) if blank > 0 else (max(limit, head + 1), True)
             if held and size + cut > limit:
                 yield np.array(at), held
-                at, held, size = [], [], 0
+                at, held, size = [], Pieces(), 0
             at.append(i)
             held.append(rest[:cut])
+            held.heads.append(head)
+            held.tails.append(tail)
             size += cut
-            rest = rest[cut:]
-            if not rest:
+            head = min(lap, cut) if tail else 0
+            rest = rest[cut - head :]
+            if len(rest) <= head:
                 break
     if held:
         yield np.array(at), held
@@ -68,30 +89,42 @@ def grams(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     lengths = np.fromiter((len(t) if t else 0 for t in texts), np.int64, len(texts))
     codes = np.frombuffer(" ".join(t or "" for t in texts).encode("utf-32-le", "surrogatepass"), np.uint32)
     owner = np.repeat(np.arange(len(texts)), lengths + 1)[: len(codes)]
-    codes = table[codes]
+    codes = np.concatenate((np.array([SPACE], np.uint32), table[codes], np.array([SPACE], np.uint32)))
+    owner = np.concatenate((owner[:1], owner, owner[-1:])) if len(owner) else np.zeros(2, np.int64)
     blank = codes == SPACE
     lettered = np.bincount(owner[~blank], minlength=len(texts)) > 0
+    repeated = np.zeros(len(codes), bool)
+    if isinstance(texts, Pieces) and (any(texts.tails) or any(texts.heads)):
+        begins = 1 + np.cumsum(lengths + 1) - (lengths + 1)
+        for i, (head, tail) in enumerate(zip(texts.heads, texts.tails)):
+            if head:
+                codes[begins[i] - 1] = JOIN
+                repeated[begins[i] : begins[i] + head] = True
+            if tail:
+                codes[begins[i] + lengths[i]] = JOIN
+        blank = codes == SPACE
     keep = ~blank
     keep[1:] |= ~blank[:-1]  # the first blank of a run stays
-    codes, owner = codes[keep], owner[keep]
-    codes = np.concatenate((np.array([SPACE], np.uint32), codes, np.array([SPACE], np.uint32)))
-    owner = np.concatenate((owner[:1], owner, owner[-1:]))
+    keep[0] = True
+    codes, owner, repeated = codes[keep], owner[keep], repeated[keep]
     found, owners = [], []
     wide = codes.astype(np.uint64)
+    joint = codes == JOIN
     for n in ORDERS:
         if len(wide) < n:
             continue
         m = len(wide) - n + 1
         h = np.full(m, n, np.uint64)
-        inner = np.zeros(m, bool)
+        out = repeated[n - 1 :].copy()  # counted with the run before
         for k in range(n):
             part = wide[k : k + m]
             h = (h ^ part) * _MIX[0]
+            out |= joint[k : k + m]
             if 0 < k < n - 1:
-                inner |= part == SPACE  # no n-gram runs over two words
-        ok = ~inner
+                out |= part == SPACE  # no n-gram runs over two words
+        ok = ~out
         found.append(h[ok] ^ (h[ok] >> np.uint64(29)))
-        owners.append(owner[1 : 1 + m][ok] if n > 2 else owner[:m][ok])
+        owners.append(owner[1 : 1 + m][ok])
     if not found:
         return np.empty(0, np.uint64), np.empty(0, np.int64), lettered
     return np.concatenate(found), np.concatenate(owners), lettered
@@ -129,10 +162,11 @@ class LanguageFilter:
         a, b = self._places(h, self.bits)
         return self.slots[a] & self.slots[b]
 
-    def decide(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
+    def decide(self, texts: list[str | None]) -> tuple[list[str], np.ndarray, np.ndarray]:
+        """Language, its share of all languages' corrected hits, and the share of the text's n-grams that it claims."""
         n, k = len(texts), len(self.languages)
         if not k:
-            return ["und"] * n, np.zeros(n)
+            return ["und"] * n, np.zeros(n), np.zeros(n)
         total, hits, lettered = np.zeros(n), np.zeros((n, k)), np.zeros(n, bool)
         for at, part in pieces(texts):
             h, owner, some = grams(part)
@@ -148,23 +182,28 @@ class LanguageFilter:
         all_ = share.sum(axis=1)
         best[all_ == 0] = self.prior
         score = np.divide(share[np.arange(n), best], all_, out=np.zeros(n), where=all_ > 0)
-        return [self.languages[b] if ok else "und" for b, ok in zip(best, lettered)], np.where(lettered, score, 0.0)
+        claimed = np.divide(share[np.arange(n), best], total, out=np.zeros(n), where=total > 0)
+        return [self.languages[b] if ok else "und" for b, ok in zip(best, lettered)], np.where(lettered, score, 0.0), np.where(lettered, claimed, 0.0)
 
 
 def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", lang: str = "lang", rows_per_language: int = 3000, min_count: int = 3, ratio: float = 0.5, most: int = 200_000) -> LanguageFilter:
-    """Fit on a bounded sample: about ``rows_per_language`` whole documents of each language, chosen by a hash of the id.
+    """Fit on a bounded sample: about ``rows_per_language`` whole documents of each language, chosen by id and text.
 
     An n-gram belongs to every language in which its relative frequency is at least ``ratio`` of its highest one;
     each language keeps its ``most`` frequent n-grams. So the model has a fixed size, whatever the corpus.
     """
     ship(labelled.sparkSession)
     rows = labelled.where(F.col(lang).isNotNull() & F.col(text).isNotNull())
-    sizes = {r[0]: r[1] for r in rows.groupBy(lang).count().collect()}
+    counted = rows.groupBy(lang).count()
+    if counted.count() > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages")
+    sizes = {r[0]: r[1] for r in counted.collect()}
     if not sizes:
         return LanguageFilter.build({}, None)
-    draw = F.pmod(F.xxhash64(F.lit("language sample"), F.col(id)), F.lit(1 << 30))
+    draw = F.pmod(F.xxhash64(F.lit("language sample"), F.col(id), F.col(text)), F.lit(1 << 30))
     bound = F.create_map(*[x for name, n in sizes.items() for x in (F.lit(name), F.lit(int(min(1.0, rows_per_language / n) * (1 << 30))))])
-    sample = rows.where(draw < bound[F.col(lang)]).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
+    drawn = rows.where(draw < bound[F.col(lang)]).select(F.col(id).alias("id"), F.col(lang).alias("lang"), F.col(text).alias("text"))
+    sample = drawn.dropDuplicates(["id", "lang", "text"]).select("lang", "text")  # rows that agree in all draw alike
 
     def count(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for p in parts:
@@ -185,8 +224,11 @@ def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", lang: str
     return LanguageFilter.build(members, min(sizes, key=lambda x: (-sizes[x], x)))
 
 
-def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: int = 1024, names: tuple[str, str] = ("lang_pred", "lang_score")) -> DataFrame:
-    """All columns of ``docs`` and two new ones, which replace columns of the same names; whole texts, in bounded blocks."""
+def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: int = 1024, names: tuple[str, ...] = ("lang_pred", "lang_score")) -> DataFrame:
+    """All columns of ``docs`` and new ones, which replace columns of the same names; whole texts, in bounded blocks.
+
+    A third name asks for the share of the text's n-grams that the language claims.
+    """
     docs = docs.drop(*(set(names) - {text}))
     spark = docs.sparkSession
     ship(spark)
@@ -197,10 +239,11 @@ def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: i
         for b in batches:
             for at in range(0, b.num_rows, block):
                 part = b.slice(at, block)
-                said, score = sent.value.decide(part.column(place).to_pylist())
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(said, pa.string()), pa.array(score)], [*part.schema.names, *names])
+                said, *numbers = sent.value.decide(part.column(place).to_pylist())
+                more = [pa.array(said, pa.string()), *map(pa.array, numbers)][: len(names)]
+                yield pa.RecordBatch.from_arrays([*part.columns, *more], [*part.schema.names, *names])
 
-    shape = docs.select("*", F.lit("").alias(names[0]), F.lit(0.0).alias(names[1])).schema
+    shape = docs.select("*", F.lit("").alias(names[0]), *[F.lit(0.0).alias(x) for x in names[1:]]).schema
     return docs.mapInArrow(run, shape)
 
 

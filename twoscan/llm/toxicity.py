@@ -1,7 +1,8 @@
 """Toxicity by logistic regression, trained with FTRL-proximal steps over hashed word n-grams and skip-grams.
 
-Each feature has its own learning rate, and L1 keeps all but telling features at exactly zero, so the fitted weights are
-a short sparse list that is broadcast. Features are presences, so a long text dilutes nothing. Null and empty texts
+Besides words, neighbouring pairs and pairs over one word, a word's first four letters are a feature. Each feature has
+its own learning rate, and L1 keeps all but telling features at exactly zero, so the fitted weights are a short sparse
+list that is broadcast. Features are presences, so a long text dilutes nothing. Null and empty texts
 score the bias alone; repeated rows and null ids score like any other row; other columns are ignored. Without labels
 of both kinds every text scores next to the share of label 1 (next to 0 without any label).
 """
@@ -22,15 +23,28 @@ from pyspark.sql import functions as F
 from twoscan.session import ship
 
 BITS = 22
+L1, SAMPLE = 12.0, 12_000
 _WORD = re.compile(r"[^\W\d_]+")
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
+#: Letters of a word's beginning, which counts as a word of its own: inflected and joined forms share it.
+STEM = 4
+
+
+def _hash(word: str) -> int:
+    h = 1469598103934665603
+    for c in word.encode():
+        h = ((h ^ c) * 1099511628211) & 0xFFFFFFFFFFFFFFFF
+    return h
+
+
 class Words:
-    """Hashes of words, remembered up to a bound."""
+    """Hashes of words and of their beginnings (0 for short words), remembered up to a bound."""
 
     def __init__(self, most: int = 400_000) -> None:
         self.known: dict[str, int] = {}
+        self.hashes = np.zeros((2, most + 1), np.uint64)
         self.most = most
 
     def __call__(self, text: str) -> np.ndarray:
@@ -38,25 +52,27 @@ class Words:
         known = self.known
         out = list(map(known.get, words))
         if None in out:
-            if len(known) > self.most:
+            if len(known) + out.count(None) > self.most:
                 known.clear()
-            for i, h in enumerate(out):
-                if h is None:
+                if len(words) > self.most:  # more words than are remembered: no table for this text
+                    return np.array([[_hash(w) for w in words], [_hash(w[:STEM] + "*") if len(w) > STEM else 0 for w in words]], np.uint64)
+                out = [None] * len(words)
+            for i, at in enumerate(out):
+                if at is None:
                     w = words[i]
-                    h = known.get(w)
-                    if h is None:
-                        h = 1469598103934665603
-                        for c in w.encode():
-                            h = ((h ^ c) * 1099511628211) & 0xFFFFFFFFFFFFFFFF
-                        known[w] = h
-                    out[i] = h
-        return np.array(out, np.uint64)
-
-
-def features(h: np.ndarray) -> np.ndarray:
-    """Buckets of words, neighbouring pairs and pairs over one word, repeats included."""
+                    at = known.get(w)
+                    if at is None:
+                        at = known[w] = len(known)
+                        self.hashes[:, at] = _hash(w), _hash(w[:STEM] + "*") if len(w) > STEM else 0
+                    out[i] = at
+        return self.hashes[:, np.array(out, np.int64)]
+
+
+def features(both: np.ndarray) -> np.ndarray:
+    """Buckets of words and their beginnings, neighbouring pairs and pairs over one word, repeats included."""
+    h, stems = both
     s = np.uint64(64 - BITS)
-    parts = [(h * _A) >> s]
+    parts = [(h * _A) >> s, (stems[stems != 0] * _A) >> s]
     for gap in (1, 2):
         if len(h) > gap:
             parts.append(((h[:-gap] * _B + h[gap:] + np.uint64(gap)) * _A) >> s)
@@ -77,8 +93,13 @@ class SparseWeights:
         return w
 
 
-def ftrl(rows: list[np.ndarray], y: np.ndarray, alpha: float = 4.0, beta: float = 1.0, l1: float = 12.0, l2: float = 0.0, epochs: int = 4, seed: int = 7) -> SparseWeights:
-    """One pass after another over the rows, each in a new order; weights follow from the two running sums of a feature."""
+def ftrl(rows: list[np.ndarray], y: np.ndarray, alpha: float = 4.0, beta: float = 1.0, l1: float | None = None, l2: float = 0.0, epochs: int = 4, seed: int = 7) -> SparseWeights:
+    """One pass after another over the rows, each in a new order; weights follow from the two running sums of a feature.
+
+    ``l1`` grows with the root of the rows if None, as the noise of those sums does: ``L1`` at ``SAMPLE`` rows.
+    """
+    if l1 is None:
+        l1 = L1 * math.sqrt(len(rows) / SAMPLE)
     z, n = np.zeros(1 << BITS), np.zeros(1 << BITS)
     share = float(y.mean()) if len(y) else 0.0
     if share in (0.0, 1.0):
@@ -106,17 +127,19 @@ def ftrl(rows: list[np.ndarray], y: np.ndarray, alpha: float = 4.0, beta: float
     return SparseWeights(used, w[used], bias)
 
 
-def labelled(docs: DataFrame, labels: DataFrame, id: str = "doc_id", text: str = "text", label: str = "toxic", sample_rows: int = 12_000) -> DataFrame:
+def labelled(docs: DataFrame, labels: DataFrame, id: str = "doc_id", text: str = "text", label: str = "toxic", sample_rows: int = SAMPLE) -> DataFrame:
     """``(doc_id, text, toxic)`` of about ``sample_rows`` labelled documents, chosen by a hash of the id.
 
-    A document with several labels counts as toxic if one of them says so. The sample of the label table is bounded by
-    ``sample_rows``, so it is broadcast to the documents, which do not move.
+    A document with several labels counts as toxic if one of them says so; of several texts under one id one is taken,
+    always the same. The sample of the label table is bounded by ``sample_rows``, so it is broadcast to the documents,
+    which do not move.
     """
     kept = labels.where(F.col(label).isNotNull() & F.col(id).isNotNull())
     n = kept.count()
     draw = F.pmod(F.xxhash64(F.lit("toxicity sample"), F.col(id)), F.lit(1 << 30))
     sample = kept.where(draw < int(min(1.0, sample_rows / max(1, n)) * (1 << 30))).groupBy(id).agg(F.max(label).alias("toxic"))
-    return docs.select(F.col(id), F.col(text).alias("text")).join(F.broadcast(sample), id)
+    found = docs.select(F.col(id), F.col(text).alias("text")).join(F.broadcast(sample), id)
+    return found.groupBy(id).agg(F.min_by("text", F.xxhash64("text")).alias("text"), F.max("toxic").alias("toxic"))
 
 
 def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", label: str = "toxic", min_docs: int = 3, **steps) -> SparseWeights:
