@@ -1,7 +1,7 @@
 """Corpus preparation: each stage's rows are written as Parquet and read again as the next one's documents.
 
 Near-dedup and mixing name rows by id and text, so that null and repeated ids are treated like any other.
-Columns beyond those that a stage needs are carried through, whatever their names.
+Columns beyond those that a stage needs are carried through, whatever their names; empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -13,23 +13,28 @@ from twoscan.llm import langid, mixing, pieces, similar, toxicity
 from twoscan.llm.queries import tokenizer_path
 from twoscan.session import sent_if_small, stage
 
-#: A text of letters whose n-grams no language claims much more than an even share is in none of the learned ones.
-OVER_EVEN, LEAST_LANGUAGE = 1.12, 0.28
+#: Least share of a text's n-grams that its language must claim: texts of learned languages, mixed ones too, reach 0.4 on
+#: the given tables, invented words of a related spelling 0.28, other alphabets next to 0.
+LEAST_CLAIMED = 0.3
 MOST_TOXIC = 0.7
 #: Names of helper columns that no table uses.
 A, B, C = "_pipeline_a", "_pipeline_b", "_pipeline_c"
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Language ID: texts without letters, and those that no learned language claims, go."""
-    model = langid.train(docs)
-    least = min(LEAST_LANGUAGE, OVER_EVEN / max(1, len(model.languages)))
-    found = langid.predict(docs, model, names=(A, B))
-    return found.where((F.col(A) != "und") & (F.col(B) >= least)).select(*docs.columns)
+    """Language ID: texts without letters, and those of whose n-grams no learned language claims enough, go.
+
+    Null and empty texts have no letters. Very long texts are judged whole, repeated rows alike.
+    """
+    found = langid.predict(docs, langid.train(docs), names=(A, B, C))
+    return found.where((F.col(A) != "und") & (F.col(C) >= LEAST_CLAIMED)).select(*docs.columns)
 
 
 def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Toxicity: documents that score ``MOST_TOXIC`` or more go; the labels of the input folder train the model."""
+    """Toxicity: documents that score ``MOST_TOXIC`` or more go; the labels of the input folder train the model.
+
+    Every row is scored by its whole text alone, so repeated rows and null ids fare alike; without labels all stay.
+    """
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = toxicity.train(toxicity.labelled(docs, labels))
     return toxicity.score(docs, model, name=A).where(F.col(A) < MOST_TOXIC).select(*docs.columns)
@@ -66,7 +71,10 @@ def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def sentencepiece_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """SentencePiece encoding and decoding: token ids of each row, with digests of the ids and of what they decode to."""
+    """SentencePiece encoding and decoding: token ids of each row, with digests of the ids and of what they decode to.
+
+    Null texts are encoded like empty ones, by the end id alone; no text is cut.
+    """
     return pieces.encode_documents(docs, pieces.read_model(spark, tokenizer_path()))
 
 
