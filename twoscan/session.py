@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 _shipped: dict[str, bool] = {}
 _folders: dict[str, str] = {}
 _staged: dict[str, object] = {}  # paths of this application's staged tables, with their session
+_tables: dict[str, str] = {}  # names under which some of them are registered
 
 
 def ship(spark: SparkSession) -> None:
@@ -59,11 +60,13 @@ def stage(df: DataFrame, tag: str) -> DataFrame:
     return back
 
 
-def track(spark: SparkSession, path: str) -> None:
-    """Have a path of the shared folder removed when the application ends in order."""
+def track(spark: SparkSession, path: str, table: str | None = None) -> None:
+    """Have a path of the shared folder, and the table registered on it, removed when the application ends in order."""
     if not _staged:
         atexit.register(_sweep)
     _staged[path] = spark
+    if table:
+        _tables[path] = table
 
 
 def _delete(spark: SparkSession, path: str) -> None:
@@ -71,6 +74,8 @@ def _delete(spark: SparkSession, path: str) -> None:
     where = sc._jvm.org.apache.hadoop.fs.Path(path)
     where.getFileSystem(sc._jsc.hadoopConfiguration()).delete(where, True)
     _staged.pop(path, None)
+    if path in _tables:
+        spark.sql(f"DROP TABLE IF EXISTS {_tables.pop(path)}")
 
 
 def _sweep() -> None:
