@@ -3,9 +3,12 @@
 A word scores the relative count of the longest n-gram that ends at it and stands at least ``min_count`` times in the
 corpus, each step back to a shorter one costing a factor. Texts are lower-cased in A-Z and split at ASCII white space.
 
-Documents work in blocks. A block sends each of its distinct n-grams once, whatever their number of uses, to the
+Words and n-grams are known by 64-bit hashes; two that collide count as one (of a billion different n-grams about one
+in 40 runs holds such a pair). Documents work in blocks. A block sends each of its distinct n-grams once, whatever their number of uses, to the
 partition of the n-gram's hash; that partition adds up the counts and returns them to the blocks that asked, in the
-order asked. So no common n-gram is hot, and what moves is the packed hashes and their counts, not one row per use.
+order asked. So no common n-gram is hot, and what moves is the packed hashes and their counts, not one row per use. A
+row holds what one block asks of one partition: never more rows than distinct n-grams of the blocks, as empty ones are
+not sent, and far fewer until a corpus has so many partitions that a block sends each of them only a few.
 An n-gram of three words or more is only asked for if both n-grams of one word less inside it reach ``min_count``, as
 else it cannot reach it either. Blocks are kept in a table bucketed by block, so answers come to them and they stay.
 
@@ -34,6 +37,7 @@ ORDER = 3
 FACTOR = 0.4
 SCALE = 1_000_000  # scores are summed as whole millionths of a natural logarithm, so that sums do not depend on order
 BLOCK_WORDS = 2_000_000
+BUCKET_BYTES = 16 << 20
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
@@ -118,7 +122,7 @@ def _bucketed(blocks: DataFrame, buckets: int) -> DataFrame:
     name = f"twoscan_lm_{uuid.uuid4().hex}"
     path = f"{shared_folder(spark)}/{name}"
     blocks.write.bucketBy(buckets, "block").option("path", path).saveAsTable(name)
-    track(spark, path)
+    track(spark, path, name)
     return spark.table(name)
 
 
@@ -159,7 +163,10 @@ def score(docs: DataFrame, text: str = "text", id: str = "doc_id", order: int =
     spark = docs.sparkSession
     ship(spark)
     rows = docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text"))
-    blocks = _bucketed(_token_blocks(rows, block_words), int(spark.conf.get("spark.sql.shuffle.partitions")))
+    # Buckets follow the size of the texts, so that no task's share grows with the corpus.
+    size = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), math.ceil(size / BUCKET_BYTES))
+    blocks = _bucketed(_token_blocks(rows, block_words), buckets)
     total = blocks.select(F.coalesce(F.sum(F.aggregate("sizes", F.lit(0).cast("bigint"), lambda a, x: a + x)), F.lit(0))).first()[0]
     # A partition holds at most about 4 million of the n-grams sent; there are never more than one per word and length.
     parts = parts or max(2 * slots(spark) if total > 1_000_000 else 2, math.ceil(total / 4_000_000))
@@ -167,8 +174,9 @@ def score(docs: DataFrame, text: str = "text", id: str = "doc_id", order: int =
 
     def packed(b: _Block, block: int, n: int, h: np.ndarray) -> pd.DataFrame:
         u, c = np.unique(h, return_counts=True)
-        cut = np.searchsorted(u // step, np.arange(parts + 1))
-        rows = [(n, k, block, e - s, _squeeze(u[s:e]), zlib.compress(c[s:e].astype(np.uint32).tobytes(), 1)) for k, (s, e) in enumerate(zip(cut[:-1], cut[1:])) if e > s]
+        part, heads = np.unique(u // step, return_index=True)  # ascending like u; parts that get nothing get no row
+        cuts = zip(part.tolist(), heads.tolist(), np.append(heads[1:], len(u)).tolist())
+        rows = [(n, k, block, e - s, _squeeze(u[s:e]), zlib.compress(c[s:e].astype(np.uint32).tobytes(), 1)) for k, s, e in cuts]
         return pd.DataFrame(rows, columns=["n", "part", "block", "size", "keys", "counts"])
 
     def ask_short(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
