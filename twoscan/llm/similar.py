@@ -13,12 +13,14 @@ ignored, and very long texts are read whole.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from twoscan.llm.components import connected_components
 from twoscan.llm.simhash import majority, near_links, shingles
@@ -143,14 +145,52 @@ def _last_pairs(open_: DataFrame, met: DataFrame) -> DataFrame:
     b = side(known, "b", "key")
     whole = known.where("whole IS NOT NULL").groupBy("key").agg(F.max("whole").alias("whole"))
     inside = a.drop("whole").join(whole, "key", "left").join(b, "key").where(apart & (strange | _possible()))
-    added = known.where("adds > 0").select("leader", "node", "fp", "component", "adds", "lacks", "whole").distinct()
-    tokens = met.select(F.col("a").alias("node"), F.col("b").alias("leader"), F.explode("fresh").alias("token")).join(added.select("node", "leader", "component"), ["node", "leader"])
-    met_in = tokens.groupBy("leader", "token").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("leader", "token")
-    rare = stage(tokens.join(met_in, ["leader", "token"]).join(added.drop("component"), ["node", "leader"]), "added-shingles")
-    share = side(rare, "a", "leader", "token", "whole").join(side(rare, "b", "leader", "token"), ["leader", "token"]).where(apart)
-    counted = share.groupBy("leader", *[f"{x}_{c}" for x in "ab" for c in ("node", "adds", "lacks")], "whole").agg(F.count("*").alias("common"))
-    across = counted.where(_possible(F.col("common")))
-    return inside.select(F.col("a_node").alias("a"), F.col("b_node").alias("b")).unionByName(across.select(F.col("a_node").alias("a"), F.col("b_node").alias("b"))).distinct()
+    across = _adding_alike(known, met, side, apart)
+    return inside.select(F.col("a_node").alias("a"), F.col("b_node").alias("b")).unionByName(across).distinct()
+
+
+def _adding_alike(known: DataFrame, met: DataFrame, side: Callable, apart: Column) -> DataFrame:
+    """Pairs that share enough of what both add to their leader.
+
+    How many a text must share at least follows from how the others of its leader differ; what all of them add, because
+    the leader is an odd copy, is then too little. So texts meet by the rarest of their shared shingles only, as many as
+    leave less than that number out.
+    """
+    p, q = LEAST
+    home = known.where("node = leader").select("leader", F.col("component").alias("home")).distinct()
+    nodes = known.where("adds IS NOT NULL").select("leader", "node", "fp", "component", "adds", "lacks", "whole").distinct()
+    nodes = stage(nodes.join(home, "leader").withColumn("at_home", F.col("component") == F.col("home")).drop("home"), "open-nodes")
+    tokens = met.select(F.col("a").alias("node"), F.col("b").alias("leader"), F.explode("fresh").alias("token")).join(nodes.select("node", "leader", "component"), ["node", "leader"])
+    often = tokens.groupBy("leader", "token").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("often")).where("low < high")
+    held = stage(tokens.select("node", "leader", "token").join(often.select("leader", "token", "often"), ["leader", "token"]), "added-shingles")
+    # Texts of the leader's group meet others only; of those that lack as many, the one that adds least asks for least.
+    mine = nodes.where("adds > 0").select("leader", "at_home", "lacks").distinct()
+    theirs = nodes.where("adds > 0").groupBy("leader", F.col("at_home").alias("their_home"), F.col("lacks").alias("their_lacks")).agg(F.min("adds").alias("their_adds"))
+    asks = (F.col("lacks") + F.col("their_lacks")) * q + F.col("their_adds") * p - F.least("lacks", "their_lacks") * (p + q)
+    asked = mine.join(theirs, "leader").where(~(F.col("at_home") & F.col("their_home"))).groupBy("leader", "at_home", "lacks").agg(F.min(asks).alias("asks"))
+    need = F.greatest(F.lit(1), F.ceil((F.col("adds") * p + F.col("asks") - F.col("whole") * (q - p)) / F.lit(float(p + q)))).cast("int")
+    able = nodes.join(held.groupBy("leader", "node").agg(F.count("*").cast("int").alias("shares")), ["leader", "node"])
+    able = able.join(asked, ["leader", "at_home", "lacks"]).withColumn("most", F.col("shares") - need + 1).where("most > 0")
+    rarest = Window.partitionBy("leader", "node").orderBy("often", "token")
+    kept = held.join(able, ["leader", "node"]).withColumn("place", F.row_number().over(rarest)).where("place <= most")
+    kept = stage(kept.select("leader", "token", "node", "fp", "component", "adds", "lacks", "whole", "shares"), "rarest-shingles")
+    two = side(kept, "a", "leader", "token", "whole", F.col("shares").alias("a_shares")).join(side(kept, "b", "leader", "token", F.col("shares").alias("b_shares")), ["leader", "token"])
+    met_in = two.where(apart & _possible(F.least("a_shares", "b_shares")))
+    return met_in.select(F.col("a_node").alias("a"), F.col("b_node").alias("b")).distinct()
+
+
+def _leaders(shared: DataFrame) -> DataFrame:
+    """``key, leader, led``: each bucket's text next to the bits that most fingerprints of the bucket have, and its own bits.
+
+    Copies that were changed in different places agree on the bits of the text they come from; of several texts with such
+    bits the one that meets most others is least changed.
+    """
+    bit = lambda i: F.shiftrightunsigned("fp", i).bitwiseAND(F.lit(1))
+    counts = shared.groupBy("key").agg(F.count("*").alias("n"), *[F.sum(bit(i)).alias(f"s{i}") for i in range(64)])
+    most = reduce(Column.bitwiseOR, [F.when(F.col(f"s{i}") * 2 > F.col("n"), F.lit(1 << i if i < 63 else -(1 << 63)).cast("bigint")).otherwise(0) for i in range(64)])
+    far = F.bit_count(F.col("fp").bitwiseXOR(F.col("most")))
+    next_ = shared.join(counts.select("key", most.alias("most")), "key").groupBy("key").agg(F.min(F.struct(far.alias("far"), (-F.col("weight")).alias("met"), "node", "fp")).alias("next"))
+    return next_.select("key", F.col("next.node").alias("leader"), F.col("next.fp").alias("led"))
 
 
 def groups(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataFrame:
@@ -162,10 +202,8 @@ def groups(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataFrame
     every = stage(nodes.select("node", "fp", F.explode("bands").alias("key")), "buckets")
     shared = stage(every.join(every.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "key"), "shared")
     unstage(every)
-    # The text that a group was copied from meets more others than its copies do, so it leads its buckets.
-    weighed = stage(shared.join(shared.groupBy("node").agg(F.sum("n").alias("weight")), "node").select("key", "node", "fp", "weight"), "weighed")
-    top = weighed.groupBy("key").agg(F.max(F.struct("weight", "node", "fp")).alias("top")).select("key", F.col("top.node").alias("leader"), F.col("top.fp").alias("led"))
-    placed = stage(weighed.join(top, "key").drop("weight"), "placed")
+    weighed = stage(shared.join(shared.groupBy("node").agg(F.sum("n").alias("weight")), "node").drop("n"), "weighed")
+    placed = stage(weighed.drop("weight").join(_leaders(weighed), "key"), "placed")
     unstage(shared, weighed)
     led = placed.where((F.col("node") != F.col("leader")) & _near("fp", "led")).select(F.col("node").alias("a"), F.col("leader").alias("b"))
     first = stage(index_pairs(nodes).unionByName(led).distinct(), "first-pairs")
