@@ -4,11 +4,15 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import ctypes
+import gc
 import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -102,6 +106,24 @@ def sent_if_small(staged: DataFrame, most: int = MOST_SENT) -> DataFrame:
     return F.broadcast(staged) if staged.count() <= most else staged
 
 
+def tidy() -> None:
+    """Give memory that a Python worker has freed back to the system: workers live on and run other tasks."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def tidied(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """``run`` over a partition's batches, and ``tidy`` once they are through."""
+
+    def wrapped(batches: Iterator) -> Iterator:
+        yield from run(batches)
+        tidy()
+
+    return wrapped
+
+
 def slots(spark: SparkSession) -> int:
     """Tasks that run at once, as far as the session knows."""
     return max(2, spark.sparkContext.defaultParallelism)
