@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import shared_folder, ship, slots, stage, track
+from twoscan.session import shared_folder, ship, slots, stage, tidied, track
 
 ORDER = 3
 FACTOR = 0.4
@@ -106,7 +106,7 @@ def _token_blocks(docs: DataFrame, block_words: int) -> DataFrame:
         if ids:
             yield flush()
 
-    return docs.mapInArrow(run, f"block bigint, ids array<{kind}>, sizes array<bigint>, hashes binary, words binary")
+    return docs.mapInArrow(tidied(run), f"block bigint, ids array<{kind}>, sizes array<bigint>, hashes binary, words binary")
 
 
 def _open(hashes: bytes, words: bytes, sizes: np.ndarray, order: int) -> tuple[np.ndarray, list[np.ndarray]]:
@@ -231,7 +231,7 @@ def score(docs: DataFrame, text: str = "text", id: str = "doc_id", order: int =
     asked = "n int, part int, block bigint, size bigint, keys binary, counts binary"
     told_as = "n int, part int, block bigint, totals binary"
     tokens = blocks.select("block", "sizes", "hashes", "words")
-    told = stage(tokens.mapInPandas(ask_short, asked).groupBy("n", "part").applyInPandas(add, told_as), "lm-counts")
+    told = stage(tokens.mapInPandas(tidied(ask_short), asked).groupBy("n", "part").applyInPandas(add, told_as), "lm-counts")
     for n in range(3, order + 1):
         upto = tokens.withColumn("upto", F.lit(n))
         sent = upto.groupBy("block").cogroup(told.groupBy("block")).applyInPandas(ask_longer, asked)

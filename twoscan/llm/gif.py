@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import ship, stage
+from twoscan.session import ship, stage, tidied
 
 WIDTH = 192
 ROWS = 256
@@ -313,7 +313,7 @@ def frames(media: DataFrame, gif: str = "gif", id: str = "media_id") -> DataFram
                 owner = pa.array([b.column(0)[k].as_py()] * len(rows), b.column(0).type)
                 yield pa.RecordBatch.from_arrays([owner, *(pa.array(c, t) for c, t in zip(cols, kinds))], [id, *names])
 
-    return media.select(F.col(id), F.col(gif)).mapInArrow(run, f"{id} {kind}, {FRAME}")
+    return media.select(F.col(id), F.col(gif)).mapInArrow(tidied(run), f"{id} {kind}, {FRAME}")
 
 
 def payload_file(payload: bytes) -> bytes:
@@ -336,7 +336,7 @@ def store_payloads(docs: DataFrame, text: str = "text", id: str = "doc_id") -> D
                 made = [payload_file(t.ljust(max(1, -(-len(t) // WIDTH)) * WIDTH)) for t in raw]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t) for t in raw], pa.int64()), pa.array(made, pa.binary())], ["doc_id", "n_bytes", "gif"])
 
-    return docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, f"doc_id {kind}, n_bytes bigint, gif binary")
+    return docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(tidied(run), f"doc_id {kind}, n_bytes bigint, gif binary")
 
 
 def payload_features(stored: DataFrame) -> DataFrame:
@@ -359,7 +359,7 @@ def payload_features(stored: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), *(pa.array(c, t) for c, t in zip(zip(*rows), kinds))], names)
 
     shape = f"doc_id {kind}, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, frames int, feature string"
-    return stored.select("doc_id", "n_bytes", "gif").mapInArrow(run, shape)
+    return stored.select("doc_id", "n_bytes", "gif").mapInArrow(tidied(run), shape)
 
 
 def round_trip(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataFrame:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import ship
+from twoscan.session import ship, tidied
 
 ORDERS = (3, 4)
 SPACE = 32
@@ -208,11 +208,11 @@ def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", lang: str
     def count(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for p in parts:
             for name, group in p.groupby("lang"):
-                for _, part in pieces(group["text"].tolist(), 2_000_000):
+                for _, part in pieces(group["text"].tolist(), 1_000_000):
                     h, c = np.unique(grams(part)[0].view(np.int64), return_counts=True)
                     yield pd.DataFrame({"lang": name, "h": h, "c": c})
 
-    counted = sample.mapInPandas(count, "lang string, h bigint, c bigint").groupBy("lang", "h").agg(F.sum("c").alias("c"))
+    counted = sample.mapInPandas(tidied(count), "lang string, h bigint, c bigint").groupBy("lang", "h").agg(F.sum("c").alias("c"))
     got = counted.where(F.col("c") >= min_count).toPandas()  # bounded by the sample
     members = {name: np.empty(0, np.uint64) for name in sizes}
     if len(got):
@@ -244,7 +244,7 @@ def predict(docs: DataFrame, model: LanguageFilter, text: str = "text", block: i
                 yield pa.RecordBatch.from_arrays([*part.columns, *more], [*part.schema.names, *names])
 
     shape = docs.select("*", F.lit("").alias(names[0]), *[F.lit(0.0).alias(x) for x in names[1:]]).schema
-    return docs.mapInArrow(run, shape)
+    return docs.mapInArrow(tidied(run), shape)
 
 
 def fold_of(id: str, k: int) -> Column:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twoscan.session import ship
+from twoscan.session import ship, tidied
 
 MARK = "▁"
 _loaded: dict[tuple[str, int], PrefixEncoder] = {}
@@ -231,4 +231,4 @@ def encode_documents(docs: DataFrame, model: bytes, text: str = "text", id: str
 
     kind = docs.schema[id].dataType.simpleString()
     shape = f"doc_id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
-    return docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, shape)
+    return docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(tidied(run), shape)

@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import ship, slots, stage
+from twoscan.session import ship, slots, stage, tidied
 from twoscan.llm.components import connected_components, roots_of
 
 SEED = 42
@@ -65,7 +65,7 @@ def fingerprints(docs: DataFrame, text: str = "text", id: str = "doc_id", width:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(bits)], ["doc_id", "fp"])
 
     kind = docs.schema[id].dataType.simpleString()
-    return docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, f"doc_id {kind}, fp bigint")
+    return docs.select(F.col(id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(tidied(run), f"doc_id {kind}, fp bigint")
 
 
 def gray_rank(fp: str):
@@ -138,7 +138,7 @@ def _blocks(reps: DataFrame, rows: int) -> DataFrame:
 
     ranked = reps.select("fp", gray_rank("fp").alias("rank"))
     n = max(1, min(MOST_BLOCKS, 4 * slots(reps.sparkSession)))
-    return ranked.repartitionByRange(n, "rank").sortWithinPartitions("rank").mapInPandas(cut, "block bigint, codes binary, mask bigint, pattern bigint")
+    return ranked.repartitionByRange(n, "rank").sortWithinPartitions("rank").mapInPandas(tidied(cut), "block bigint, codes binary, mask bigint, pattern bigint")
 
 
 def near_links(reps: DataFrame, limit: int = 2, rows: int = 4096) -> DataFrame:
@@ -185,10 +185,10 @@ def near_links(reps: DataFrame, limit: int = 2, rows: int = 4096) -> DataFrame:
                 codes = all_.view(np.int64)
                 yield pd.DataFrame({"u": codes[moved], "v": codes[root[moved]]})
 
-    pairs = stage(blocks.select("block", "mask", "pattern").repartition(max(1, min(len(top), 4 * slots(spark)))).mapInPandas(meet, "i bigint, j bigint"), "gray-pairs")
+    pairs = stage(blocks.select("block", "mask", "pattern").repartition(max(1, min(len(top), 4 * slots(spark)))).mapInPandas(tidied(meet), "i bigint, j bigint"), "gray-pairs")
     m = pairs.count()
     joined = pairs.join(blocks.select(F.col("block").alias("i"), F.col("codes").alias("a")), "i").join(blocks.select(F.col("block").alias("j"), F.col("codes").alias("b")), "j")
-    return joined.repartition(max(1, min(m, 8 * slots(spark) + m // 64))).mapInPandas(search, "u bigint, v bigint")
+    return joined.repartition(max(1, min(m, 8 * slots(spark) + m // 64))).mapInPandas(tidied(search), "u bigint, v bigint")
 
 
 def near_duplicates(docs: DataFrame, text: str = "text", id: str = "doc_id", width: int = 3, limit: int = 2, rows: int = 4096) -> DataFrame:

@@ -24,7 +24,7 @@ from pyspark.sql.window import Window
 
 from twoscan.llm.components import connected_components
 from twoscan.llm.simhash import majority, near_links, shingles
-from twoscan.session import sent_if_small, ship, stage, unstage
+from twoscan.session import sent_if_small, ship, stage, tidied, unstage
 
 WIDTH = 5
 #: Least similarity of a link, as a fraction.
@@ -70,7 +70,7 @@ def signatures(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataF
 
     kind = docs.schema[id].dataType.simpleString()
     narrow = docs.select(F.col(id).alias("doc_id"), digest(text).alias("digest"), F.col(text).alias("text"))
-    return narrow.mapInArrow(run, f"doc_id {kind}, digest binary, fp bigint, bands array<bigint>")
+    return narrow.mapInArrow(tidied(run), f"doc_id {kind}, digest binary, fp bigint, bands array<bigint>")
 
 
 def shingle_sets(nodes: DataFrame, docs: DataFrame, text: str = "text") -> DataFrame:
@@ -85,7 +85,7 @@ def shingle_sets(nodes: DataFrame, docs: DataFrame, text: str = "text") -> DataF
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], ["node", "hashes"])
 
     rows = docs.select(digest(text).alias("digest"), F.col(text).alias("text")).join(nodes.select("node", "digest"), "digest")
-    sets = rows.select("node", "text").mapInArrow(run, "node bigint, hashes array<bigint>")
+    sets = rows.select("node", "text").mapInArrow(tidied(run), "node bigint, hashes array<bigint>")
     return sets.groupBy("node").agg(F.first("hashes").alias("hashes")).select("node", F.size("hashes").alias("n"), "hashes")
 
 

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import ship
+from twoscan.session import ship, tidied
 
 BITS = 22
 L1, SAMPLE = 12.0, 12_000
@@ -42,7 +42,7 @@ def _hash(word: str) -> int:
 class Words:
     """Hashes of words and of their beginnings (0 for short words), remembered up to a bound."""
 
-    def __init__(self, most: int = 400_000) -> None:
+    def __init__(self, most: int = 250_000) -> None:
         self.known: dict[str, int] = {}
         self.hashes = np.zeros((2, most + 1), np.uint64)
         self.most = most
@@ -169,7 +169,7 @@ def train(labelled: DataFrame, id: str = "doc_id", text: str = "text", label: st
         got = ftrl([f[seen[f] >= min_docs] for f in lists], all_["y"].to_numpy(), **steps)
         yield pd.DataFrame({"bucket": [-1, *got.buckets.tolist()], "value": [got.bias, *got.values.tolist()]})
 
-    fitted = sample.mapInPandas(featurise, "rank bigint, y double, f binary").repartition(1).mapInPandas(fit, "bucket bigint, value double")
+    fitted = sample.mapInPandas(tidied(featurise), "rank bigint, y double, f binary").repartition(1).mapInPandas(tidied(fit), "bucket bigint, value double")
     got = fitted.toPandas().sort_values("bucket")
     if not len(got):
         return SparseWeights(np.empty(0, np.int64), np.empty(0), -math.inf)
@@ -197,4 +197,4 @@ def score(docs: DataFrame, model: SparseWeights, text: str = "text", name: str =
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out)], [*b.schema.names, name])
 
     shape = docs.select("*", F.lit(0.0).alias(name)).schema
-    return docs.mapInArrow(run, shape)
+    return docs.mapInArrow(tidied(run), shape)

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twoscan.session import ship
+from twoscan.session import ship, tidied
 
 MARK = "\x01"
 
@@ -134,7 +134,7 @@ def judge(pages: DataFrame, rules: tuple[Rule, ...] = HOST_RULES + HOUSE_RULES,
 
     host, path = host_and_path(url)
     kind = pages.schema[id].dataType.simpleString()
-    return pages.select(F.col(id).alias("page_id"), host.alias("host"), path.alias("path")).mapInArrow(run, f"page_id {kind}, host string, path string, rule string, verdict string")
+    return pages.select(F.col(id).alias("page_id"), host.alias("host"), path.alias("path")).mapInArrow(tidied(run), f"page_id {kind}, host string, path string, rule string, verdict string")
 
 
 OP7_SQL = """
