@@ -635,6 +635,52 @@ def test_graph_alone_recalls_most_links():
     assert (found & true).sum() >= 0.95 * true.sum()
 
 
+def shards_of(raw, parts):
+    out = []
+    for k in range(parts):
+        own = np.arange(k, len(raw), parts)
+        v = raw[own].astype(np.float64)
+        world = smallworld.SmallWorld(v / np.linalg.norm(v, axis=1)[:, None])
+        out.append(smallworld.Shard(raw[own], own, np.ones(len(own), int), world).opened())
+    return out
+
+
+def test_sampled_audits_reach_recall_and_full_audits_are_exact():
+    """4,000 vectors in groups of 1 to 700 over two shards; every two shards meet once and credit both ends."""
+    r = np.random.default_rng(6)
+    sizes = [700, 300, 40, *([5] * 200), *([1] * 1960)]
+    raw = np.concatenate([r.normal(size=24) + r.normal(size=(n, 24)) * 0.09 for n in sizes]).astype(np.float32)
+    raw = raw[r.permutation(len(raw))]
+    unit = raw.astype(np.float64) / np.linalg.norm(raw.astype(np.float64), axis=1)[:, None]
+    true = (unit @ unit.T >= 0.98).sum(axis=1) - 1
+    shards = shards_of(raw, 2)
+    for audit, least in ((smallworld.AUDIT_SHARE, 0.99), (1.0, 1.0)):
+        links, a, b = np.zeros(len(raw), np.int64), [], []
+        for i, left in enumerate(shards):
+            for right in shards[i:]:
+                nodes, found, root = left.met(right, 0.98, audit)
+                np.add.at(links, nodes, found)
+                a.append(nodes)
+                b.append(nodes[root])
+        assert links.sum() >= least * true.sum() and (links <= true).all()
+        if audit == 1.0:
+            assert (links == true).all()
+        root = roots_of(np.concatenate(a), np.concatenate(b), len(raw))
+        i, j = np.nonzero(np.triu(unit @ unit.T >= 0.98, 1))
+        want = roots_of(i, j, len(raw))
+        assert (root == want).mean() >= least
+
+
+def test_only_some_queries_are_counted_exactly():
+    r = np.random.default_rng(8)
+    shard = shards_of(r.normal(size=(3000, 8)).astype(np.float32), 1)[0]
+    seen = []
+    whole = shard.scan
+    shard.scan = lambda queries, which, least: (seen.append(len(which)), whole(queries, which, least))[1]
+    list(shard.found(shard, 0.999))
+    assert seen[0] == smallworld.AUDIT_ROWS and sum(seen[1:]) < 300
+
+
 # Registered queries --------------------------------------------------------------------------------------------------
 
 
