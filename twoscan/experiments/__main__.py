@@ -29,7 +29,7 @@ def main(args: list[str]) -> None:
         "support": lambda: {name: runs.support_sweep(runs.synth(spark, shape, rows)) for name, shape in runs.SHAPES.items()},
         "compares": lambda: compare_rows(runs.synth(spark, runs.SHAPES["T10.I4"], rows), "T10.I4", ("0.75", "0.5", "0.33", "0.25")),
         "reads": lambda: [r for name, shape in runs.SHAPES.items() for r in runs.reads(runs.synth(spark, shape, rows), name, runs.SUPPORTS)],
-        "scale": lambda: {p: runs.scale_up(spark, runs.SHAPES["T10.I4"], (rows, 2 * rows, 5 * rows, 10 * rows), p, rows // 3) for p in ("0.75", "0.25")},
+        "scale": lambda: {p: runs.scale_up(spark, runs.SHAPES["T10.I4"], (rows, 2 * rows, 5 * rows, 10 * rows), p, max(33_000, rows // 3)) for p in ("0.75", "0.25")},
         "length": lambda: runs.length_up(spark, 10 * rows),
     }
     for n in names:
