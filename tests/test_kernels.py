@@ -11,7 +11,7 @@ from hypothesis import strategies as st
 
 from twoscan.functions import tids
 from twoscan.functions.exact import least_count, percent, ratio
-from twoscan.operators import local_kernel, measures
+from twoscan.operators import local_kernel, measures, phase1
 from twoscan.operators.chunking import size_chunks
 from twoscan.operators.phase1 import occurrences
 from twoscan.operators.recount import PoolTree
@@ -184,3 +184,35 @@ def test_chunk_of_many_rare_items_needs_little_memory():
     peak = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
     assert [len(v.sets) for v in got.levels] == [3] and peak < 150 << 20
+
+
+@settings(max_examples=60, deadline=None)
+@given(databases, st.integers(1, 4), st.sampled_from([{}, {"kind": "array"}, {"kind": "hashbits", "width": 16}, {"count_pairs": True}, {"kind": "bits", "count_pairs": False}]))
+def test_written_chunks_give_the_answer_of_held_ones(db, quarter, options):
+    items = pa.array([list(map(str, t)) for t in db], pa.list_(pa.string()))
+    answers = []
+    for chunk in (phase1.Chunk(), phase1.Chunk(3)):
+        for at in range(0, len(items), 2):
+            chunk.add(items.slice(at, 2))
+        answers.append(phase1._answer_table(chunk, 0, Fraction(quarter, 8), options).to_pylist())
+    assert answers[0] == answers[1]
+
+
+def test_one_chunk_of_many_baskets_needs_the_memory_of_a_block():
+    """5,000,000 occurrences of 300,000 items come in batches; coding them at once takes 181 MB of arrays beside the items."""
+    import tracemalloc
+
+    r, vocabulary = np.random.default_rng(0), pa.array([f"item {i}" for i in range(300_000)])
+    offsets = pa.array(np.arange(0, 50_001, 50, dtype=np.int32))
+    tracemalloc.start()
+    arrow, chunk, most = pa.total_allocated_bytes(), phase1.Chunk(), 0
+    for _ in range(100):
+        codes = np.where(r.random(50_000) < 0.5, r.integers(0, 10, 50_000), r.integers(0, 300_000, 50_000))
+        chunk.add(pa.ListArray.from_arrays(offsets, vocabulary.take(pa.array(codes))))
+        most = max(most, pa.total_allocated_bytes() - arrow)
+    occurring, names = chunk.finish(20_000)
+    got = local_kernel.mine_blocks(occurring, chunk.n, 20_000, max_len=1)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert chunk.n == 100_000 and occurring.n_items > 200_000 and len(got.levels[0].sets) == len(names) > 0
+    assert peak + most < 200 << 20, (peak, most)

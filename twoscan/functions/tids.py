@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
+
 import numpy as np
 
 
@@ -27,6 +29,17 @@ class ArrayLists:
         order = np.lexsort((rows, codes))
         return cls(rows[order].astype(np.int32), np.bincount(codes, minlength=n_items), n)
 
+    @classmethod
+    def of_blocks(cls, blocks: Iterable[tuple[np.ndarray, np.ndarray]], lengths: np.ndarray, n: int) -> ArrayLists:
+        """From blocks of ascending rows; ``lengths`` are the lists' in all."""
+        values, ends = np.empty(int(lengths.sum()), np.int32), np.cumsum(lengths) - lengths
+        for rows, codes in blocks:
+            order = np.argsort(codes, kind="stable")
+            count = np.bincount(codes, minlength=len(lengths))
+            values[np.repeat(ends - (np.cumsum(count) - count), count) + np.arange(len(order))] = rows[order]
+            ends = ends + count
+        return cls(values, lengths, n)
+
     def keys(self) -> np.ndarray:
         """List number and position in one ascending number."""
         if self._keys is None:
@@ -97,10 +110,15 @@ class BitLists:
     @classmethod
     def build(cls, rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, width: int | None = None) -> BitLists:
         """``width``: bits per field; positions are hashed into it by their remainder (then counts are approximate)."""
+        return cls.of_blocks([(rows, codes)], n_items, n, width)
+
+    @classmethod
+    def of_blocks(cls, blocks: Iterable[tuple[np.ndarray, np.ndarray]], n_items: int, n: int, width: int | None = None) -> BitLists:
         width = width or max(1, n)
         words = np.zeros((n_items, -(-width // 64)), np.uint64)
-        at = rows % width
-        np.bitwise_or.at(words, (codes, at // 64), np.uint64(1) << (at % 64).astype(np.uint64))
+        for rows, codes in blocks:
+            at = rows % width
+            np.bitwise_or.at(words, (codes, at // 64), np.uint64(1) << (at % 64).astype(np.uint64))
         return cls(words)
 
     def meet(self, a: np.ndarray, b: np.ndarray) -> BitLists:
@@ -128,12 +146,17 @@ class BitLists:
 
 
 def build(kind: str, rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, width: int = 4096):
-    """``array``, ``bits``, ``hashbits``, or ``auto``.
+    return build_blocks(kind, [(rows, codes)], np.bincount(codes, minlength=n_items), n, width)
+
+
+def build_blocks(kind: str, blocks: Iterable[tuple[np.ndarray, np.ndarray]], lengths: np.ndarray, n: int, width: int = 4096):
+    """``array``, ``bits``, ``hashbits``, or ``auto``; ``lengths`` are the lists'.
 
     Bits are faster; ``auto`` takes arrays where they need less space and bits would need more than ``BIT_BYTES``.
     """
+    n_items = len(lengths)
     if kind == "auto":
-        kind = "array" if len(rows) * 32 < n_items * n and n_items * n > 8 * BIT_BYTES else "bits"
+        kind = "array" if int(lengths.sum()) * 32 < n_items * n and n_items * n > 8 * BIT_BYTES else "bits"
     if kind == "array":
-        return ArrayLists.build(rows, codes, n_items, n)
-    return BitLists.build(rows, codes, n_items, n, width if kind == "hashbits" else None)
+        return ArrayLists.of_blocks(blocks, lengths, n)
+    return BitLists.of_blocks(blocks, n_items, n, width if kind == "hashbits" else None)

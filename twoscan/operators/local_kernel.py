@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -42,6 +42,23 @@ class Profile:
     compares: int
 
 
+@dataclass
+class Occurrences:
+    """Distinct occurrences of a chunk in blocks of whole baskets: ``(rows, codes)``, ascending. Blocks can be read again.
+
+    ``counts`` by code. ``n_items`` and ``total`` are the items and occurrences of the chunk; blocks may lack infrequent ones.
+    """
+
+    blocks: Callable[[], Iterable[tuple[np.ndarray, np.ndarray]]]
+    counts: np.ndarray
+    n_items: int
+    total: int
+
+    @classmethod
+    def of(cls, rows: np.ndarray, codes: np.ndarray, n_items: int) -> Occurrences:
+        return cls(lambda: [(rows, codes)], np.bincount(codes, minlength=n_items), n_items, len(rows))
+
+
 @dataclass
 class ChunkAnswer:
     levels: list[Level] = field(default_factory=list)
@@ -90,7 +107,7 @@ def extend_by_one(level: Level) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([x for x, _ in blocks]), np.concatenate([y for _, y in blocks])
 
 
-def counted_pairs(rows: np.ndarray, codes: np.ndarray, n_items: int, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def counted_pairs(blocks: Iterable[tuple[np.ndarray, np.ndarray]], n_items: int, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Frequent pairs of codes with their counts, from the pairs inside baskets; rows are ascending, codes too within a row.
 
     What sparse chunks want: it costs the pairs that occur and not all pairs of items.
@@ -103,17 +120,18 @@ def counted_pairs(rows: np.ndarray, codes: np.ndarray, n_items: int, least: int)
         k, where = np.unique(both, return_inverse=True)
         return k, np.bincount(where, np.concatenate((counts, c)), len(k)).astype(np.int64)
 
-    lag = 1
-    while lag < len(rows):
-        same = np.flatnonzero(rows[lag:] == rows[:-lag])
-        if not len(same):
-            break
-        held.append(codes[same] * n_items + codes[same + lag])
-        size += len(same)
-        if size > 1 << 23:
-            keys, counts = fold()
-            held, size = [], 0
-        lag += 1
+    for rows, codes in blocks:
+        lag = 1
+        while lag < len(rows):
+            same = np.flatnonzero(rows[lag:] == rows[:-lag])
+            if not len(same):
+                break
+            held.append(codes[same] * n_items + codes[same + lag])
+            size += len(same)
+            if size > 1 << 23:
+                keys, counts = fold()
+                held, size = [], 0
+            lag += 1
     if held:
         keys, counts = fold()
     ok = counts >= least
@@ -132,31 +150,50 @@ def prune_by_subsets(levels: list[Level], n_items: int, rows: np.ndarray) -> np.
     return good
 
 
-def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int, kind: str = "auto", max_len: int | None = None, most_sets: int | None = None, prune: bool = True, width: int = 4096, level_bytes: int = LEVEL_BYTES, count_pairs: bool | None = None) -> ChunkAnswer:
-    """``(rows[i], codes[i])``: distinct occurrences of items in the ``n`` baskets of the chunk, in order.
+def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int, **options) -> ChunkAnswer:
+    """``(rows[i], codes[i])``: distinct occurrences of items in the ``n`` baskets of the chunk, in order."""
+    return mine_blocks(Occurrences.of(rows, codes, n_items), n, least, **options)
+
+
+def mine_blocks(found: Occurrences, n: int, least: int, kind: str = "auto", max_len: int | None = None, most_sets: int | None = None, prune: bool = True, width: int = 4096, level_bytes: int = LEVEL_BYTES, count_pairs: bool | None = None) -> ChunkAnswer:
+    """All frequent itemsets of the ``n`` baskets of the chunk.
 
     ``count_pairs``: whether length 2 is counted inside baskets before lists meet; by cost if None. Only merges of array
     lists are comparisons that the profile counts: ANDs of bit fields and counting inside baskets advance over no list.
     """
     out = ChunkAnswer()
-    if not n or not len(rows):
+    if not n or not found.total:
         return out
     # Lists are made of frequent items only: their number is bounded by the support, that of all items is not.
-    if kind == "hashbits":
-        counts = _hashed_counts(rows, codes, n_items, width)
-    else:
-        counts = np.bincount(codes, minlength=n_items)
-    kept = np.flatnonzero(counts >= least)
-    out.profile.append(Profile(1, n_items, 0, len(kept), len(rows)))
-    if not len(kept):
-        return out
-    rank = np.full(n_items, -1, np.int64)
+    kept = np.flatnonzero(found.counts >= least)
+    counts, rank, inside = found.counts[kept], np.full(len(found.counts), -1, np.int64), 0
     rank[kept] = np.arange(len(kept))
-    alive = rank[codes] >= 0
-    rows, codes, n_items = rows[alive], rank[codes[alive]], len(kept)
+
+    def blocks() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        for rows, codes in found.blocks():
+            own = rank[codes]
+            alive = own >= 0
+            yield rows[alive], own[alive]
+
+    def seen() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        nonlocal inside
+        for rows, codes in blocks():
+            inside += _pairs_inside(rows)
+            yield rows, codes
+
+    if len(kept):
+        singles = lists = tids.build_blocks(kind, seen(), counts, n, width)
+        if kind == "hashbits":  # fields count less than their items' true counts
+            counts = singles.counts()
+            often = np.flatnonzero(counts >= least)
+            kept, counts = kept[often], counts[often]
+            singles = lists = singles.take(often)
+    n_items = len(kept)
+    out.profile.append(Profile(1, found.n_items, 0, n_items, found.total))
+    if not n_items:
+        return out
     own = np.arange(n_items)
-    out.levels.append(Level(own[:, None].astype(np.int32), counts[kept].astype(np.int64), own))
-    singles = lists = tids.build(kind, rows, codes, n_items, n, width)
+    out.levels.append(Level(own[:, None].astype(np.int32), counts.astype(np.int64), own))
     k, total = 2, n_items
     while max_len is None or k <= max_len:
         before = out.levels[-1]
@@ -164,8 +201,8 @@ def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int,
         if not grown:
             break
         known = None
-        if k == 2 and kind != "hashbits" and count_pairs is not False and (count_pairs or _cheaper_inside(rows, grown, n)):
-            first, second, known = counted_pairs(rows, codes, n_items, least)
+        if k == 2 and kind != "hashbits" and count_pairs is not False and (count_pairs or _cheaper_inside(inside, grown, n)):
+            first, second, known = counted_pairs(blocks(), n_items, least)
             blocks = iter([(first, second)] if len(first) else [])
         else:
             blocks = pair_blocks(before)
@@ -218,13 +255,12 @@ def mine(rows: np.ndarray, codes: np.ndarray, n_items: int, n: int, least: int,
     return out
 
 
-def _hashed_counts(rows: np.ndarray, codes: np.ndarray, n_items: int, width: int) -> np.ndarray:
-    """Set positions of each item's hashed field."""
-    return np.bincount(np.unique(codes.astype(np.int64) * width + rows % width) // width, minlength=n_items)
+def _pairs_inside(rows: np.ndarray) -> int:
+    """Pairs of occurrences in the same basket; rows are ascending."""
+    lengths = np.diff(np.flatnonzero(np.concatenate(([True], rows[1:] != rows[:-1], [True])))) if len(rows) else np.zeros(1, np.int64)
+    return int((lengths * (lengths - 1) // 2).sum())
 
 
-def _cheaper_inside(rows: np.ndarray, grown: int, n: int) -> bool:
+def _cheaper_inside(inside: int, grown: int, n: int) -> bool:
     """Sorting the pairs that occur, at some 64 word operations each, against one AND per word of all pairs of items."""
-    lengths = np.bincount(rows) if len(rows) else np.zeros(1, np.int64)
-    inside = int((lengths * (lengths - 1) // 2).sum())
     return inside * 64 < grown * -(-n // 64)
