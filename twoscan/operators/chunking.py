@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from twoscan.session import stage
+from twoscan.session import settle, stage
 
 MODES = ("single", "sequential", "random_extents", "random_rows", "round_robin", "by_split")
 
@@ -17,15 +17,18 @@ MODES = ("single", "sequential", "random_extents", "random_rows", "round_robin",
 def dense_positions(df: DataFrame, *order: str, name: str = "pos") -> DataFrame:
     """Number rows from 0 in an order without one task seeing them all: balanced ranges, each counted on its own.
 
-    The ranges are staged, so that both passes see the same ones; offsets are one number per range.
+    The ranges are sorted, numbered and staged once, whole rows move once; offsets are one number per range.
     """
-    ranged = stage(df.repartitionByRange(*order).withColumn("_range", F.spark_partition_id()), "ranges")
-    sizes = ranged.groupBy("_range").count()
+    settle(df.sparkSession)
+    ranged = stage(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_at", F.monotonically_increasing_id()), "ranges")
+    settle(df.sparkSession)
+    own = ranged.withColumn("_range", F.shiftright("_at", 33))  # the upper bits are the range, the lower ones the row in it
     before = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sizes.select("_range", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_offset"))
-    inside = Window.partitionBy("_range").orderBy(*order)
-    numbered = ranged.withColumn("_row", F.row_number().over(inside) - 1).join(F.broadcast(offsets), "_range")
-    return numbered.withColumn(name, (F.col("_offset") + F.col("_row")).cast("bigint")).drop("_range", "_row", "_offset")
+    offsets = own.groupBy("_range").count().select("_range", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_offset"))
+    numbered = own.join(F.broadcast(offsets), "_range")
+    out = numbered.withColumn(name, F.col("_offset") + F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))).drop("_range", "_at", "_offset")
+    out._staged_at = ranged._staged_at
+    return out
 
 
 PRIME = (1 << 31) - 1
@@ -91,12 +94,12 @@ class ChunkPlan:
         return F.shiftright(spread * n, 31).cast("int")
 
     def assign(self, baskets: DataFrame) -> DataFrame:
-        """``baskets`` with ``pos`` (dense, in storage order) and ``chunk_id``; staged, as two scans read it."""
+        """``baskets`` with ``pos`` (dense, in storage order) and ``chunk_id``; rows are staged, as two scans read them."""
         if self.mode == "by_split":
             raise ValueError("chunks by split have no column; the miner takes them as they come")
         if self.mode == "single":
             return baskets.withColumn("chunk_id", F.lit(0))
-        placed = stage(dense_positions(baskets, *self.order), "placed")
+        placed = dense_positions(baskets, *self.order)
         total = placed.count()
         return placed.withColumn("chunk_id", self.chunk_of(F.col("pos"), total))
 
