@@ -314,3 +314,18 @@ def test_comparisons_are_counted_as_they_happen(spark):
     rows = compare_rows(runs.synth(spark, runs.SHAPES["T10.I4"], 1500), "T10.I4", ("1.5", "1"), 3)
     by = {(r[1], r[2]): r[3:] for r in rows}
     assert by["1", "two_scan_3"][1] < by["1", "level_wise"][1] and by["1", "two_scan_3"][0] > by["1.5", "two_scan_3"][0]
+
+
+def test_scan_counts_place_baskets_once_and_leave_none(spark, monkeypatch):
+    """Both numbers of chunks read the same numbered baskets, which go when their scans are counted."""
+    from twoscan import queries, session
+    from twoscan.operators import chunking
+
+    monkeypatch.setattr(queries, "_SCAN_CASES", {"order_brands": ("order_brands", "0.5")})
+    made, stage = [], chunking.stage
+    monkeypatch.setattr(chunking, "stage", lambda df, tag: made.append(tag) or stage(df, tag))
+    before = set(session._staged)
+    rows = {r["method"]: r["scans"] for r in queries._scan_rows(spark, f"{DATA}/sf0.001").collect()}
+    assert set(rows) == {"two_scan_1", "two_scan_10", "level_wise"} and rows["two_scan_1"] == 1
+    assert made == ["ranges"]
+    assert not [p for p in set(session._staged) - before if "/ranges-" in p or "/baskets-" in p]
