@@ -19,7 +19,7 @@ from twoscan.functions.exact import percent
 from twoscan.operators import measures, merge, parallel, phase1, postprocess, recount, rules
 from twoscan.operators.chunking import ChunkPlan, dense_positions, size_chunks
 from twoscan.operators.miner import MiningResult, approximate_mine, displayed, two_scan_mine
-from twoscan.session import settle, shared_folder, stage, track, unstage
+from twoscan.session import shared_folder, stage, track, unstage
 from twoscan.sources import files
 from twoscan.workloads import WORKLOADS, table, tiny_baskets
 
@@ -339,7 +339,6 @@ def _scan_rows(spark: SparkSession, d: str) -> DataFrame:
             plan = ChunkPlan.sequential(n)
             dealt = placed.withColumn("chunk_id", plan.chunk_of(F.col("pos"), total))
             out.append((name, pct, f"two_scan_{n}", two_scan_mine(dealt, _pct(pct), plan).scans, pages))
-            settle(spark)
         out.append((name, pct, "level_wise", levelwise.mine(baskets, _pct(pct), "batched").scans, pages))
         unstage(placed, baskets)
     return spark.createDataFrame(out, "workload string, support string, method string, scans bigint, pages bigint")

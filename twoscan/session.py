@@ -97,12 +97,6 @@ def unstage(*tables: DataFrame | None) -> None:
             _delete(df.sparkSession, path)
 
 
-def settle(spark: SparkSession) -> None:
-    """Have the shuffle files of steps that are through removed now: Spark does so when the driver collects its garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 #: Rows of a narrow table that are sent to every executor: some 50 MB there.
 MOST_SENT = 500_000
 
