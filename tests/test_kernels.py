@@ -216,3 +216,32 @@ def test_one_chunk_of_many_baskets_needs_the_memory_of_a_block():
     tracemalloc.stop()
     assert chunk.n == 100_000 and occurring.n_items > 200_000 and len(got.levels[0].sets) == len(names) > 0
     assert peak + most < 200 << 20, (peak, most)
+
+
+def test_counting_scans_hold_a_block_of_occurrences():
+    """Long baskets come in one batch: what is coded at once follows their items and not their number; nothing is left out."""
+    from twoscan.operators.recount import _batches
+
+    r = np.random.default_rng(1)
+    baskets = [list(map(str, sorted(r.choice(40, r.integers(0, 30), replace=False)))) for _ in range(300)] + [None, ["7", None, "7"]]
+    items = pa.array(baskets, pa.list_(pa.string()))
+    batch = pa.RecordBatch.from_arrays([items], ["items"])
+    parts = list(_batches(iter([batch, batch.slice(0, 0), batch.slice(5, 200)]), 1000, 100))
+    assert max(len(x.flatten()) for x in parts) <= 100
+    assert [b for x in parts for b in x.to_pylist()] == baskets + baskets[5:205]
+    assert {len(x) for x in list(_batches(iter([batch]), 10))[:-1]} == {10}
+    known = pa.array(["3", "11", "7"])
+    found = [(tuple(y), n + i) for n, x in _numbered(phase1.cut(items, 100)) for i, y in _by_row(*phase1.occurrences_of(x, known))]
+    want = [(tuple(j for j, w in enumerate(known.to_pylist()) if w in (b or ())), i) for i, b in enumerate(baskets)]
+    assert found == [x for x in want if x[0]]
+
+
+def _numbered(parts):
+    n = 0
+    for x in parts:
+        yield n, x
+        n += len(x)
+
+
+def _by_row(rows, codes):
+    return [(int(i), codes[rows == i].tolist()) for i in np.unique(rows)]

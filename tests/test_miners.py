@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from tests.conftest import DATA
 from twoscan.baselines import levelwise, others
-from twoscan.functions.basketize import clean_baskets, filter_baskets, to_baskets, validate_pairs
+from twoscan.functions.basketize import clean_baskets, filter_baskets, merge_baskets, to_baskets, validate_pairs
 from twoscan.functions.exact import percent
 from twoscan.experiments import runs
 from twoscan.operators import checks, measures, merge, parallel, phase1, postprocess, recount, rules
@@ -329,3 +329,25 @@ def test_scan_counts_place_baskets_once_and_leave_none(spark, monkeypatch):
     assert set(rows) == {"two_scan_1", "two_scan_10", "level_wise"} and rows["two_scan_1"] == 1
     assert made == ["ranges"]
     assert not [p for p in set(session._staged) - before if "/ranges-" in p or "/baskets-" in p]
+
+
+def test_baskets_of_lists_are_those_of_pairs_and_move_no_row_per_item(spark, tmp_path):
+    rows = [(1, "b a b"), (1, "C a"), (2, None), (3, "12 ."), (None, "a"), (4, "é Zz zz"), (1, "b a b"), (5, " ".join(f"w{chr(97 + i % 26)}" for i in range(300)))]
+    spark.createDataFrame(rows, "doc_id bigint, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    docs = WORKLOADS["docs_full"]
+    got = docs.baskets(spark, str(tmp_path), staged=False)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, to_baskets(docs.pairs(spark, str(tmp_path))).collect()))
+    assert "Generate" not in got._jdf.queryExecution().toString()
+    odd = spark.createDataFrame([(1, ["b", None, "a"]), (1, ["c", "a"]), (2, [None]), (3, None), (None, ["a"])], "tid bigint, items array<string>")
+    assert [tuple(r) for r in merge_baskets(odd).collect()] == [(1, ["a", "b", "c"])]
+
+
+def test_one_chunk_is_read_as_it_is(spark, brands, truth):
+    """Neither a shuffle nor a sort of all baskets, and no cut by memory: the plan asks for one chunk."""
+    for plan in (ChunkPlan.single(), ChunkPlan.sequential(1)):
+        placed = plan.assign(brands.repartition(3).localCheckpoint())
+        text = first_scan_plan(placed, percent("0.75"), plan, 1000)._jdf.queryExecution().executedPlan().toString()
+        assert "MapInArrow" in text and "FlatMapGroups" not in text and "hashpartitioning(chunk_id" not in text and "Sort" not in text
+    got = two_scan_mine(brands, percent("0.75"), ChunkPlan.sequential(1))
+    assert got.scans == 1 and got.local.where("itemset IS NULL").count() == 1
+    assert {tuple(r["itemset"]): r["cnt"] for r in got.itemsets.collect()} == truth

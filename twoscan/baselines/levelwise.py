@@ -15,8 +15,8 @@ from pyspark.sql.pandas.types import to_arrow_type
 from twoscan.functions.exact import Ratio, least_count
 from twoscan.operators.local_kernel import Level, Profile, extend_by_one, prune_by_subsets
 from twoscan.operators.miner import MiningResult, ScanLedger, resolve_share
-from twoscan.operators.phase1 import occurrences
-from twoscan.session import ship, stage
+from twoscan.operators.phase1 import BLOCK, cut, occurrences_of
+from twoscan.session import ship, stage, tidy
 
 MOST_CANDIDATES = 2_000_000
 LEAF = 32
@@ -166,6 +166,7 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
         levels.append(Level(own[:, None].astype(np.int32), np.array([r[1] for r in found], np.int64), own))
     words = -(-n_items // 32)
     sent_names = spark.sparkContext.broadcast(names)  # at most MOST_CANDIDATES
+    kind = to_arrow_type(baskets.schema["items"].dataType.elementType)
     while levels and (max_len is None or len(levels) < max_len):
         a, b = extend_by_one(levels[-1])
         if not len(a):
@@ -184,15 +185,11 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
         def scan(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             cand, names = sent.value, sent_names.value
             tree = HashTree(cand) if subset == "hashtree" else None
-            place = {x: i for i, x in enumerate(names)}
+            known = pa.array(names, kind)
             counts, tested = np.zeros(len(cand), np.int64), 0
-            for batch in batches:
-                if not batch.num_rows:
-                    continue
-                rows, codes, own, n = occurrences(batch.column(0))
-                new = np.fromiter((place.get(x, -1) for x in own.to_pylist()), np.int64, len(own))
-                codes = new[codes]
-                rows, codes = rows[codes >= 0], codes[codes >= 0]
+            for part in (x for batch in batches for x in cut(batch.column(0), BLOCK)):
+                rows, codes = occurrences_of(part, known)
+                n = len(part)
                 if subset == "batched":
                     c, t = _test_batched(rows, codes, n, len(names), cand)
                     counts += c
@@ -210,6 +207,7 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
                 counts += np.array(own_counts)
             at = np.flatnonzero(counts)
             yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(counts[at], tested))], ["id", "cnt"])
+            tidy()
 
         got = baskets.select("items").mapInArrow(scan, "id bigint, cnt bigint").groupBy("id").agg(F.sum("cnt").alias("cnt")).collect()  # one row per candidate
         ledger.read(f"level {k}")
@@ -226,8 +224,7 @@ def mine(baskets: DataFrame, min_support: Ratio | None = None, subset: str = "ha
         if not keep.any():
             break
         levels.append(Level(cand[keep], counts[keep], a[keep] * n_items + cand[keep, -1]))
-    item = baskets.schema["items"].dataType.elementType
-    final = spark.createDataFrame(_answer(levels, names, to_arrow_type(item))).withColumn("support", F.col("cnt") / F.lit(max(1, total)))
+    final = spark.createDataFrame(_answer(levels, names, kind)).withColumn("support", F.col("cnt") / F.lit(max(1, total)))
     # The profile's comparisons are subset tests; each looks at a bit field of 32-bit words.
     out = LevelWiseResult(final, total, need, ledger, levels=profile, truncated=max_len is not None)
     out.subset_tests, out.word_compares = tests, tests * words

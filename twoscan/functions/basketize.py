@@ -15,6 +15,18 @@ def to_baskets(pairs: DataFrame, tid: str = "tid", item: str = "item") -> DataFr
     return rows.groupBy("tid").agg(F.array_sort(F.collect_set("item")).alias("items"))
 
 
+def merge_baskets(lists: DataFrame, tid: str = "tid", items: str = "items") -> DataFrame:
+    """``(tid, items)`` as ``to_baskets`` gives it, from rows that hold lists: whole lists move, not a row per item.
+
+    Lists of an identifier that repeats are united; identifiers should repeat seldom, as a group holds its lists.
+    """
+    own = F.sort_array(F.array_distinct(F.filter(items, lambda x: x.isNotNull())))
+    rows = lists.select(F.col(tid).alias("tid"), own.alias("items")).where("tid IS NOT NULL AND size(items) > 0")
+    merged = rows.groupBy("tid").agg(F.collect_set("items").alias("lists"))
+    one = F.when(F.size("lists") == 1, F.col("lists")[0]).otherwise(F.sort_array(F.array_distinct(F.flatten("lists"))))
+    return merged.select("tid", one.alias("items"))
+
+
 def to_pairs(baskets: DataFrame) -> DataFrame:
     """Distinct ``(tid, item)`` rows of wide baskets."""
     return baskets.select("tid", F.explode(F.array_distinct("items")).alias("item")).where("item IS NOT NULL")

@@ -83,6 +83,9 @@ def first_scan_plan(baskets: DataFrame, share: Fraction, plan: ChunkPlan, most_o
     if extents:
         # Tasks of a union have numbers of their own, so chunks have, too.
         return union_all([phase1.mine_chunks(x.coalesce(1), share, True, most_occurrences, **options) for x in extents])
+    if plan.mode != "by_split" and plan.n == 1:
+        # One chunk is one task whatever moves: it reads the rows as they are, without a shuffle or a sort of them all.
+        return phase1.mine_chunks(baskets.coalesce(1), share, True, None, **options)
     return phase1.mine_chunks(baskets, share, plan.mode == "by_split" and "chunk_id" not in baskets.columns, most_occurrences, **options)
 
 

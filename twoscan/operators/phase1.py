@@ -46,6 +46,17 @@ def occurrences(items: pa.ChunkedArray | pa.Array) -> tuple[np.ndarray, np.ndarr
     return both // n_items, both % n_items, names.take(pa.array(order)), len(lengths)
 
 
+def occurrences_of(items: pa.Array, known: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct (basket, code) pairs of the ``known`` items in a list column, ascending; codes are positions in ``known``."""
+    flat = items.flatten()
+    codes = pc.index_in(flat, known.cast(flat.type) if known.type != flat.type else known)
+    real = np.flatnonzero(np.asarray(codes.is_valid()))
+    ends = np.cumsum(pc.fill_null(pc.list_value_length(items), 0).to_numpy(zero_copy_only=False))
+    width = max(1, len(known))
+    both = np.unique(np.searchsorted(ends, real, side="right") * width + codes.drop_null().to_numpy(zero_copy_only=False))
+    return both // width, both % width
+
+
 def schema_for(item: T.DataType) -> T.StructType:
     """Local rows. A chunk's closing row has a null itemset and carries its counters as (k, grown, pruned, kept, compares)."""
     return T.StructType(
@@ -77,7 +88,7 @@ class Chunk:
         self._items = self._codes = self._writer = None
 
     def add(self, items: pa.Array) -> None:
-        for part in _cut(items, self.block):
+        for part in cut(items, self.block):
             more = len(part.flatten())
             if self._held and self._waiting + more > self.block:
                 self._write()
@@ -192,7 +203,7 @@ def mine_chunks(baskets: DataFrame, share: Fraction, by_split: bool = False, mos
 
         number, found, size = TaskContext.get().partitionId() * SPLIT_CHUNKS, Chunk(), 0
         for b in batches:
-            for part in _cut(b.column(0), most_occurrences):
+            for part in cut(b.column(0), most_occurrences):
                 more = len(part.flatten())
                 if found.n and most_occurrences is not None and size + more > most_occurrences:
                     yield from _answer_table(found, number, share, options).to_batches()
@@ -207,7 +218,7 @@ def mine_chunks(baskets: DataFrame, share: Fraction, by_split: bool = False, mos
     return baskets.select("items").mapInArrow(split, shape)
 
 
-def _cut(items: pa.Array, most: int | None) -> Iterator[pa.Array]:
+def cut(items: pa.Array, most: int | None) -> Iterator[pa.Array]:
     """Runs of baskets of at most ``most`` items in all (or of one basket)."""
     if not len(items):
         return

@@ -15,7 +15,9 @@ from pyspark.sql import types as T
 
 from twoscan.functions.basketize import to_pairs
 from twoscan.functions.tids import ArrayLists, BitLists
-from twoscan.session import ship
+from twoscan.operators.phase1 import BLOCK as OCCURRENCES
+from twoscan.operators.phase1 import cut
+from twoscan.session import ship, tidy
 
 BLOCK = 4096  # candidates whose counters travel as one array
 ROWS = 1 << 16  # baskets that are transposed at once
@@ -88,16 +90,18 @@ class PoolTree:
         return out, made
 
 
-def _batches(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.Array]:
-    held, size = [], 0
+def _batches(batches: Iterator[pa.RecordBatch], rows: int, most: int = OCCURRENCES) -> Iterator[pa.Array]:
+    """Runs of at most ``rows`` baskets and ``most`` items in all (or of one basket)."""
+    held, size, items = [], 0, 0
     for b in batches:
-        for at in range(0, b.num_rows, rows):
-            part = b.column(0).slice(at, rows)
+        for part in (x for at in range(0, b.num_rows, rows) for x in cut(b.column(0).slice(at, rows), most)):
+            more = len(part.flatten())
+            if size and (size + len(part) > rows or items + more > most):
+                yield pa.chunked_array(held).combine_chunks()
+                held, size, items = [], 0, 0
             held.append(part)
             size += len(part)
-            if size >= rows:
-                yield pa.chunked_array(held).combine_chunks()
-                held, size = [], 0
+            items += more
     if size:
         yield pa.chunked_array(held).combine_chunks()
 
@@ -139,6 +143,7 @@ def by_kernel(baskets: DataFrame, pool: DataFrame, flat: bool = False, arrays: b
             first = lambda x: pa.array([x if not k else 0 for k in cuts], pa.int64())
             counts = pa.array([total[k : k + BLOCK] for k in cuts], pa.list_(pa.int64()))
             yield pa.RecordBatch.from_arrays([pa.array(range(len(cuts)), pa.int32()), counts, first(made), first(sum(steps))], ["block", "counts", "made", "steps"])
+        tidy()
 
     def add(t: pa.Table) -> pa.Table:
         tree, block = sent.value, t.column("block")[0].as_py()

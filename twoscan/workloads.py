@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twoscan.functions.basketize import to_baskets
+from twoscan.functions.basketize import merge_baskets, to_baskets
 from twoscan.session import stage
 
 
@@ -21,10 +21,11 @@ class Workload:
     key: str
     pairs: Callable[[SparkSession, str], DataFrame]
     sql: str  # selects tid, item; may repeat
+    lists: Callable[[SparkSession, str], DataFrame] | None = None  # the same pairs as (tid, items), where rows hold lists
 
     def baskets(self, spark: SparkSession, sf_dir: str, staged: bool = True) -> DataFrame:
         """Wide baskets; staged, so that two scans read baskets and do not join twice."""
-        out = to_baskets(self.pairs(spark, sf_dir))
+        out = merge_baskets(self.lists(spark, sf_dir)) if self.lists else to_baskets(self.pairs(spark, sf_dir))
         return stage(out, f"baskets-{self.key}") if staged else out
 
 
@@ -56,9 +57,13 @@ def _user_day(spark: SparkSession, d: str) -> DataFrame:
 WORD = "([\\p{L}]+)"
 
 
-def _docs(spark: SparkSession, d: str) -> DataFrame:
+def _doc_lists(spark: SparkSession, d: str) -> DataFrame:
     words = F.regexp_extract_all(F.lower("text"), F.lit(WORD), F.lit(1))
-    return table(spark, d, "documents").select(F.col("doc_id").alias("tid"), F.explode(words).alias("item"))
+    return table(spark, d, "documents").select(F.col("doc_id").alias("tid"), words.alias("items"))
+
+
+def _docs(spark: SparkSession, d: str) -> DataFrame:
+    return _doc_lists(spark, d).select("tid", F.explode("items").alias("item"))
 
 
 def _conv_words(spark: SparkSession, d: str) -> DataFrame:
@@ -91,7 +96,7 @@ WORKLOADS = {
             "SELECT o_custkey AS tid, p_brand AS item FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN part ON l_partkey = p_partkey",
         ),
         Workload("user_day", _user_day, "SELECT user_id * 1000 + dayofyear(ts) AS tid, event_type AS item FROM events"),
-        Workload("docs_full", _docs, "SELECT doc_id AS tid, unnest(regexp_extract_all(lower(text), '([\\p{L}]+)', 1)) AS item FROM documents"),
+        Workload("docs_full", _docs, "SELECT doc_id AS tid, unnest(regexp_extract_all(lower(text), '([\\p{L}]+)', 1)) AS item FROM documents", _doc_lists),
         Workload("conv_words", _conv_words, "SELECT conv_id AS tid, unnest(regexp_extract_all(lower(text), '([\\p{L}]+)', 1)) AS item FROM conversations"),
         Workload(
             "emb_features",
